@@ -12,8 +12,11 @@ table gives an empty result."""
 from __future__ import annotations
 
 import os
+import re
+import unicodedata
 import zlib
-from collections import Counter, defaultdict
+from array import array
+from collections import ChainMap, Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,31 +32,63 @@ PLACED = PIECES + ", sequence_id long, offset long"
 
 class Segmenter:
     """Token ids of whole texts, as little-endian 32-bit bytes. The vocabulary's tokenizer drops white space and never joins
-    what white space separates, so the ids of a text are those of its words in turn; these are kept between texts."""
+    what white space separates, so the ids of a text are those of its words in turn; these are kept between texts. Words
+    of Latin characters are cut into the tokenizer's pieces here, and only pieces not met before go to its merges;
+    other words go through the tokenizer as they are."""
 
-    LONGEST_KEPT, MOST_KEPT = 64, 300_000
+    LONGEST_KEPT, MOST_KEPT = 64, 600_000
+    _ours: dict[str, Segmenter] = {}
+
+    @classmethod
+    def of(cls, path: str) -> Segmenter:
+        """One for each path and process: what it has learnt serves the next task too."""
+        if path not in cls._ours:
+            cls._ours[path] = cls(path)
+        return cls._ours[path]
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.tokenizer, self.known = Tokenizer.from_file(path), {}
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
+
+        self.whole, self.merges = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        self.merges.normalizer, self.merges.pre_tokenizer = normalizers.Sequence([]), pre_tokenizers.WhitespaceSplit()
+        self.known: dict[bytes, bytes] = {}
+        self.pieces: dict[str, bytes] = {}
+        latin = [(chr(c), unicodedata.category(chr(c))) for c in range(0x250)]
+        letter, number = ("".join(re.escape(c) for c, k in latin if k[0] == x) for x in "LN")
+        space = r"\x09-\x0d \x85\xa0"
+        self.latin = re.compile("[\x00-\u024f]*")
+        self.piece = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{letter}]+|[{number}]|[^{space}{letter}{number}]+")
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves in a byte-level vocabulary
+        self.bytes = dict(zip([b for b in range(256) if b not in set(shown)], range(256, 512), strict=False))
+
+    def cut(self, word: bytes) -> list[str] | None:
+        text = word.decode("utf-8", "replace").lower()
+        if not self.latin.fullmatch(text) or b"<|" in word:
+            return None
+        found = self.piece.findall(text)
+        return found if text.isascii() and text.isprintable() else [p.encode().decode("latin-1").translate(self.bytes) for p in found]
+
+    def learn(self, new: list[bytes]) -> dict[bytes, bytes]:
+        cuts = [self.cut(w) for w in new]
+        if len(self.pieces) > self.MOST_KEPT:
+            self.pieces = {}
+        fresh = list({p for c in cuts if c for p in c}.difference(self.pieces))
+        for p, e in zip(fresh, self.merges.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
+            self.pieces[p] = array("I", e.ids).tobytes()
+        other = [w for w, c in zip(new, cuts, strict=True) if c is None]
+        found = {w: array("I", e.ids).tobytes() for w, e in zip(other, self.whole.encode_batch_fast([w.decode("utf-8", "replace") for w in other], add_special_tokens=False), strict=True)}
+        return found | {w: b"".join(map(self.pieces.__getitem__, c)) for w, c in zip(new, cuts, strict=True) if c is not None}
 
     def __call__(self, batch: list[bytes | None]) -> list[bytes]:
         split = [t.split() if t else [] for t in batch]
-        known = self.known
-        new = list({w for ws in split for w in ws}.difference(known))
-        if len(known) + len(new) > self.MOST_KEPT:
-            self.known = known = {}
-            new = list({w for ws in split for w in ws})
-        once = {}
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in part], add_special_tokens=False), strict=True):
-                (known if len(w) <= self.LONGEST_KEPT else once)[w] = np.array(e.ids, "<u4").tobytes()
-        if once:
-            known = known | once
-        return [b"".join(map(known.__getitem__, ws)) for ws in split]
+        here = set().union(*split)
+        if len(self.known) + len(here) > self.MOST_KEPT:
+            self.known = {}
+        found = self.learn(list(here.difference(self.known)))
+        self.known.update((w, ids) for w, ids in found.items() if len(w) <= self.LONGEST_KEPT)
+        look = self.known if all(len(w) <= self.LONGEST_KEPT for w in found) else ChainMap(found, self.known)
+        return [b"".join(map(look.__getitem__, ws)) for ws in split]
 
 
 def cut(docs: DataFrame, tokenizer_path: str, capacity: int, end_id: int = 1) -> DataFrame:
@@ -61,7 +96,7 @@ def cut(docs: DataFrame, tokenizer_path: str, capacity: int, end_id: int = 1) ->
     end = int(end_id).to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids_of = Segmenter(tokenizer_path)
+        ids_of = Segmenter.of(tokenizer_path)
         for b in slices(batches, 64):
             rows = []
             for doc, ids in zip(b.column(0).to_pylist(), ids_of(texts(b.column(1))), strict=True):
