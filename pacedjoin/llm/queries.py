@@ -25,6 +25,16 @@ def op7_ppm_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(docs, fit(docs.where("not held_out")), ["doc_id", "held_out"])
 
 
+def op8_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import fit, score
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("held_out", crc_mod("doc_id", 4) == 2)
+    labels = table(spark, sf_dir, "labels").where("toxic is not null").select("doc_id", "toxic")
+    lexicon = fit(docs.where("not held_out").join(labels, "doc_id"))
+    scored = score(docs, lexicon, ["doc_id", "held_out"])
+    return scored.select("doc_id", "held_out", "score", (F.col("score") >= 0.3).cast("int").alias("predicted"), "passages")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and name[2].isdigit()}
 
