@@ -18,6 +18,12 @@ def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op3_bayesian_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .minhash import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op4_association_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .urlfilter import judge
 
