@@ -18,6 +18,12 @@ def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op2_principal_tiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op3_bayesian_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .minhash import near_duplicates
 
@@ -50,8 +56,7 @@ def op8_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .toxicity import fit, score
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("held_out", crc_mod("doc_id", 4) == 2)
-    labels = table(spark, sf_dir, "labels").where("toxic is not null").select("doc_id", "toxic")
-    lexicon = fit(docs.where("not held_out").join(labels, "doc_id"))
+    lexicon = fit(docs, table(spark, sf_dir, "labels").where(crc_mod("doc_id", 4) != 2))
     scored = score(docs, lexicon, ["doc_id", "held_out"])
     return scored.select("doc_id", "held_out", "score", (F.col("score") >= 0.3).cast("int").alias("predicted"), "passages")
 

@@ -151,11 +151,13 @@ def tilted(a, b, total_a, total_b, strength: float, tilt: float = 0.0, sure: flo
     return max(0.0, odds - sure * math.sqrt(1 / one + 1 / other))
 
 
-def fit(labelled: DataFrame, labelled_rows: int = 60_000, features: int = 100_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, strength: float = 100_000.0, expect: float = 0.01) -> Lexicon:
-    """From columns doc_id, text and toxic. ``features``: tokens, and openings of each length, kept, those with most evidence first."""
-    rows = labelled.where("text is not null and toxic in (0, 1)")
+def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, features: int = 100_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, strength: float = 100_000.0, expect: float = 0.01) -> Lexicon:
+    """From ``docs`` (doc_id, text) and ``labels`` (doc_id, toxic). The labels are drawn before they meet the texts: they are few
+    enough to be broadcast, and no text is shuffled. ``features``: tokens, and openings of each length, kept, those with most evidence first."""
+    rows = labels.where("doc_id is not null and toxic in (0, 1)").select("doc_id", "toxic")
     n = rows.count()
-    drawn = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 20)) < int(min(1.0, labelled_rows / max(1, n)) * (1 << 20)))
+    few = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 20)) < int(min(1.0, labelled_rows / max(1, n)) * (1 << 20)))
+    drawn = docs.select("doc_id", "text").where("text is not null").join(F.broadcast(few), "doc_id")
     later = F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(3)) == 0  # a third, held back from the lexicon, fits the probabilities
     counts = written(token_counts(drawn.where(~later).select("text", F.col("toxic").cast("int"))), "tokens")
     evidence = F.col("a") / (F.col("b") + 1) * F.least(F.col("a"), F.lit(50))
