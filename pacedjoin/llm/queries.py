@@ -45,6 +45,14 @@ def op5_chat_machine(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digests(segments(rows))
 
 
+def op6_qgram_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A row for each document and benchmark item found in it."""
+    from .leaks import matches
+
+    found = matches(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", F.explode("leaks").alias("leak")).select("doc_id", "leak.*")
+
+
 def op7_ppm_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .langid import fit, identify
 
