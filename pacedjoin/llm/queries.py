@@ -69,6 +69,12 @@ def op8_toxic_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", "held_out", "score", (F.col("score") >= 0.3).cast("int").alias("predicted"), "passages")
 
 
+def op9_suffix_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .linedups import deduplicated
+
+    return deduplicated(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "n_lines", "n_deleted", "text")
+
+
 def op10_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .ngram import fit, score
 
@@ -83,4 +89,28 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_suffix_line_dedup": LINES_SQL}
+
+
+#: Runs are found from pairs of equal lines on one diagonal.
+LINES_SQL = """
+with split as (
+  select doc_id, generate_subscripts(string_split(text, chr(10)), 1) - 1 as pos, unnest(string_split(text, chr(10))) as line from documents where text is not null
+), lines as (select doc_id, pos, line, length(line) + 1 as chars from split),
+again as (select line from lines group by line having count(*) > 1),
+few as (select l.* from lines l join again using (line)),
+pairs as (
+  select a.doc_id, a.pos, a.chars, b.doc_id as other, a.pos - b.pos as diagonal
+  from few a join few b on a.line = b.line and (b.doc_id < a.doc_id or (b.doc_id = a.doc_id and b.pos < a.pos))
+), stretches as (
+  select *, pos - row_number() over (partition by doc_id, other, diagonal order by pos) as part from pairs
+), sums as (
+  select doc_id, pos, sum(chars) over (partition by doc_id, other, diagonal, part) as total from stretches
+), gone as (select distinct doc_id, pos from sums where total >= 120),
+kept as (
+  select l.doc_id, count(*) as n_lines, count(g.pos) as n_deleted, coalesce(string_agg(case when g.pos is null then l.line end, chr(10) order by l.pos), '') as text
+  from lines l left join gone g on l.doc_id = g.doc_id and l.pos = g.pos group by l.doc_id
+)
+select d.doc_id, cast(coalesce(n_lines, 0) as bigint) as n_lines, cast(coalesce(n_deleted, 0) as bigint) as n_deleted, case when d.text is not null then k.text end as text
+from documents d left join kept k on d.doc_id = k.doc_id
+"""
