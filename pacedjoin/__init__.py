@@ -1,0 +1 @@
+"""Event-time stream joins with paced ingestion, on Spark."""
