@@ -4,10 +4,10 @@ Documents with the same set of word shingles form a class, and one of each class
 classes; a pair's signatures are compared batch by batch and the pair goes as soon as the posterior probability
 (uniform prior) that its similarity reaches the threshold falls below ``miss``; the survivors' full sets decide.
 
-A bucket never emits all its pairs. In each round a few leaders of a bucket meet its other members, links merge components, and
-a later round asks only for pairs of a bucket that are still in different components: leaders then come from the
-members outside the bucket's largest component. Every pair of a bucket ends either tested or within one component,
-so components are those of all links among the proposed pairs, and a large group of copies costs one pair a member.
+A bucket never emits all its pairs. First its leader meets its other members, which settles groups of close copies at one pair a
+member. Where members of a bucket are still in different components, they are compared in blocks of bounded size that give
+links of a forest only; blocks inside the bucket's largest component are left out. Every pair of a bucket so ends tested or
+within one component, and components are those of all links among the proposed pairs.
 
 Texts that are null or without words have no shingle and link with nothing; fewer than five words are one shingle. Rows with
 a null id link with nothing and are kept. Repeated rows share their class and results; extra columns are ignored."""
@@ -150,35 +150,108 @@ def likely(pairs: DataFrame, signatures: DataFrame, scheme: Scheme) -> DataFrame
     return pairs.join(one, "a").join(other, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, scheme: Scheme) -> DataFrame:
-    """The pairs whose full sets are as similar as asked."""
+def full_sets(asked: DataFrame, classes: DataFrame, docs: DataFrame, scheme: Scheme) -> DataFrame:
+    """(class, shingles) of the classes asked for, from their first documents' whole texts."""
 
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles = Shingler(scheme.width)
         for b in slices(batches):
             found = [(class_of(s), s.tobytes()) for s in map(shingles, texts(b.column(0))) if len(s)]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in found], pa.int64()), pa.array([s for _, s in found], pa.binary())], names=["class", "shingles"])
 
+    ids = asked.join(classes.select("class", "first_id"), "class").select(F.col("first_id").alias("doc_id")).distinct()
+    full = docs.select(F.col("doc_id").cast("long"), "text").join(ids, "doc_id", "left_semi").select("text").mapInArrow(run, "class long, shingles binary")
+    return written(full.join(asked, "class", "left_semi").dropDuplicates(["class"]), "sets")
+
+
+def alike(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def verified(pairs: DataFrame, full: DataFrame, scheme: Scheme) -> DataFrame:
+    """The pairs whose full sets are as similar as asked."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            good = []
-            for i, (x, y) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)):
-                m, n = np.frombuffer(x, U), np.frombuffer(y, U)
-                both = len(np.intersect1d(m, n, assume_unique=True))
-                if 100 * both >= scheme.percent * (len(m) + len(n) - both):
-                    good.append(i)
-            at = pa.array(good, pa.int64())
+            at = pa.array([i for i, (x, y) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)) if alike(np.frombuffer(x, U), np.frombuffer(y, U), scheme.percent)], pa.int64())
             yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at)], names=["a", "b"])
 
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("class")).distinct()
-    ids = asked.join(classes.select("class", "first_id"), "class").select(F.col("first_id").alias("doc_id")).distinct()
-    full = docs.select(F.col("doc_id").cast("long"), "text").join(ids, "doc_id", "left_semi").select("text").mapInArrow(sets, "class long, shingles binary")
-    full = written(full.join(asked, "class", "left_semi").dropDuplicates(["class"]), "sets")
     one, other = full.select(F.col("class").alias("a"), F.col("shingles").alias("x")), full.select(F.col("class").alias("b"), F.col("shingles").alias("y"))
     return pairs.join(one, "a").join(other, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), leaders: int = 32) -> DataFrame:
+def blocks(members: DataFrame, label: DataFrame, size: int) -> DataFrame:
+    """(bucket, low, high, part, class, component): members of buckets with several components, dealt into parts of about ``size``, a row for
+    each block of two parts. The largest component has parts of its own, which meet only the other parts."""
+    at = members.select("bucket", "class").join(label.withColumnRenamed("node", "class"), "class", "left").withColumn("component", F.coalesce("component", "class"))
+    sizes = at.groupBy("bucket", "component").agg(F.count("*").alias("n"))
+    stats = sizes.groupBy("bucket").agg(F.count("*").alias("k"), F.sum("n").alias("all"), F.max("n").alias("most"), F.max_by("component", F.struct("n", "component")).alias("largest")).where("k > 1")
+    met = at.join(stats, "bucket").withColumn("out", F.ceil((F.col("all") - F.col("most")) / size)).withColumn("in", F.ceil(F.col("most") / size))
+    mine = F.when(F.col("component") != F.col("largest"), F.pmod(F.xxhash64("class"), "out")).otherwise(F.col("out") + F.pmod(F.xxhash64("class"), "in"))
+    last = F.when(F.col("component") != F.col("largest"), F.col("out") + F.col("in") - 1).otherwise(F.col("out") - 1)
+    spread = met.withColumn("part", mine).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), last)))
+    return spread.select("bucket", F.least("part", "other").alias("low"), F.greatest("part", "other").alias("high"), "part", "class", "component")
+
+
+def forest(dealt: DataFrame, scheme: Scheme) -> DataFrame:
+    """Links (a, b) that join components within each block: from bucket, low, high, part, class, component, signature, shingles."""
+    steps = scheme.least_matches()
+
+    def links(low: int, high: int, rows: list[tuple]) -> list[tuple[int, int]]:
+        one = [r for r in rows if r[0] == low]
+        other = [r for r in rows if r[0] == high]
+        if not one or not other:
+            return []
+        x, y = (np.frombuffer(b"".join(r[3] for r in side), np.uint32).reshape(len(side), scheme.hashes) for side in (one, other))
+        cx, cy = (np.array([r[2] for r in side]) for side in (one, other))
+        n, least = steps[0]
+        same = np.zeros((len(x), len(y)), np.int16)
+        for k in range(n):
+            same += x[:, k, None] == y[None, :, k]
+        i, j = np.nonzero((same >= least) & (cx[:, None] != cy[None, :]))
+        if low == high:
+            i, j = i[i < j], j[i < j]
+        count, seen = same[i, j].astype(int), n
+        for n, least in steps[1:]:
+            count = count + (x[i, seen:n] == y[j, seen:n]).sum(axis=1)
+            good, seen = count >= least, n
+            i, j, count = i[good], j[good], count[good]
+        up: dict[int, int] = {}
+
+        def top(c: int) -> int:
+            while up.get(c, c) != c:
+                up[c] = up.get(up[c], up[c])
+                c = up[c]
+            return c
+
+        out = []
+        for k in np.argsort(-count, kind="stable").tolist():
+            a, b = one[i[k]], other[j[k]]
+            ta, tb = top(a[2]), top(b[2])
+            if ta != tb and alike(np.frombuffer(a[4], U), np.frombuffer(b[4], U), scheme.percent):
+                up[max(ta, tb)] = min(ta, tb)
+                out.append((a[1], b[1]))
+        return out
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, rows = None, []
+        for batch in batches:
+            found = []
+            for bucket, low, high, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (bucket, low, high) != key:
+                    found += links(*key[1:], rows) if key else []
+                    key, rows = (bucket, low, high), []
+                rows.append(tuple(row))
+            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
+        found = links(*key[1:], rows) if key else []
+        yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
+
+    columns = ["bucket", "low", "high", "part", "class", "component", "signature", "shingles"]
+    return dealt.select(columns).repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high", "part", "class").mapInArrow(run, "a long, b long").distinct()
+
+
+def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512) -> DataFrame:
     """doc_id, n_shingles, component_id and kept of every row."""
     rows = written(featured(docs, scheme), "features")
     classes = rows.where("class is not null and doc_id is not null").groupBy("class").agg(F.min("doc_id").alias("first_id"), F.first("signature").alias("signature"))
@@ -187,26 +260,13 @@ def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), leaders: int = 3
     shared = spread.groupBy("bucket").agg(F.count("*").alias("n"), F.min("class").alias("leader")).where("n > 1")
     members = written(spread.join(shared.select("bucket", "leader"), "bucket"), "members")
     pairs = members.where("class <> leader").select(F.col("leader").alias("a"), F.col("class").alias("b")).distinct()
-    spark = docs.sparkSession
-    links = spark.createDataFrame([], "a long, b long")
-    tested, met = links, members.where("class = leader").select("bucket", "class")
-    for turn in range(1 << 20):
-        pairs = written(pairs, "pairs")
-        found = written(likely(pairs, classes, scheme), "likely")
-        links = links.union(written(verified(found, classes, docs, scheme), "linked")) if not found.isEmpty() else links
-        tested = tested.union(pairs)
-        label = written(components(links), "labels")
-        at = members.select("bucket", "class").join(label.withColumnRenamed("node", "class"), "class", "left").withColumn("component", F.coalesce("component", "class"))
-        sizes = at.groupBy("bucket", "component").count().groupBy("bucket").agg(F.count("*").alias("k"), F.max_by("component", F.struct("count", "component")).alias("largest")).where("k > 1")
-        open_ = written(at.join(sizes.select("bucket", "largest"), "bucket"), "open")
-        outside = open_.where("component <> largest").join(met, ["bucket", "class"], "left_anti")
-        count = outside.groupBy("bucket").agg(F.count("*").alias("left"))
-        chosen = written(outside.join(count, "bucket").where(F.pmod(F.xxhash64("class", F.lit(turn)), F.ceil(F.col("left") / (leaders if turn else 1))) == 0), "leaders")
-        met = met.union(chosen.select("bucket", "class"))
-        if chosen.isEmpty() and outside.isEmpty():
-            break
-        new = chosen.select("bucket", F.col("class").alias("x"), F.col("component").alias("of")).join(open_.select("bucket", F.col("class").alias("y"), "component"), "bucket").where("of <> component")
-        pairs = new.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
+    found = written(likely(pairs, classes, scheme), "likely")
+    full = full_sets(found.select(F.explode(F.array("a", "b")).alias("class")).distinct(), classes, docs, scheme)
+    near = written(verified(found, full, scheme), "near")
+    dealt = written(blocks(members, components(near), block), "blocks")
+    far = full_sets(dealt.select("class").distinct(), classes, docs, scheme)
+    rest = written(forest(dealt.join(classes.select("class", "signature"), "class").join(far, "class"), scheme), "rest")
+    label = written(components(near.union(rest)), "labels")
     named = classes.select("class", "first_id").join(label.withColumnRenamed("node", "class"), "class", "left").withColumn("component", F.coalesce("component", "class"))
     least = named.groupBy("component").agg(F.min("first_id").alias("component_id"))
     of = named.join(least, "component").select("class", "component_id")
