@@ -45,7 +45,7 @@ query("pt_batch_mean", f"{STATS} select batch_id, round(avg(ts), 3) as mean from
 
 
 def series(name: str, sql_options: dict, estimator, profile: str = "client"):
-    sql = f"with {TWIN}, {arrived_sql('al', 'tl', profile)}, {series_sql('ls', 'al', **sql_options)} select batch_id, round(pt, 3) as pt, k, capped from ls"
+    sql = f"with {TWIN}, {arrived_sql('al', 'tl', profile)}, {series_sql('ls', 'al', **sql_options)} select batch_id, round(cast(pt as double), 3) as pt, k, capped from ls"
     query(name, sql)(lambda s, d: P.pt_series(A.arrived(A.twin_log(s, d)[0], profile), [], estimator).select("batch_id", F.round("pt", 3).alias("pt"), "k", "capped"))
 
 
@@ -58,7 +58,7 @@ series("pt_series_capped", {"k_max": 1}, partial(P.AdaptivePT, n_windows=WINDOWS
 series("pt_nonstrict", {"strict": False, "k_max": 2}, partial(P.AdaptivePT, n_windows=WINDOWS, k_max=2, strict=False))
 series("pt_series_p1", {"p": 1}, partial(ADAPTIVE, stat=P.Percentile(1)))
 series("pt_series_mean", {"stat": "mean"}, partial(ADAPTIVE, stat=P.Mean()))
-query("pt_series_fixed_k", f"with {TWIN}, {arrived_sql('al', 'tl', 'client')}, {series_sql('x', 'al', n=1, k_max=3)} select e as batch_id, max(v) over (order by e) as pt from x_w where k = 3")(
+query("pt_series_fixed_k", f"with {TWIN}, {arrived_sql('al', 'tl', 'client')}, {series_sql('x', 'al', n=1, k_max=3)} select e as batch_id, cast(max(v) over (order by e) as double) as pt from x_w where k = 3")(
     lambda s, d: P.pt_series(A.arrived(A.twin_log(s, d)[0], "client"), [], partial(P.FixedPT, 3)).where("pt is not null").select("batch_id", "pt")
 )
 
@@ -73,7 +73,7 @@ def pt_fig7(spark: SparkSession, sf_dir: str) -> DataFrame:
     return last["double"].union(last["linear"])
 
 
-@query("pt_by_bucket", f"with {TWIN}, tb as (select *, session_id % 4 as bucket from tl), " + ", ".join(f"b{b} as (select * from tb where bucket = {b}), {arrived_sql(f'a{b}', f'b{b}', 'client')}, {series_sql(f's{b}', f'a{b}')}" for b in range(4)) + " " + " union all ".join(f"select cast({b} as bigint) as bucket, batch_id, pt, k from s{b}" for b in range(4)))
+@query("pt_by_bucket", f"with {TWIN}, tb as (select *, session_id % 4 as bucket from tl), " + ", ".join(f"b{b} as (select * from tb where bucket = {b}), {arrived_sql(f'a{b}', f'b{b}', 'client')}, {series_sql(f's{b}', f'a{b}')}" for b in range(4)) + " " + " union all ".join(f"select cast({b} as bigint) as bucket, batch_id, cast(pt as double) as pt, k from s{b}" for b in range(4)))
 def pt_by_bucket(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each bucket is a log of its own and estimates alone."""
     left = A.twin_log(spark, sf_dir)[0].withColumn("bucket", F.col("session_id") % 4)
@@ -108,7 +108,7 @@ def bad_log(s: SparkSession, d: str) -> DataFrame:
     return A.arrived(rows.withColumn("__ts", F.col("ts")).withColumn("ts", F.col("true_ts")), "server").withColumn("ts", F.col("__ts")).drop("__ts")
 
 
-@query("pt_validity_excluded", f"with {BAD}, {NUMBERED}, ok as (select * from ab where ts <= arrival + 604800), {series_sql('g', 'ok')}, {series_sql('u', 'ab')} select batch_id, g.pt as guarded, u.pt as unguarded from g join u using (batch_id)")
+@query("pt_validity_excluded", f"with {BAD}, {NUMBERED}, ok as (select * from ab where ts <= arrival + 604800), {series_sql('g', 'ok')}, {series_sql('u', 'ab')} select batch_id, cast(g.pt as double) as guarded, cast(u.pt as double) as unguarded from g join u using (batch_id)")
 def pt_validity_excluded(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = bad_log(spark, sf_dir)
     g = P.pt_series(validity.exclude_from_pt(rows), [], ADAPTIVE).select("batch_id", F.col("pt").alias("guarded"))
