@@ -150,17 +150,37 @@ def likely(pairs: DataFrame, signatures: DataFrame, scheme: Scheme) -> DataFrame
     return pairs.join(one, "a").join(other, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
+BITS = 26
+
+
+def marks(ids: DataFrame) -> np.ndarray:
+    """A bit for each hash of an id: 8 MB whatever the ids, built from sums by task."""
+    at = (F.pmod(F.xxhash64("doc_id"), F.lit(1 << BITS)) + 1).alias("at")  # these bitmaps count from 1
+    sums = ids.select(at).groupBy(F.bitmap_bucket_number("at").alias("part")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("bits"))
+    out = np.zeros(1 << BITS >> 3, np.uint8)
+    for r in sums.toLocalIterator():
+        bits = np.frombuffer(r["bits"], np.uint8)
+        start = (r["part"] - 1) * len(bits)
+        out[start : start + len(bits)] |= bits
+    return out
+
+
 def full_sets(asked: DataFrame, classes: DataFrame, docs: DataFrame, scheme: Scheme) -> DataFrame:
-    """(class, shingles) of the classes asked for, from their first documents' whole texts."""
+    """(class, shingles) of the classes asked for, from their first documents' whole texts. Texts are not shuffled: a bit table of
+    fixed size names the documents to read, and what it lets through in error the join on the class drops."""
+    ids = asked.join(classes.select("class", "first_id"), "class").select(F.col("first_id").alias("doc_id"))
+    wanted = docs.sparkSession.sparkContext.broadcast(marks(ids))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles = Shingler(scheme.width)
+        shingles, bits = Shingler(scheme.width), wanted.value
         for b in slices(batches):
-            found = [(class_of(s), s.tobytes()) for s in map(shingles, texts(b.column(0))) if len(s)]
+            at = b.column(0).to_numpy()
+            rows = np.flatnonzero(bits[at >> 3] >> (at & 7).astype(np.uint8) & 1)
+            found = [(class_of(s), s.tobytes()) for s in map(shingles, texts(b.column(1).take(pa.array(rows)))) if len(s)]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in found], pa.int64()), pa.array([s for _, s in found], pa.binary())], names=["class", "shingles"])
 
-    ids = asked.join(classes.select("class", "first_id"), "class").select(F.col("first_id").alias("doc_id")).distinct()
-    full = docs.select(F.col("doc_id").cast("long"), "text").join(ids, "doc_id", "left_semi").select("text").mapInArrow(run, "class long, shingles binary")
+    hashed = docs.where("doc_id is not null").select(F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(1 << BITS)).alias("at"), "text")
+    full = hashed.mapInArrow(run, "class long, shingles binary")
     return written(full.join(asked, "class", "left_semi").dropDuplicates(["class"]), "sets")
 
 
