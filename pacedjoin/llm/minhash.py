@@ -295,12 +295,12 @@ def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512
 
 
 def one_of_each(docs: DataFrame, scheme: Scheme = Scheme()) -> DataFrame:
-    """The rows of ``docs`` that stay: of each group of near-duplicates the document with the smallest id, once if its row is
-    repeated; rows with a null id stay."""
+    """The rows of ``docs`` that stay: of each group of near-duplicates the document with the smallest id, once for each text
+    if rows repeat that id; rows with a null id stay."""
     found = near_duplicates(docs, scheme)
     stay = written(found.where("kept and doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("__n")), "stay")
     met = docs.join(stay.select(F.col("doc_id").alias("__id"), "__n"), F.col("doc_id").cast("long") == F.col("__id"))
     single = met.where("__n = 1").select(docs.columns)
     if not stay.where("__n > 1").isEmpty():
-        single = single.union(met.where("__n > 1").select(docs.columns).dropDuplicates())
+        single = single.union(met.where("__n > 1").select(docs.columns).dropDuplicates(["doc_id", "text"]))
     return single.union(docs.where("doc_id is null"))

@@ -151,9 +151,10 @@ def tilted(a, b, total_a, total_b, strength: float, tilt: float = 0.0, sure: flo
     return max(0.0, odds - sure * math.sqrt(1 / one + 1 / other))
 
 
-def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, features: int = 100_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, strength: float = 100_000.0, expect: float = 0.01) -> Lexicon:
+def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, features: int = 100_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, share: float = 0.15, expect: float = 0.01) -> Lexicon:
     """From ``docs`` (doc_id, text) and ``labels`` (doc_id, toxic). The labels are drawn before they meet the texts: they are few
-    enough to be broadcast, and no text is shuffled. ``features``: tokens, and openings of each length, kept, those with most evidence first."""
+    enough to be broadcast, and no text is shuffled. ``features``: tokens, and openings of each length, kept, those with most evidence first.
+    ``share``: the prior's weight as a share of all counts."""
     rows = labels.where("doc_id is not null and toxic in (0, 1)").select("doc_id", "toxic")
     n = rows.count()
     few = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 20)) < int(min(1.0, labelled_rows / max(1, n)) * (1 << 20)))
@@ -166,6 +167,7 @@ def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, feature
     if not sums["a"] or not sums["b"]:
         return lexicon
     total_a, total_b = float(sums["a"]), float(sums["b"])
+    strength = share * (total_a + total_b)
     for length in lengths:
         opening = counts.where(F.length("token") > length).groupBy(F.substring("token", 1, length).alias("token")).agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
         found = {bytes(r["token"]): (r["a"], r["b"]) for r in opening.where("a > 0").sort(evidence.desc(), "token").limit(features).toLocalIterator()}
