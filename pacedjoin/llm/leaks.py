@@ -3,7 +3,8 @@
 An item is cut into overlapping probes. A region that matches a probe of m characters with at most k edits shares at least
 m - q + 1 - k q of its character q-grams, on diagonals that differ by at most k. So a document is scanned once for q-grams
 of any probe; only where enough of them lie together are they counted by probe in overlapping bands of diagonals, and only
-bands that meet the bound are aligned, within the band. Comparison is on lower-cased text with white space made one space.
+bands that meet the bound are aligned, within the band. Comparison is on text with A-Z and the Latin capitals U+00C0 to
+U+00DE lower-cased and each white space (space, tab to carriage return) made one space.
 
 Probes are sent to all tasks; where the items hold more than ``most_chars`` characters, they go in parts of that size, one
 pass over the documents each. Null texts and items match nothing, items under ``least`` characters match nothing, rows
@@ -19,26 +20,33 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import ASCII_LOWER, slices, texts
 
 Q, BITS = 8, 22
 LEAKS = "array<struct<item_id: long, start: long, edits: int, probes: int>>"
 FOUND = pa.list_(pa.struct([("item_id", pa.int64()), ("start", pa.int64()), ("edits", pa.int32()), ("probes", pa.int32())]))
 
 
-def normal(text: str | None) -> np.ndarray:
+def normal(text: bytes | None) -> np.ndarray:
     """Code points."""
-    return np.frombuffer(" ".join((text or "").lower().split()).encode("utf-32-le", "surrogatepass"), np.uint32)
+    data = b" ".join((text or b"").translate(ASCII_LOWER).split())
+    points = np.frombuffer(data.decode("utf-8", "replace").encode("utf-32-le"), np.uint32)
+    if b"\xc3" in data:  # Latin letters with marks, upper case: U+00C0 to U+00DE
+        points = points + np.uint32(32) * (points - np.uint32(0xC0) <= np.uint32(0x1E))
+    return points
 
 
 def grams(points: np.ndarray) -> np.ndarray:
-    """A hash for each run of Q = 8 characters, by doubling."""
+    """A hash for each run of Q = 8 characters, by doubling. Hashes that collide only loosen the bound; alignment decides."""
     if len(points) < Q:
-        return np.zeros(0, np.uint64)
-    h = points.astype(np.uint64)
-    for step, factor in ((1, 0x9E3779B97F4A7C15), (2, 0xC2B2AE3D27D4EB4F), (4, 0x165667B19E3779F9)):
-        h = h[:-step] * np.uint64(factor) + h[step:]
-        h ^= h >> np.uint64(29)
+        return np.zeros(0, np.uint32)
+    h = points
+    for step, factor in ((1, 0x9E3779B1), (2, 0x85EBCA77), (4, 0xC2B2AE3D)):
+        new = h[:-step] * np.uint32(factor)
+        new += h[step:]
+        new ^= new >> np.uint32(15)
+        h = new
+    h *= np.uint32(0x27D4EB2F)
     return h
 
 
@@ -54,7 +62,7 @@ class Probes:
     place: np.ndarray
 
     @classmethod
-    def of(cls, items: list[tuple[int, str]], size: int, share: float, least: int) -> Probes:
+    def of(cls, items: list[tuple[int, bytes]], size: int, share: float, least: int) -> Probes:
         item, points = [], []
         for i, text in items:
             p = normal(text)
@@ -64,7 +72,7 @@ class Probes:
                 item.append(i)
                 points.append(p[at : at + size])
         gs = [grams(p) for p in points]
-        gram = np.concatenate(gs) if gs else np.zeros(0, np.uint64)
+        gram = np.concatenate(gs) if gs else np.zeros(0, np.uint32)
         owner = np.repeat(np.arange(len(gs)), [len(g) for g in gs]) if gs else np.zeros(0, int)
         place = np.concatenate([np.arange(len(g)) for g in gs]) if gs else np.zeros(0, int)
         order = np.argsort(gram, kind="stable")
@@ -74,23 +82,25 @@ class Probes:
         self.mark = None
 
     def __getstate__(self):
-        return self.__dict__ | {"mark": None}
+        return {k: v for k, v in self.__dict__.items() if k not in ("need", "width", "fewest", "widest")} | {"mark": None}
 
     def needed(self, probe: int) -> int:
         """Shared q-grams that the budget leaves at least."""
         return max(1, len(self.points[probe]) - Q + 1 - Q * int(self.budget[probe]))
 
-    def find(self, text: str | None) -> list[dict]:
+    def find(self, text: bytes | None) -> list[dict]:
         if not len(self.gram):
             return []
         if self.mark is None:
             self.mark = np.zeros(1 << BITS, bool)
-            self.mark[(self.gram >> np.uint64(64 - BITS)).astype(np.int64)] = True
-            self.fewest = min(map(self.needed, range(len(self.points))))
+            self.mark[self.gram >> np.uint32(32 - BITS)] = True
+            self.need = np.array([self.needed(p) for p in range(len(self.points))])
+            self.width = np.maximum(self.budget, 1).astype(np.int64)
+            self.fewest = int(self.need.min())
             self.widest = max(len(p) + int(k) for p, k in zip(self.points, self.budget, strict=True))
         doc = normal(text)
         g = grams(doc)
-        at = np.flatnonzero(self.mark[(g >> np.uint64(64 - BITS)).astype(np.int64)])
+        at = np.flatnonzero(self.mark[g >> np.uint32(32 - BITS)])
         if len(at) < self.fewest:
             return []
         # Positions that have enough others within a probe's reach, on either side.
@@ -113,13 +123,13 @@ class Probes:
         row = np.repeat(left - np.cumsum(n) + n, n) + np.arange(n.sum())
         where, probe = np.repeat(at, n), self.owner[row]
         diagonal = where - self.place[row] + 4096  # never negative
-        width = np.maximum(self.budget[probe], 1)
-        counted = []
-        for half in (0, 1):  # bands of twice the budget overlap by half, so that one holds any k + 1 neighbouring diagonals
-            band = (diagonal + half * width) // (2 * width)
-            keys, first, c = np.unique(probe.astype(np.int64) << 40 | band, return_index=True, return_counts=True)
-            good = c >= np.array([self.needed(p) for p in (keys >> 40).tolist()], int)
-            counted += [(int(k >> 40), int((k & ((1 << 40) - 1)) * 2 * w - half * w) - 4096, int(w)) for k, w in zip(keys[good], width[first[good]], strict=True)]
+        # Bins of the budget's width: two neighbouring ones together are a band that holds any k + 1 neighbouring diagonals, and bands overlap by half.
+        keys, c = np.unique(probe.astype(np.int64) << 40 | diagonal // self.width[probe], return_counts=True)
+        both = c + np.append(np.where(keys[1:] == keys[:-1] + 1, c[1:], 0), 0)
+        enough = both >= self.fewest
+        keys, both = keys[enough], both[enough]
+        keys = keys[both >= self.need[keys >> 40]]
+        counted = [(int(k >> 40), int(k & ((1 << 40) - 1)) * int(self.width[k >> 40]) - 4096, int(self.width[k >> 40])) for k in keys]
         for p, start, w in counted:
             item = int(self.item[p])
             if item in best and p in best[item][2]:
@@ -156,7 +166,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 120, share: float
     parts = max(1, -(-chars // most_chars))
     out = docs.drop("leaks").withColumn("leaks", F.expr(f"cast(array() as {LEAKS})"))
     for part in range(parts):
-        mine = [(r["item_id"], r["text"]) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part).collect()]
+        mine = [(r["item_id"], r["text"].encode()) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part).collect()]
         out = screened(out, Probes.of(mine, size, share, least))
     return out
 
@@ -167,7 +177,7 @@ def screened(docs: DataFrame, probes: Probes) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            found = [(old or []) + shared.value.find(t) for t, old in zip(b.column(text).to_pylist(), b.column(b.num_columns - 1).to_pylist(), strict=True)]
+            found = [(old or []) + shared.value.find(t) for t, old in zip(texts(b.column(text)), b.column(b.num_columns - 1).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(found, FOUND)], names=b.schema.names)
 
     return docs.mapInArrow(run, docs.schema)

@@ -36,7 +36,7 @@ class Segmenter:
     of Latin characters are cut into the tokenizer's pieces here, and only pieces not met before go to its merges;
     other words go through the tokenizer as they are."""
 
-    LONGEST_KEPT, MOST_KEPT = 64, 600_000
+    LONGEST_KEPT, MOST_KEPT = 64, 250_000
     _ours: dict[str, Segmenter] = {}
 
     @classmethod
