@@ -1 +1,23 @@
 """Workloads of the live operator."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from .pacing_workloads import LEFT_OUTER, ledger, logs
+from .plans import replay
+from .streaming.stateful import live_join
+from .workloads import query
+
+
+@query("paced_stateful")
+def paced_stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The live operator over both topics, against the replay: rows of each kind (all are the same)."""
+    l, r = logs(spark, sf_dir)
+    live = live_join(spark, l, r, LEFT_OUTER)
+    plan = replay.paced_join(l, r, ledger(spark, l, r), LEFT_OUTER).select("l_id", "r_id")
+    sides = live.select("l_id", "r_id", F.lit(1).alias("a"), F.lit(0).alias("b")).union(plan.select("l_id", "r_id", F.lit(0), F.lit(1)))
+    met = sides.groupBy("l_id", "r_id").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    kind = F.when(F.col("a") == F.col("b"), "same").when(F.col("a") > F.col("b"), "live_only").otherwise("replay_only")
+    return met.groupBy(kind.alias("kind")).agg(F.count("*").alias("rows"))
