@@ -16,6 +16,8 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 #: (host/path, verdict), as an operator may be given them.
 GIVEN = (("com/", "allow"), ("example.com/en/", "block"), ("www.example.com/en/", "allow"), ("net/es/", "block"), ("net/fr/", "block"))
 BAD = "label:bad"
@@ -71,7 +73,8 @@ def judge(pages: DataFrame, labels: DataFrame, given: tuple[tuple[str, str], ...
     base = base.withColumn("host", host).withColumn("path", path)
     base = base.withColumn("tokens", url_tokens(F.col("url"), F.col("host"), F.col("path"))).withColumn("row", F.monotonically_increasing_id())
     bad = labels.where("quality is not null or toxic is not null").groupBy(F.col("doc_id").alias("page_id")).agg(F.max((F.coalesce("quality", F.lit(1)) == 0) | (F.coalesce("toxic", F.lit(0)) == 1)).alias("bad"))
-    rules = mined_rules(base.select("page_id", "tokens").join(bad, "page_id"), min_support, min_confidence).persist()
+    rules = mined_rules(base.select("page_id", "tokens").join(bad, "page_id"), min_support, min_confidence)
+    rules = written(rules, "rules")
     index = rules.select("items", "token")
     index = F.broadcast(index) if rules.count() <= MOST_BROADCAST else index
     # A row per token meets its rules in place; the rows of a page are still together, so one partial sum a page is shuffled.
