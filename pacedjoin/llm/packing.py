@@ -36,7 +36,7 @@ class Segmenter:
     of Latin characters are cut into the tokenizer's pieces here, and only pieces not met before go to its merges;
     other words go through the tokenizer as they are."""
 
-    LONGEST_KEPT, MOST_KEPT = 64, 250_000
+    LONGEST_KEPT, MOST_KEPT = 64, 350_000
     _ours: dict[str, Segmenter] = {}
 
     @classmethod
@@ -53,6 +53,7 @@ class Segmenter:
         self.whole, self.merges = Tokenizer.from_file(path), Tokenizer.from_file(path)
         self.merges.normalizer, self.merges.pre_tokenizer = normalizers.Sequence([]), pre_tokenizers.WhitespaceSplit()
         self.known: dict[bytes, bytes] = {}
+        self.again: set[bytes] = set()
         self.pieces: dict[str, bytes] = {}
         latin = [(chr(c), unicodedata.category(chr(c))) for c in range(0x250)]
         letter, number = ("".join(re.escape(c) for c, k in latin if k[0] == x) for x in "LN")
@@ -71,7 +72,7 @@ class Segmenter:
 
     def learn(self, new: list[bytes]) -> dict[bytes, bytes]:
         cuts = [self.cut(w) for w in new]
-        if len(self.pieces) > self.MOST_KEPT:
+        if len(self.pieces) > self.MOST_KEPT // 2:
             self.pieces = {}
         fresh = list({p for c in cuts if c for p in c}.difference(self.pieces))
         for p, e in zip(fresh, self.merges.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
@@ -83,8 +84,10 @@ class Segmenter:
     def __call__(self, batch: list[bytes | None]) -> list[bytes]:
         split = [t.split() if t else [] for t in batch]
         here = set().union(*split)
-        if len(self.known) + len(here) > self.MOST_KEPT:
-            self.known = {}
+        self.again |= here.intersection(self.known)
+        if len(self.known) + len(here) > self.MOST_KEPT:  # words that came back stay
+            self.known = {w: self.known[w] for w in self.again if w in self.known} if len(self.again) < self.MOST_KEPT // 2 else {}
+            self.again = set()
         found = self.learn(list(here.difference(self.known)))
         self.known.update((w, ids) for w, ids in found.items() if len(w) <= self.LONGEST_KEPT)
         look = self.known if all(len(w) <= self.LONGEST_KEPT for w in found) else ChainMap(found, self.known)
