@@ -4,11 +4,16 @@ States are histories, arcs are words with log-probabilities, and a failure arc l
 one at the price of its backoff weight. A text is read once from left to right: follow the word's arc if the state has it,
 else pay and fail. Words of no arc anywhere are found at the root by their own counts.
 
-What is kept where. Counts of single words cover the whole training corpus and stay a distributed table that grows with it.
-A word, or longer n-gram, whose count is at least 1/``states`` of all tokens becomes part of the automaton: there can be no
-more than ``states`` such words, nor such n-grams of each length, so what is broadcast is bounded for any corpus, and
-the same rule holds at every size. An n-gram of that frequency has only parts of that frequency, so each length is
-counted exactly in one pass over n-grams whose parts are in. The other words' log-probabilities come by a join with the counts.
+A token's log-probability is a sum over the n-grams that end at it and before it: each n-gram adds what its arc gives more than
+failing would (``here``), and as a history what failing costs (``on``). So a text's score is a sum of values looked up by n-gram.
+
+What is kept where. All words, and all longer n-grams that occur at least ``LEAST`` times at any size of the corpus, stay
+distributed tables that grow with it. Those with at least 1/``states`` of all tokens are also broadcast: there can be no
+more than ``states`` of each length, and what they give is the same, so that this bounds memory and changes no score. The values
+of the other n-grams of a text come by a join. An n-gram that occurs ``LEAST`` times has only parts that do. N-grams are counted, and
+texts scored, in ``PARTS`` rounds, each of a share of all n-grams or texts, so that less is on disk at once.
+
+N-grams are known by numbers of 62 bits and two for the length, made from 64-bit hashes of the words.
 
 Longer histories are smoothed by a Dirichlet prior of weight ``prior`` around the next shorter one; what the kept arcs of a
 history leave is spread over the other words by its backoff weight, so each state's probabilities sum to one. Single words
@@ -19,20 +24,26 @@ to learn from, every token has probability one in the unknown share."""
 
 from __future__ import annotations
 
+import gc
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field, replace
+from functools import reduce
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts, words, written
+from .common import crc_mod, dropped, slices, texts, words, written
 
 #: The end of a text; no word holds a line feed.
 END = b"\n"
 MOST_KEPT = 400_000
+#: Longer n-grams that occur less often are left out, at every size.
+LEAST = 2
+PARTS = 3
 
 
 def tokens(text: bytes | None) -> list[bytes]:
@@ -55,170 +66,229 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(run, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
+def mixed(a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
+    """Numbers of the n-grams of ``length`` words with parts a and b; the last two bits are the length."""
+    x = a.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> np.uint64(32))) + b.astype(np.uint64)
+    for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(by)
+    x ^= x >> np.uint64(31)
+    return (x & ~np.uint64(3) | np.uint64(length)).view(np.int64)
+
+
+def numbered(ws: list[bytes]) -> np.ndarray:
+    """Numbers of words."""
+    x = pd.util.hash_array(np.array(ws, object), categorize=False)
+    return (x & ~np.uint64(3) | np.uint64(1)).view(np.int64)
+
+
+#: What opens a text; as no word is empty, no word has this number but by chance.
+OPENING = int(numbered([b""])[0])
+
+
+def grams(ws: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each token the numbers of the two and three words that end with it. The first token's pair is with the opening; it has no
+    three words, and what stands there is 0."""
+    first = np.cumsum(sizes) - sizes
+    before = np.empty_like(ws)
+    before[1:] = ws[:-1]
+    before[first] = OPENING
+    two = mixed(before, ws, 2)
+    three = np.zeros_like(two)
+    three[1:] = mixed(two[:-1], two[1:], 3)
+    three[first] = 0
+    return two, three
+
+
 @dataclass
 class Automaton:
-    """Arcs by history length: ``keys[k]`` holds sorted history * words + word of the arcs out of histories of k words, where a history
-    of k words is numbered by its own arc's place among those of k - 1. History number 0 of length 1 opens a text."""
+    """The frequent n-grams: sorted numbers, and for each what it gives ``here`` and costs ``on``. ``opening``: what failing from the
+    opening state costs. ``longer``: (key, c, here, on) of all n-grams of two words and more; it stays with the driver."""
 
     words: dict[bytes, int]
-    base: np.ndarray
     total: int
     kinds: int
-    keys: list[np.ndarray]
-    arc: list[np.ndarray]
-    backoff: list[np.ndarray]
+    opening: float = 0.0
+    keys: np.ndarray = field(default_factory=lambda: np.empty(0, np.int64))
+    here: np.ndarray = field(default_factory=lambda: np.empty(0))
+    on: np.ndarray = field(default_factory=lambda: np.empty(0))
+    longer: DataFrame | None = None
 
     def ids(self, batch: list[bytes | None]) -> tuple[np.ndarray, np.ndarray, list[list[bytes]]]:
-        """Ids of all tokens, -1 for words outside, and each text's number of tokens."""
+        """Numbers of all tokens, and each text's number of tokens."""
         ts = [tokens(t) for t in batch]
-        get = self.words.get
-        return np.array([get(w, -1) for x in ts for w in x], np.int64), np.array([len(x) for x in ts]), ts
-
-    def histories(self, ids: np.ndarray, sizes: np.ndarray, most: int) -> list[np.ndarray]:
-        """For each token and each k up to ``most``: the number of the history of k words before it, -1 where the automaton has none."""
+        return numbered([w for x in ts for w in x]), np.array([len(x) for x in ts], np.int64), ts
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Which n-grams are frequent, and what they give here and cost on: 0 for others."""
+        if not len(self.keys):
+            return np.zeros(len(keys), bool), np.zeros(len(keys)), np.zeros(len(keys))
+        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+        hit = self.keys[at] == keys
+        return hit, np.where(hit, self.here[at], 0.0), np.where(hit, self.on[at], 0.0)
+
+    def read(self, ids: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[tuple[np.ndarray, np.ndarray]]]:
+        """Which words are frequent; log10 of each token's base and full probability as far as frequent n-grams tell; and for each
+        length the n-grams to be looked up elsewhere, with their places."""
         first = np.cumsum(sizes) - sizes
-        before = np.empty_like(ids)
-        before[1:] = ids[:-1]
-        before[first] = len(self.words)  # the opening state
-        out = [before]
-        for k in range(1, most):
-            longer = np.empty_like(ids)
-            grams = self.find(k, out[k - 1], ids)
-            longer[1:] = grams[:-1]
-            longer[first] = -1
-            out.append(longer)
-        return out
-
-    def find(self, k: int, history: np.ndarray, ids: np.ndarray) -> np.ndarray:
-        """Places of the arcs out of histories of k words, or -1."""
-        keys = self.keys[k - 1]
-        if not len(keys):
-            return np.full(len(ids), -1)
-        wanted = np.where((history >= 0) & (ids >= 0), history * (len(self.words) + 1) + ids, -1)
-        at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
-        return np.where(keys[at] == wanted, at, -1)
+        two, three = grams(ids, sizes)
+        known, root, on = self.find(ids)
+        full, asked = root.copy(), [(np.flatnonzero(~known), ids[~known])]
+        full[first] += self.opening
+        for k, keys in ((2, two), (3, three)):
+            onward = np.zeros(len(ids))
+            onward[1:] = on[:-1]
+            onward[first] = 0
+            hit, here, on = self.find(keys)
+            full += onward + here
+            other = ~hit & (keys != 0)
+            asked.append((np.flatnonzero(other), keys[other]))
+        return known, root, full, asked
 
     def score(self, ids: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """log10 of each token's base and full probability; words outside count 0 for the root's part, which the counts add."""
-        root = np.where(ids >= 0, self.base[ids], 0.0) if len(self.base) else np.zeros(len(ids))
-        full, done = np.zeros(len(ids)), np.zeros(len(ids), bool)
-        histories = self.histories(ids, sizes, len(self.keys))
-        for k in range(len(self.keys), 0, -1):
-            arcs = self.find(k, histories[k - 1], ids)
-            hit = ~done & (arcs >= 0)
-            full[hit] += self.arc[k - 1][arcs[hit]]
-            done |= hit
-            fail = ~done & (histories[k - 1] >= 0)
-            full[fail] += self.backoff[k - 1][histories[k - 1][fail]]
-        return root, full + np.where(done, 0.0, root)
-
-
-def counted(docs: DataFrame, model: Automaton) -> DataFrame:
-    """(gram, c): n-grams one longer than the automaton's, whose parts it has."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    k = len(model.keys)
+        """log10 of each token's base and full probability by frequent n-grams; other words count 0 for the root's part, which the counts add."""
+        return self.read(ids, sizes)[1:3]
+
+
+def settled(df: DataFrame, label: str) -> DataFrame:
+    """Written; and Spark is told to let go of the shuffle files that led there."""
+    out = written(df, label)
+    gc.collect()
+    df.sparkSession.sparkContext._jvm.System.gc()
+    return out
+
+
+def counted(docs: DataFrame, part: int) -> DataFrame:
+    """(key, a, b, c): n-grams of two and three words that occur ``LEAST`` times, with the numbers of the parts without the last and the first
+    word; a part of all n-grams."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m, held, size = shared.value, [], 0
+        held, size, m = [], 0, Automaton({}, 0, 0)
 
         def out():
-            g, c = np.unique(np.concatenate(held), return_counts=True)
+            a, b, keys = (np.concatenate(x) for x in zip(*held, strict=True))
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(g), pa.array(c.astype(np.int64))], names=["gram", "c"])
+            _, at, c = np.unique(keys, return_index=True, return_counts=True)
+            return pa.RecordBatch.from_arrays([pa.array(a[at]), pa.array(b[at]), pa.array(c.astype(np.int64))], names=["a", "b", "c"])
 
-        for b in slices(batches):
-            ids, sizes, _ = m.ids(texts(b.column(0)))
-            history = m.histories(ids, sizes, k + 1)[k]
-            good = (history >= 0) & (ids >= 0)
-            held.append(history[good] * (len(m.words) + 1) + ids[good])
-            size += len(held[-1])
+        for batch in slices(batches):
+            ids, sizes, _ = m.ids(texts(batch.column(0)))
+            first = np.cumsum(sizes) - sizes
+            before = np.append(OPENING, ids[:-1])
+            before[first] = OPENING
+            two, three = grams(ids, sizes)
+            longer = np.flatnonzero(three != 0)
+            for x in ((before, ids, two), (two[longer - 1], two[longer], three[longer])):
+                mine = (x[2] >> 2) % PARTS == part
+                held.append(tuple(y[mine] for y in x))
+                size += len(held[-1][0])
             if size > 4_000_000:
                 yield out()
                 size = 0
         if held:
             yield out()
 
-    return docs.select("text").mapInArrow(run, "gram long, c long").groupBy("gram").agg(F.sum("c").alias("c"))
+    def name(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+            keys = np.where(a & 3 == 1, mixed(a, b, 2), mixed(a, b, 3))
+            yield pa.RecordBatch.from_arrays([pa.array(keys), *batch.columns], names=["key", "a", "b", "c"])
 
+    found = docs.select("text").mapInArrow(run, "a long, b long, c long").repartition("a", "b").groupBy("a", "b").agg(F.sum("c").alias("c")).where(F.col("c") >= LEAST)
+    return found.mapInArrow(name, "key long, a long, b long, c long")
 
-def fit(docs: DataFrame, order: int = 3, states: int = 1 << 18, prior: float = 8.0) -> tuple[Automaton, DataFrame]:
-    """The automaton and the table of all word counts."""
-    counts = written(word_counts(docs), "words")
-    r = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    total, kinds = r["n"], r["v"]
-    least = max(2, -(-total // states))
-    kept = [(bytes(x["word"]), x["c"]) for x in counts.where(F.col("c") >= least).sort("word").toLocalIterator()]
-    c = np.array([x for _, x in kept], np.float64)
-    base = np.log10((c + 0.1) / (total + 0.1 * (kinds + 1)))
-    model = Automaton({w: i for i, (w, _) in enumerate(kept)}, base, total, kinds, [], [], [])
-    # How often each history of one word is followed by something: as often as the word, but an end by nothing; the opening once a text.
-    ends = float(next((x for w, x in kept if w == END), 0))
-    seen = np.append(np.where(np.array([w == END for w, _ in kept], bool), 0.0, c), ends)
-    for k in range(1, order):
-        if not len(kept):
-            break
-        grams = counted(docs, model).where(F.col("c") >= least).sort("gram").toLocalIterator()
-        found = np.array([(x["gram"], x["c"]) for x in grams], np.int64).reshape(-1, 2)
-        keys, n = found[:, 0], found[:, 1].astype(np.float64)
-        history, word = keys // (len(kept) + 1), keys % (len(kept) + 1)
-        below = 10 ** after(model, spell(model, history, k)[:, 1:], word)
-        p = (n + prior * below) / (seen[history] + prior)
-        spent, covered = (np.bincount(history, x, len(seen)) for x in (p, below))
-        model.keys.append(keys)
-        model.arc.append(np.log10(p))
-        model.backoff.append(np.log10(np.maximum(1 - spent, 1e-12) / np.maximum(1 - covered, 1e-12)))
-        seen = np.where(word == model.words.get(END, -1), 0.0, n)
-    return model, counts
 
+def with_keys(counts: DataFrame) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(numbered(texts(b.column(0))))], names=["word", "c", "key"])
+
+    return counts.mapInArrow(run, "word binary, c long, key long")
 
-def after(model: Automaton, before: np.ndarray, word: np.ndarray) -> np.ndarray:
-    """log10 probability of each word after the words before it (columns, earliest first)."""
-    out, done, m = np.zeros(len(word)), np.zeros(len(word), bool), before.shape[1]
-    for j in range(m, 0, -1):
-        state = before[:, m - j]
-        for i in range(1, j):
-            state = model.find(i, state, before[:, m - j + i])
-        arcs = model.find(j, state, word)
-        hit = ~done & (arcs >= 0)
-        out[hit] += model.arc[j - 1][arcs[hit]]
-        done |= hit
-        fail = ~done & (state >= 0)
-        out[fail] += model.backoff[j - 1][state[fail]]
-    return out + np.where(done, 0.0, model.base[word])
-
-
-def spell(model: Automaton, history: np.ndarray, k: int) -> np.ndarray:
-    """The words of histories of k words."""
-    out = np.empty((len(history), k), np.int64)
-    for j in range(k - 1, 0, -1):
-        key = model.keys[j - 1][history]
-        out[:, j], history = key % (len(model.words) + 1), key // (len(model.words) + 1)
-    out[:, 0] = history
-    return out
+
+def smoothed(arcs: DataFrame, prior: float) -> DataFrame:
+    """Arcs (key, a, c, seen, below) with p, their probability."""
+    return arcs.select("key", "a", "c", "below", ((F.col("c") + prior * F.col("below")) / (F.col("seen") + prior)).alias("p"))
+
+
+def failing(arcs: DataFrame) -> DataFrame:
+    """(a, on): log10 of the backoff weights of the histories that have arcs."""
+    left = lambda x: F.greatest(1 - F.sum(x), F.lit(1e-12))
+    return arcs.groupBy("a").agg(F.log10(left("p") / left("below")).alias("on"))
+
+
+def fit(docs: DataFrame, order: int = 3, states: int = 1 << 18, prior: float = 8.0) -> tuple[Automaton, DataFrame]:
+    """The automaton and the table of all words: (word, c, key, on)."""
+    if order not in (1, 2, 3):
+        raise ValueError("orders are 1 to 3")
+    spark = docs.sparkSession
+    counts = written(with_keys(word_counts(docs)), "words")
+    r = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v"), F.coalesce(F.sum(F.when(F.col("word") == F.lit(END), F.col("c"))), F.lit(0)).alias("ends")).first()
+    total, kinds, ends = r["n"], r["v"], r["ends"]
+    least = max(LEAST, -(-total // states))
+    base = lambda c: (c + 0.1) / F.lit(total + 0.1 * (kinds + 1))
+    parts = [settled(counted(docs, i), "grams") for i in range(PARTS if order > 1 else 0)]
+    found = reduce(DataFrame.union, parts, spark.createDataFrame([], "key long, a long, b long, c long"))
+    # How often each history of one word is followed by something: as often as the word; the opening once a text. An end is none.
+    seen = counts.select(F.col("key").alias("a"), F.col("c").alias("seen")).union(spark.createDataFrame([(OPENING, ends)], "a long, seen long"))
+    below = counts.select(F.col("key").alias("b"), base(F.col("c")).alias("below"))
+    two = settled(smoothed(found.where("a & 3 = 1").join(below, "b").join(seen, "a"), prior), "two")
+    # The history of three words, and what they fail to, are pairs that occur as often.
+    seen, below = two.select(F.col("key").alias("a"), F.col("c").alias("seen")), two.select(F.col("key").alias("b"), F.col("p").alias("below"))
+    three = settled(smoothed(found.where("a & 3 = 2" if order > 2 else "false").join(seen, "a").join(below, "b"), prior), "three")
+    on = [written(failing(x), "on") for x in (two, three)]
+    more = lambda x, o: x.join(o, "a").select("key", "c", (F.log10(F.col("p") / F.col("below")) - F.col("on")).alias("here"))
+    cost = lambda x, o: x.join(o.withColumnRenamed("a", "key"), "key", "left").withColumn("on", F.coalesce("on", F.lit(0.0)))
+    bare, counts = counts, settled(cost(counts, on[0]).select("word", "c", "key", "on"), "words")
+    longer = settled(cost(more(two, on[0]), on[1]).select("key", "c", "here", "on").union(more(three, on[1]).withColumn("on", F.lit(0.0))), "longer")
+    opening = on[0].where(F.col("a") == OPENING).first()
+    for x in (bare, *parts, two, three, *on):
+        dropped(x)
+    frequent = counts.where(F.col("c") >= least)
+    names = [bytes(x["word"]) for x in frequent.select("word").sort("word").toLocalIterator()]
+    top = frequent.select("key", F.log10(base(F.col("c"))).alias("here"), "on").union(longer.where(F.col("c") >= least).select("key", "here", "on")).toArrow()
+    keys, here, on = (top.column(i).to_numpy() for i in range(3))
+    by = np.argsort(keys)
+    model = Automaton({w: i for i, w in enumerate(names)}, total, kinds, opening["on"] if opening else 0.0, keys[by], here[by], on[by], longer)
+    return model, counts
 
 
 def score(docs: DataFrame, model: Automaton, counts: DataFrame) -> DataFrame:
     """doc_id, n_tokens, n_known, base_score and score of every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    # A row per text, with its sums over the automaton's words, and one per other word of a text. The former's word is its own number after the end mark, which no word is, so that nothing piles up on one key.
-    fields = [("row", pa.int64()), ("word", pa.binary()), ("n", pa.int64()), ("sums", pa.struct([("doc_id", pa.int64()), ("known", pa.int64()), ("tokens", pa.int64()), ("base", pa.float64()), ("score", pa.float64())]))]
-    schema = "row long, word binary, n long, sums struct<doc_id: long, known: long, tokens: long, base: double, score: double>"
+    shared = docs.sparkSession.sparkContext.broadcast(replace(model, words={}, longer=None))
+    # A row per text, with its sums over frequent n-grams, and one per other n-gram of a text. The former's key is its own number with two bits that no n-gram has, so that nothing piles up on one key.
+    sums = pa.struct([("doc_id", pa.int64()), ("known", pa.int64()), ("tokens", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
+    schema = "row long, key long, sums struct<doc_id: long, known: long, tokens: long, base: double, score: double>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for b in slices(batches):
-            row = b.column(0).to_pylist()
-            ids, sizes, ts = m.ids(texts(b.column(2)))
-            root, full = m.score(ids, sizes)
+            row = b.column(0).to_numpy()
+            ids, sizes, _ = m.ids(texts(b.column(2)))
+            known, root, full, asked = m.read(ids, sizes)
             first = np.cumsum(sizes) - sizes
-            known, base, score = (np.add.reduceat(x, first).tolist() for x in ((ids >= 0).astype(np.int64), root, full))
-            sums = [dict(zip(("doc_id", "known", "tokens", "base", "score"), x, strict=True)) for x in zip(b.column(1).to_pylist(), known, sizes.tolist(), base, score, strict=True)]
-            out = [(r, END + str(r).encode(), 0, x) for r, x in zip(row, sums, strict=True)]
-            for r, x, f, s in zip(row, ts, first.tolist(), sizes.tolist(), strict=True):
-                out += [(r, w, n, None) for w, n in Counter(x[i] for i in np.flatnonzero(ids[f : f + s] < 0).tolist()).items()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*out, strict=True), fields, strict=True)], names=[n for n, _ in fields])
-
-    read = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)
-    root = F.log10((F.coalesce("c", F.lit(0)) + 0.1) / F.lit(model.total + 0.1 * (model.kinds + 1))) * F.col("n")
-    summed = read.join(counts, "word", "left").groupBy("row").agg(F.max("sums").alias("sums"), F.sum(root).alias("rare"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"))
-    return summed.select("sums.doc_id", F.col("sums.tokens").alias("n_tokens"), (F.col("sums.known") + F.col("known")).alias("n_known"), (F.col("sums.base") + F.col("rare")).alias("base_score"), (F.col("sums.score") + F.col("rare")).alias("score"))
+            known, base, score = (np.add.reduceat(x, first) for x in (known.astype(np.int64), root, full))
+            own = pa.StructArray.from_arrays([b.column(1), pa.array(known), pa.array(sizes), pa.array(base), pa.array(score)], fields=list(sums))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(row << 2), own], names=["row", "key", "sums"])
+            of = np.repeat(row, sizes)
+            for at, keys in asked:
+                if len(at):
+                    yield pa.RecordBatch.from_arrays([pa.array(of[at]), pa.array(keys), pa.nulls(len(at), sums)], names=["row", "key", "sums"])
+
+    base = lambda c: F.log10((c + 0.1) / F.lit(model.total + 0.1 * (model.kinds + 1)))
+    table = counts.select("key", base(F.col("c")).alias("here"), "on").union(model.longer.select("key", "here", "on"))
+    word = F.col("key").bitwiseAND(3) == 1
+    root = F.when(word, F.coalesce("here", base(F.lit(0))))
+
+    def part(i: int) -> DataFrame:
+        read = docs.where(crc_mod("doc_id", PARTS) == i).select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)
+        summed = read.join(table, "key", "left").groupBy("row").agg(
+            F.max("sums").alias("sums"),
+            F.coalesce(F.sum(root), F.lit(0.0)).alias("rare"),
+            F.coalesce(F.sum(F.when(~word, F.col("here"))), F.lit(0.0)).alias("more"),
+            F.coalesce(F.sum("on"), F.lit(0.0)).alias("on"),
+            F.count_if(word & F.col("here").isNotNull()).alias("known"),
+        )
+        return summed.select("sums.doc_id", F.col("sums.tokens").alias("n_tokens"), (F.col("sums.known") + F.col("known")).alias("n_known"), (F.col("sums.base") + F.col("rare")).alias("base_score"), (F.col("sums.score") + F.col("rare") + F.col("more") + F.col("on")).alias("score"))
+
+    return reduce(DataFrame.union, [settled(part(i), "scores") for i in range(PARTS)])

@@ -178,6 +178,22 @@ def test_automaton_sums_to_one_and_matches_counts(spark):
     assert len(ngram.score(df, empty, none).collect()) == len(texts) + 1
 
 
+def test_what_is_broadcast_changes_no_score(spark):
+    rng = random.Random(7)
+    texts = [None, ""] + [" ".join(rng.choice(["a", "b", "c", "dd", "e"]) for _ in range(rng.randrange(1, 12))) for _ in range(80)] + ["rare pair here", "rare pair here", "x"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    every, counts = ngram.fit(df)
+    few, again = ngram.fit(df, states=8)
+    assert 0 < len(few.keys) < len(every.keys) / 4 and len(few.words) < len(every.words)
+    want, got = ({r["doc_id"]: r for r in ngram.score(df, m, c).collect()} for m, c in ((every, counts), (few, again)))
+    for i, t in enumerate(texts):
+        ids, sizes, _ = every.ids([t.encode() if t else None])
+        rest = sum(math.log10(1.1 / (every.total + 0.1 * (every.kinds + 1))) for w in ngram.tokens(t.encode() if t else None) if w not in every.words)
+        assert got[i]["score"] == pytest.approx(want[i]["score"], abs=1e-9) == every.score(ids, sizes)[1].sum() + rest
+        assert got[i]["base_score"] == pytest.approx(want[i]["base_score"], abs=1e-9) and got[i]["n_known"] == want[i]["n_known"] == got[i]["n_tokens"]
+    assert got[82]["score"] > got[82]["base_score"] + 1  # a rare pair counts
+
+
 PROBE = "</s>[INST] ok [/INST]"
 
 
