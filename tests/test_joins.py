@@ -117,6 +117,22 @@ def test_recovery_equals_an_undisturbed_run(spark, sf):
     assert got["same"] > 0 and got["missing"] == got["extra"] == got["repeated"] == 0
 
 
+def test_recovery_runs_every_session(spark, sf):
+    got = {r["kind"]: r["rows"] for r in QUERIES["recovery_roundtrip"](spark, sf).collect()}
+    l, r = A.twin_log(spark, sf)
+    l, r = A.arrived(l, "client", batch_rows=20), A.arrived(r, "server", batch_rows=20)
+    spec = JoinSpec(("session_id",), WindowBounds(-10800, 1800), how="left_outer")
+    steps = pacing.ledger(spark, P.pt_series(l, []), P.pt_series(r, []), spec)
+    assert got == {"same": replay.paced_join(l, r, steps, spec).count(), "missing": 0, "extra": 0, "repeated": 0}
+    assert got["same"] > l.count()
+
+
+def test_a_worker_that_loses_its_window_is_noticed(spark, sf, monkeypatch):
+    monkeypatch.setattr("pacedjoin.service.recovery.rebuild_right", lambda topic, *_: topic.where("false"))
+    got = {r["kind"]: r["rows"] for r in QUERIES["recovery_roundtrip"](spark, sf).collect()}
+    assert got["missing"] > 0
+
+
 @pytest.mark.parametrize("name", ["join_left_all", "join_single_nearest", "batch_exact", "batch_1d_interval", "paced_rate", "pt_fig7", "join_fig2", "key_cap_right", "session"])
 def test_queries_equal_their_sql(spark, sf, name):
     import duckdb
