@@ -62,6 +62,7 @@ class AdaptivePT:
 
     def __post_init__(self):
         self.ring: deque[Histogram] = deque(maxlen=self.n_windows * self.k_max)
+        self.known: deque[dict[int, float]] = deque(maxlen=self.n_windows * self.k_max)  # by last batch and size: windows come up again
 
     def ladder(self) -> Iterator[int]:
         k = 1
@@ -71,13 +72,16 @@ class AdaptivePT:
 
     def windows(self, k: int) -> list[float]:
         """Statistics of the newest N windows of k batches, oldest first."""
-        batches, out = list(self.ring)[-self.n_windows * k :], []
-        for at in range(0, len(batches), k):
-            merged: Histogram = {}
-            for h in batches[at : at + k]:
-                for v, c in h.items():
-                    merged[v] = merged.get(v, 0) + c
-            out.append(self.stat(merged))
+        batches, out = list(self.ring), []
+        for end in range(len(batches) - (self.n_windows - 1) * k, len(batches) + 1, k):
+            known = self.known[end - 1]
+            if k not in known:
+                merged: Histogram = {}
+                for h in batches[end - k : end]:
+                    for v, c in h.items():
+                        merged[v] = merged.get(v, 0) + c
+                known[k] = self.stat(merged)
+            out.append(known[k])
         return out
 
     def ascends(self, stats: list[float]) -> bool:
@@ -85,6 +89,7 @@ class AdaptivePT:
 
     def push(self, histogram: Histogram) -> PTState:
         self.ring.append(histogram)
+        self.known.append({})
         k, stats, found = 0, [], False
         for k in self.ladder():
             if self.n_windows * k > len(self.ring):

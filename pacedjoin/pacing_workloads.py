@@ -55,7 +55,7 @@ series("pt_series_drift", {}, ADAPTIVE, "drift")
 series("pt_series_burst", {}, ADAPTIVE, "burst")
 series("pt_series_double", {"growth": "double"}, partial(ADAPTIVE, growth="double"))
 series("pt_series_capped", {"k_max": 1}, partial(P.AdaptivePT, n_windows=WINDOWS, k_max=1))
-series("pt_nonstrict", {"strict": False, "k_max": 2}, partial(P.AdaptivePT, n_windows=WINDOWS, k_max=2, strict=False))
+series("pt_nonstrict", {"strict": False, "k_max": 2}, partial(ADAPTIVE, strict=False))
 series("pt_series_p1", {"p": 1}, partial(ADAPTIVE, stat=P.Percentile(1)))
 series("pt_series_mean", {"stat": "mean"}, partial(ADAPTIVE, stat=P.Mean()))
 query("pt_series_fixed_k", f"with {TWIN}, {arrived_sql('al', 'tl', 'client')}, {series_sql('x', 'al', n=1, k_max=3)} select e as batch_id, cast(max(v) over (order by e) as double) as pt from x_w where k = 3")(

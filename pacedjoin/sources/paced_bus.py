@@ -32,7 +32,7 @@ class PacedReader(DataSourceStreamReader):
         upper, p = int(options["upper"]), float(options.get("p", 5))
         series = []
         for side in json.loads(options["manifests"]):
-            machine = AdaptivePT(Percentile(p), int(options.get("windows", 5)), int(options.get("k_max", 8)))
+            machine = AdaptivePT(Percentile(p), int(options.get("windows", 5)), int(options.get("k_max", 100)))
             states = [(b, machine.push({int(k): v for k, v in h.items()})) for b, h in side]
             series.append([(b, None if s.pt is None else int(s.pt), s.k) for b, s in states])
         self.ledger = interleave(series[0], series[1], upper, int(options.get("slack", 0)))

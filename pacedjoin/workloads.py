@@ -16,7 +16,9 @@ from .spec import JoinSpec, WindowBounds
 
 HOUR = 3600
 SESSION = WindowBounds(-3 * HOUR, HOUR // 2)
-BATCH_ROWS, WINDOWS, K_MAX = 100, 5, 8
+BATCH_ROWS, WINDOWS, K_MAX = 100, 5, 100
+#: How far the SQL's ladder goes: a cross product of batches and sizes, it is written for small logs. Where windows need more batches, its rows differ from the queries'.
+SQL_K_MAX = 8
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
@@ -64,7 +66,7 @@ def arrived_sql(name: str, source: str, profile: str, rows: int = BATCH_ROWS) ->
     return f"{name} as (select *, (seq - 1) // {rows} as batch_id from (select *, row_number() over (order by arrival, id) as seq from (select *, ts + {delay_sql(profile)} as arrival from {source}) a) b)"
 
 
-def series_sql(name: str, source: str, p: float = 5, n: int = WINDOWS, k_max: int = K_MAX, strict: bool = True, growth: str = "linear", stat: str = "pctl") -> str:
+def series_sql(name: str, source: str, p: float = 5, n: int = WINDOWS, k_max: int = SQL_K_MAX, strict: bool = True, growth: str = "linear", stat: str = "pctl") -> str:
     """Windows of every size at every batch, tested for ascent: the estimate without a state machine."""
     ladder = f"range(1, {k_max} + 1)" if growth == "linear" else str([2**i for i in range(12) if 2**i <= k_max])
     value = f"min(case when rn >= greatest(1, ceil({p} * c / 100.0)) then ts end)" if stat == "pctl" else "avg(ts)"

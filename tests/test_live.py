@@ -21,6 +21,21 @@ def test_topic(spark, tmp_path):
     assert back.where("key is null").count() == 2
 
 
+def test_windows_grow_as_far_as_a_dense_log_needs():
+    import json
+    import random
+
+    from pacedjoin.pacing_workloads import ADAPTIVE
+
+    rng = random.Random(3)
+    batches = [[b, {str(b + rng.randrange(60)): 1 for _ in range(3)}] for b in range(400)]
+    reader = PacedReader({"left": "l", "right": "r", "manifests": json.dumps([batches, batches]), "upper": "50"})
+    machine = ADAPTIVE()
+    states = [machine.push({int(v): n for v, n in h.items()}) for _, h in batches]
+    assert max(s.k for s in states) > 8 and not any(s.capped for s in states)
+    assert max(row[5] for row in reader.ledger) == max(s.k for s in states)
+
+
 def test_reader_plans_again_what_it_planned():
     import json
 
