@@ -11,8 +11,8 @@ vector has a home and makes every visit it needs. A cell with more vectors than
 Tiles are streamed: the home vectors are held, visitors pass in batches, and each block gives link counts and a spanning
 forest, never its pairs.
 
-Vectors that are null, empty, zero, or hold null or non-finite components, and those whose length is not the most common one,
-link with nothing, as do rows with a null id. Equal vectors are compared once and counted by their number, repeated rows
+Vectors that are null, empty, zero, or hold null or non-finite components link with nothing, as do rows with a null id. Vectors
+of each length are compared among themselves. Equal vectors are compared once and counted by their number, repeated rows
 being vectors of their own; extra columns are ignored and an empty table gives an empty result."""
 
 from __future__ import annotations
@@ -214,58 +214,60 @@ def compared(tiles: DataFrame, turn: np.ndarray, cosine: float) -> DataFrame:
     return tiles.mapInArrow(run, "a long, b long, n long")
 
 
+def links_of(classes: DataFrame, size: int, many: int, cosine: float, tile: int, sample: int) -> DataFrame:
+    """Links among vectors of one length, of which there are ``many``."""
+    turn = principal(classes, size)
+    drawn = classes.where(F.pmod(F.col("class"), F.lit(1 << 20)) < int(min(1.0, sample / many) * (1 << 20))).select("raw").collect()
+    depth = max(0, min(12, int(np.ceil(np.log2(many / tile)))))
+    cells = Cells.fit(turn, units([r["raw"] for r in drawn]) if drawn else np.eye(1, size), depth)
+    shared = classes.sparkSession.sparkContext.broadcast(cells)
+
+    def homes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = shared.value
+        for b in batches:
+            if b.num_rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c.home(coordinates(units(b.column(0).to_pylist()) @ c.turn)))], names=["cell"])
+
+    count = {r["cell"]: r["k"] for r in classes.select("raw").mapInArrow(homes, "cell long").groupBy("cell").agg(F.count("*").alias("k")).collect()}  # at most 4096 cells
+    deals = {cell: -(-k // (2 * tile)) for cell, k in count.items()}
+    reach = float(np.sqrt(2 - 2 * cosine)) + 1e-6
+
+    def visits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = shared.value
+        for b in batches:
+            if not b.num_rows:
+                continue
+            ids, n, raw = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2)
+            z = coordinates(units(raw.to_pylist()) @ c.turn)
+            home = c.home(z)
+            deal = ids.view(np.uint64) % np.array([deals[h] for h in home.tolist()], np.uint64)
+            for leaf, close in c.near(z, reach):
+                for part in range(deals.get(leaf, 0)):
+                    mine = (home == leaf) & (deal == part)
+                    come = close & ((home < leaf) | ((home == leaf) & (deal < part)))
+                    for at, visit in ((mine, False), (come, True)):
+                        k = np.flatnonzero(at)
+                        if len(k):
+                            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), leaf << 32 | part)), pa.array(np.full(len(k), visit)), pa.array(ids[k]), pa.array(n[k]), raw.take(pa.array(k))], names=["tile", "visits", "class", "n", "raw"])
+
+    dealt = classes.select("class", "n", "raw").mapInArrow(visits, "tile long, visits boolean, class long, n long, raw binary")
+    return written(compared(dealt.repartition("tile").sortWithinPartitions("tile", "visits"), turn, cosine), "links")
+
+
 def near_duplicates(vectors: DataFrame, cosine: float = 0.95, tile: int = 4096, sample: int = 1 << 16) -> DataFrame:
     """vec_id, n_links, component_id and kept of every row."""
     rows = written(read(vectors), "vectors")
-    sizes = rows.where("size is not null").groupBy("size").agg(F.count("*").alias("n")).sort(F.desc("n"), "size").limit(1).collect()
-    size = sizes[0]["size"] if sizes else 0
-    classes = rows.where(F.col("size") == size).groupBy("class").agg(F.min("vec_id").alias("first_id"), F.count("*").alias("n"), F.first("raw").alias("raw"))
+    classes = rows.where("size is not null").groupBy("class").agg(F.first("size").alias("size"), F.min("vec_id").alias("first_id"), F.count("*").alias("n"), F.first("raw").alias("raw"))
     classes = written(classes, "classes")
-    many = classes.count()
-    none = vectors.sparkSession.createDataFrame([], "a long, b long, n long")
-    links = none
-    if many > 1:
-        turn = principal(classes, size)
-        drawn = classes.where(F.pmod(F.col("class"), F.lit(1 << 20)) < int(min(1.0, sample / many) * (1 << 20))).select("raw").collect()
-        depth = max(0, min(12, int(np.ceil(np.log2(many / tile)))))
-        cells = Cells.fit(turn, units([r["raw"] for r in drawn]) if drawn else np.eye(1, size), depth)
-        shared = vectors.sparkSession.sparkContext.broadcast(cells)
-
-        def homes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            c = shared.value
-            for b in batches:
-                if b.num_rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c.home(coordinates(units(b.column(0).to_pylist()) @ c.turn)))], names=["cell"])
-
-        count = {r["cell"]: r["k"] for r in classes.select("raw").mapInArrow(homes, "cell long").groupBy("cell").agg(F.count("*").alias("k")).collect()}  # at most 4096 cells
-        deals = {cell: -(-k // (2 * tile)) for cell, k in count.items()}
-        reach = float(np.sqrt(2 - 2 * cosine)) + 1e-6
-
-        def visits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            c = shared.value
-            for b in batches:
-                if not b.num_rows:
-                    continue
-                ids, n, raw = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2)
-                z = coordinates(units(raw.to_pylist()) @ c.turn)
-                home = c.home(z)
-                deal = ids.view(np.uint64) % np.array([deals[h] for h in home.tolist()], np.uint64)
-                for leaf, close in c.near(z, reach):
-                    for part in range(deals.get(leaf, 0)):
-                        mine = (home == leaf) & (deal == part)
-                        come = close & ((home < leaf) | ((home == leaf) & (deal < part)))
-                        for at, visit in ((mine, False), (come, True)):
-                            k = np.flatnonzero(at)
-                            if len(k):
-                                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), leaf << 32 | part)), pa.array(np.full(len(k), visit)), pa.array(ids[k]), pa.array(n[k]), raw.take(pa.array(k))], names=["tile", "visits", "class", "n", "raw"])
-
-        dealt = classes.select("class", "n", "raw").mapInArrow(visits, "tile long, visits boolean, class long, n long, raw binary")
-        links = written(compared(dealt.repartition("tile").sortWithinPartitions("tile", "visits"), turn, cosine), "links")
+    sizes = classes.groupBy("size").agg(F.count("*").alias("many")).where("many > 1").sort("size").collect()  # a few
+    links = vectors.sparkSession.createDataFrame([], "a long, b long, n long")
+    for r in sizes:
+        links = links.union(links_of(classes.where(F.col("size") == r["size"]), r["size"], r["many"], cosine, tile, sample))
     degree = links.where("n is not null").groupBy(F.col("a").alias("class")).agg(F.sum("n").alias("others"))
     label = components(links.where("b is not null").select("a", "b")).withColumnRenamed("node", "class")
     named = classes.select("class", "first_id", "n").join(label, "class", "left").join(degree, "class", "left").withColumn("component", F.coalesce("component", "class"))
     least = named.groupBy("component").agg(F.min("first_id").alias("component_id"))
     of = named.join(least, "component").select("class", "component_id", (F.coalesce("others", F.lit(0)) + F.col("n") - 1).alias("links"))
-    out = rows.select("vec_id", F.when(F.col("size") == size, F.col("class")).alias("class")).join(of, "class", "left")
+    out = rows.select("vec_id", "class").join(of, "class", "left")
     out = out.select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))

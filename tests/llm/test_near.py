@@ -95,3 +95,10 @@ def test_vectors(spark, tile, size):
         assert (got[i]["n_links"], got[i]["component_id"], got[i]["kept"]) == (0, i, True)
     assert got[None]["n_links"] == 0 and got[None]["kept"]
     assert vectors.near_duplicates(df.limit(0)).count() == 0
+
+
+def test_vectors_of_every_length(spark):
+    rows = [[1.0, 2.0, 3.0], [1.0, 2.0, 3.01], [3.0, -2.0, 0.0], [0.5, 1.0], [0.5, 1.0], [1.0, 2.01], [-1.0, 2.0, 0.0, 1.0]]
+    df = spark.createDataFrame(list(enumerate(rows)), "vec_id long, embedding array<float>")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in vectors.near_duplicates(df).collect()}
+    assert got == {0: (1, 0, True), 1: (1, 0, False), 2: (0, 2, True), 3: (2, 3, True), 4: (2, 3, False), 5: (2, 3, False), 6: (0, 6, True)}
