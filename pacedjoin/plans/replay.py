@@ -30,6 +30,8 @@ def survives(spec: JoinSpec, extra: int = 0) -> Column:
 
 def paced_join(left: DataFrame, right: DataFrame, steps: DataFrame, spec: JoinSpec, extra: int = 0) -> DataFrame:
     """l_* and r_* columns with emit_step. ``left`` and ``right`` have id, ts, seq and batch_id."""
+    if spec.key_cap_left or spec.key_cap_right:
+        raise ValueError("a replay has no key caps; fold_join does")
     l, r = sided(admitted(left, steps, "left"), "l"), sided(admitted(right, steps, "right"), "r")
     pairs = l.join(r, window_condition(l, r, spec)).where(survives(spec, extra))
     done = steps.select("step", "right_pt")

@@ -82,6 +82,8 @@ class PacedJoinProcessor(StatefulProcessor):
 def live_join(spark: SparkSession, left: DataFrame, right: DataFrame, spec: JoinSpec, steps: int = 16) -> DataFrame:
     """Both logs as topics, read at their pace and joined live until they end; (l_id, r_id) of what was written.
     Tuples without a key or time never reach the state: left outer adds their rows beside it."""
+    if spec.emit != "all" or spec.key_cap_left or spec.key_cap_right:
+        raise ValueError("a live join emits all matches and has no key caps; fold_join does both")
     root = f"{shared_dir(spark)}/live-{uuid.uuid4().hex}"
     for name, df in (("left", left), ("right", right)):
         write_topic(df, f"{root}/{name}", spec.key)

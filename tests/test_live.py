@@ -1,7 +1,12 @@
+import pytest
+
 from pacedjoin import live_workloads  # noqa: F401  (it registers)
 from pacedjoin.functions.progress import AdaptivePT
+from pacedjoin.plans import replay
 from pacedjoin.sources.bus import read_from, read_manifest, write_topic
 from pacedjoin.sources.paced_bus import PacedReader
+from pacedjoin.spec import JoinSpec, WindowBounds
+from pacedjoin.streaming.stateful import live_join
 from pacedjoin.workloads import QUERIES
 
 
@@ -10,6 +15,16 @@ def test_live_rows_equal_the_replay(spark, sf):
     assert set(got) == {"same"} and got["same"] > 1000
 
 
+def test_specs_that_are_not_carried_out_are_rejected(spark):
+    key, bounds = ("k",), WindowBounds(-5, 5)
+    for options in ({"emit": "single"}, {"key_cap_left": 3}, {"key_cap_right": 3}):
+        with pytest.raises(ValueError, match="live join"):
+            live_join(spark, None, None, JoinSpec(key, bounds, **options))
+        if "emit" not in options:
+            with pytest.raises(ValueError, match="replay"):
+                replay.paced_join(None, None, None, JoinSpec(key, bounds, **options))
+
+
 def test_topic(spark, tmp_path):
     rows = [(i, i % 3 if i % 5 else None, 100 + i, i + 1, i // 4) for i in range(20)]
     df = spark.createDataFrame(rows, "id long, k long, ts long, seq long, batch_id long")
