@@ -11,32 +11,119 @@ table gives an empty result."""
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import unicodedata
 import zlib
 from array import array
-from collections import ChainMap, Counter, defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import slices, texts, written
+from .common import by_size, texts, written
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 PLACED = PIECES + ", sequence_id long, offset long"
 
 
-class Segmenter:
-    """Token ids of whole texts, as little-endian 32-bit bytes. The vocabulary's tokenizer drops white space and never joins
-    what white space separates, so the ids of a text are those of its words in turn; these are kept between texts. Words
-    of Latin characters are cut into the tokenizer's pieces here, and only pieces not met before go to its merges;
-    other words go through the tokenizer as they are."""
+class ByteMerges:
+    """The merges of a byte-level vocabulary for many pieces at once: pieces of one length are the rows of a matrix, and each step makes
+    each row's merge of least rank, the leftmost if there are several, until no row has any."""
+
+    NONE = np.iinfo(np.int32).max
+
+    def __init__(self, model: dict):
+        vocab, suffix = model["vocab"], model.get("end_of_word_suffix") or ""
+        pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
+        keys = np.array([vocab[a] << 32 | vocab[b] for a, b in pairs], np.uint64)
+        self.made = np.array([vocab[a + b] for a, b in pairs], np.int64)
+        # A table of one key a slot, and the keys that found theirs taken in order.
+        _, first = np.unique(self.slot(keys), return_index=True)
+        self.at, self.rank = np.zeros(1 << 20, np.uint64), np.full(1 << 20, self.NONE, np.int32)
+        self.at[self.slot(keys[first])], self.rank[self.slot(keys[first])] = keys[first], first
+        rest = np.setdiff1d(np.arange(len(keys)), first)
+        rest = rest[np.argsort(keys[rest])]
+        self.more, self.more_rank = np.append(keys[rest], np.uint64(2**64 - 1)), np.append(rest, self.NONE).astype(np.int32)
+        shown = {*range(33, 127), *range(161, 173), *range(174, 256)}  # bytes that stand for themselves in a byte-level vocabulary
+        hidden = iter(range(256, 512))
+        signs = [chr(b if b in shown else next(hidden)) for b in range(256)]
+        self.inner, self.last = (np.array([vocab[c + x] for c in signs], np.int64) for x in ("", suffix))
+
+    @staticmethod
+    def slot(keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(44)
+
+    def ranks(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        keys = (a << 32 | b).view(np.uint64)
+        at = self.slot(keys)
+        out = np.where(self.at[at] == keys, self.rank[at], self.NONE)
+        near = np.searchsorted(self.more, keys)
+        return np.where(self.more[near] == keys, self.more_rank[near], out)
+
+    def __call__(self, raw: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all pieces in a row, and how many each has. ``raw``: the pieces' bytes; ``ends``: where each begins and the last ends."""
+        lengths, sizes, done = np.diff(ends), np.zeros(len(ends) - 1, np.int64), []
+        for n in np.unique(lengths[lengths > 0]).tolist():
+            rows = np.flatnonzero(lengths == n)
+            ids = raw[ends[rows][:, None] + np.arange(n)]
+            ids = np.concatenate([self.inner[ids[:, :-1]], self.last[ids[:, -1:]]], axis=1)
+            rank = self.ranks(ids[:, :-1], ids[:, 1:])
+            while len(rows):
+                at = rank.argmin(axis=1) if ids.shape[1] > 1 else np.zeros(len(rows), np.int64)
+                least = rank[np.arange(len(rows)), at] if ids.shape[1] > 1 else np.full(len(rows), self.NONE)
+                over = least == self.NONE
+                if over.any():
+                    done.append((rows[over], ids[over]))
+                    sizes[rows[over]] = ids.shape[1]
+                    go = ~over
+                    rows, ids, rank, at, least = rows[go], ids[go], rank[go], at[go], least[go]
+                if not len(rows):
+                    break
+                each, cols = np.arange(len(rows)), np.arange(ids.shape[1] - 1)
+                ids = np.take_along_axis(ids, cols + (cols > at[:, None]), axis=1)
+                ids[each, at] = self.made[least]
+                cols = cols[:-1]
+                rank = np.take_along_axis(rank, cols + (cols >= at[:, None]), axis=1)
+                left, right = np.flatnonzero(at > 0), np.flatnonzero(at < len(cols))
+                rank[left, at[left] - 1] = self.ranks(ids[left, at[left] - 1], ids[left, at[left]])
+                rank[right, at[right]] = self.ranks(ids[right, at[right]], ids[right, at[right] + 1])
+        first, out = np.cumsum(sizes) - sizes, np.zeros(sizes.sum(), np.uint32)
+        for rows, ids in done:
+            out[first[rows][:, None] + np.arange(ids.shape[1])] = ids
+        return out, sizes
+
+
+def gathered(flat: np.ndarray, first: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The runs of ``flat`` that begin at ``first`` and have these sizes, in a row."""
+    ends = np.cumsum(sizes)
+    return flat[np.repeat(first - ends + sizes, sizes) + np.arange(ends[-1] if len(ends) else 0)]
+
+
+def strings(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """A string column's bytes, and where each row's begin and the last ends."""
+    ends = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
+    return np.frombuffer(column.buffers()[2] or b"", np.uint8), ends.astype(np.int64)
+
 
-    LONGEST_KEPT, MOST_KEPT = 64, 350_000
+class Segmenter:
+    """Token ids of whole texts. Where the tokenizer's own split drops white space, and so never joins what white space separates, the
+    ids of a text are those of its words in turn, and each word is encoded once and kept; a tokenizer that may join words
+    gets whole texts. Kept words are in two generations: those met since the last turn, and those before; a word met
+    again moves to the young ones, and the old ones go when the young ones are many.
+
+    Words that are new go to the tokenizer, or, if it is of the byte-level kind that ``SPLIT`` describes and the word is of Latin
+    characters, are split and merged here, all of a batch at once."""
+
+    LONGEST, MOST_KEPT = 64, 300_000
+    PROBE = "one two's\tthree,\n4 5\r\n\u00e9\u0301 \u4e2d \x0b\x0c!? <|x|> a.b  _c- \u00c9\u00df9\u00bd\u00aa\u00b5 we'll\u00a0I'm 'Re"
+    #: Fixed value: the split pattern of the byte-level tokenizers whose merges are made here.
+    SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
     _ours: dict[str, Segmenter] = {}
 
     @classmethod
@@ -48,65 +135,129 @@ class Segmenter:
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer, normalizers, pre_tokenizers
-
-        self.whole, self.merges = Tokenizer.from_file(path), Tokenizer.from_file(path)
-        self.merges.normalizer, self.merges.pre_tokenizer = normalizers.Sequence([]), pre_tokenizers.WhitespaceSplit()
-        self.known: dict[bytes, bytes] = {}
-        self.again: set[bytes] = set()
-        self.pieces: dict[str, bytes] = {}
-        latin = [(chr(c), unicodedata.category(chr(c))) for c in range(0x250)]
-        letter, number = ("".join(re.escape(c) for c, k in latin if k[0] == x) for x in "LN")
-        space = r"\x09-\x0d \x85\xa0"
-        self.latin = re.compile("[\x00-\u024f]*")
-        self.piece = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{letter}]+|[{number}]|[^{space}{letter}{number}]+")
-        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves in a byte-level vocabulary
-        self.bytes = dict(zip([b for b in range(256) if b not in set(shown)], range(256, 512), strict=False))
-
-    def cut(self, word: bytes) -> list[str] | None:
-        text = word.decode("utf-8", "replace").lower()
-        if not self.latin.fullmatch(text) or b"<|" in word:
-            return None
-        found = self.piece.findall(text)
-        return found if text.isascii() and text.isprintable() else [p.encode().decode("latin-1").translate(self.bytes) for p in found]
-
-    def learn(self, new: list[bytes]) -> dict[bytes, bytes]:
-        cuts = [self.cut(w) for w in new]
-        if len(self.pieces) > self.MOST_KEPT // 2:
-            self.pieces = {}
-        fresh = list({p for c in cuts if c for p in c}.difference(self.pieces))
-        for p, e in zip(fresh, self.merges.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
-            self.pieces[p] = array("I", e.ids).tobytes()
-        other = [w for w, c in zip(new, cuts, strict=True) if c is None]
-        found = {w: array("I", e.ids).tobytes() for w, e in zip(other, self.whole.encode_batch_fast([w.decode("utf-8", "replace") for w in other], add_special_tokens=False), strict=True)}
-        return found | {w: b"".join(map(self.pieces.__getitem__, c)) for w, c in zip(new, cuts, strict=True) if c is not None}
-
-    def __call__(self, batch: list[bytes | None]) -> list[bytes]:
-        split = [t.split() if t else [] for t in batch]
-        here = set().union(*split)
-        self.again |= here.intersection(self.known)
-        if len(self.known) + len(here) > self.MOST_KEPT:  # words that came back stay
-            self.known = {w: self.known[w] for w in self.again if w in self.known} if len(self.again) < self.MOST_KEPT // 2 else {}
-            self.again = set()
-        found = self.learn(list(here.difference(self.known)))
-        self.known.update((w, ids) for w, ids in found.items() if len(w) <= self.LONGEST_KEPT)
-        look = self.known if all(len(w) <= self.LONGEST_KEPT for w in found) else ChainMap(found, self.known)
-        return [b"".join(map(look.__getitem__, ws)) for ws in split]
+        from tokenizers import Tokenizer
+
+        self.whole = Tokenizer.from_file(path)
+        spec = json.loads(self.whole.to_str())
+        self.merges = None
+        self.by_word = self.drops_space(spec)
+        self.young: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
+        if self.by_word and self.merges_here(spec):
+            latin = [(chr(c), unicodedata.category(chr(c))) for c in range(0x250)]
+            letter, number = ("".join(re.escape(c) for c, k in latin if k[0] == x) for x in "LN")
+            space = r"\x09-\x0d \x85\xa0"
+            self.latin = re.compile("(?!.*<[|])[\x00-\u012f\u0131-\u024f]*")
+            self.piece = re.compile(f"\n|'s|'t|'re|'ve|'m|'ll|'d|[{letter}]+|[{number}]|[^{space}{letter}{number}]+")
+            self.merges = ByteMerges(spec["model"])
+
+    @classmethod
+    def merges_here(cls, spec: dict) -> bool:
+        """Whether the tokenizer is lower case, ``SPLIT``, bytes and plain merges, all of which the code here does."""
+        normal = [(n["type"], n.get("pattern"), n.get("content")) for n in (spec.get("normalizer") or {}).get("normalizers", [])]
+        split = (spec.get("pre_tokenizer") or {}).get("pretokenizers", [])
+        model = spec["model"]
+        return (
+            normal == [("NFC", None, None), ("Replace", {"Regex": r"\s+"}, " "), ("Lowercase", None, None)]
+            and [x["type"] for x in split] == ["Split", "ByteLevel"]
+            and split[0]["pattern"] == {"Regex": cls.SPLIT}
+            and not (split[1]["add_prefix_space"] or split[1]["use_regex"])
+            and model["type"] == "BPE"
+            and not any(model.get(x) for x in ("dropout", "continuing_subword_prefix", "byte_fallback", "ignore_merges"))
+            and all("<|" in t["content"] for t in spec["added_tokens"])
+        )
+
+    def drops_space(self, spec: dict) -> bool:
+        """Whether the tokenizer's first split drops white space, none of its parts strips or prefixes texts, and none of its own
+        added tokens holds any; a probe must agree."""
+        split = spec.get("pre_tokenizer") or {}
+        parts = split.get("pretokenizers", [split])
+        first = parts[0]
+        drops = first.get("type") in ("WhitespaceSplit", "BertPreTokenizer", "Whitespace") or (first.get("type") == "Split" and first["pattern"] == {"Regex": self.SPLIT} and first["behavior"] == "Removed" and first["invert"])
+        bare = not any(x.get("add_prefix_space") for x in parts) and all(t["content"].split() == [t["content"]] and not (t["lstrip"] or t["rstrip"]) for t in spec.get("added_tokens", []))
+        if not (drops and bare) or spec.get("truncation") or spec.get("padding"):
+            return False
+        return [i for ids in self.encoded(self.PROBE.encode().split()) for i in ids] == self.encoded([self.PROBE.encode()])[0]
+
+    def encoded(self, batch: list[bytes]) -> list[list[int]]:
+        return [e.ids for e in self.whole.encode_batch_fast([w.decode("utf-8", "replace") for w in batch], add_special_tokens=False)]
+
+    def learnt(self, new: list[bytes]) -> dict[bytes, bytes]:
+        """The ids of words, as bytes."""
+        mine: list[bytes] = []
+        if self.merges:
+            text = b"\n".join(new).decode("utf-8", "replace").split("\n")
+            mine = [w for w, t in zip(new, text, strict=True) if len(w) <= self.LONGEST and self.latin.fullmatch(t)] if new else []
+        out = {}
+        if mine:
+            pieces = pa.array(self.piece.findall(b"\n".join(mine).decode().lower() + "\n"), pa.string()).dictionary_encode()
+            ids, sizes = self.merges(*strings(pieces.dictionary))
+            first, at, stop = np.cumsum(sizes) - sizes, pieces.indices.to_numpy(), pieces.dictionary.index("\n").as_py()
+            sizes[stop] = 0  # what ends a word has no ids
+            flat = gathered(ids, first[at], sizes[at]).tobytes()
+            ends = [0, *(4 * np.cumsum(sizes[at])[at == stop]).tolist()]
+            out = {w: flat[a:z] for w, a, z in zip(mine, ends, ends[1:], strict=False)}
+        other = [w for w in new if w not in out]
+        return out | {w: array("I", ids).tobytes() for w, ids in zip(other, self.encoded(other), strict=True)}
+
+    def known(self, words: list[bytes]) -> list[bytes]:
+        """The ids of distinct words, as bytes."""
+        if len(self.young) > self.MOST_KEPT // 2:
+            self.old, self.young = self.young, {}
+        young, old = self.young, self.old
+        unseen = [w for w in words if w not in young]
+        new = [w for w in unseen if w not in old]
+        young.update((w, old[w]) for w in unseen if w in old)
+        young.update(self.learnt(new))
+        out = [young[w] for w in words]
+        for w in new:
+            if len(w) > self.LONGEST:
+                del young[w]
+        return out
+
+    def __call__(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All texts' ids in a row, and where each text's begin and the last ends. Null texts have none."""
+        if not self.by_word:
+            ids = [np.array(x, np.uint32) for x in self.encoded([t or b"" for t in texts(column)])]
+            return np.concatenate([np.zeros(0, np.uint32), *ids]), np.cumsum([0, *map(len, ids)])
+        words, first = words_of(column)
+        coded = words.dictionary_encode()
+        raw, ends = strings(coded.dictionary)
+        raw, ends = raw.tobytes(), ends.tolist()
+        found = self.known([raw[a:z] for a, z in zip(ends, ends[1:], strict=False)])
+        sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        at = coded.indices.to_numpy()
+        return gathered(np.frombuffer(b"".join(found), np.uint32), (np.cumsum(sizes) - sizes)[at], sizes[at]), np.concatenate([[0], np.cumsum(sizes[at])])[first]
+
+
+def words_of(column: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """All texts' words in a row, and where each text's begin and the last ends. Arrow also splits at four control bytes
+    that don't separate words; texts with one of these are split here. Empty words may be among them."""
+    column = column.fill_null("")
+    raw = np.concatenate([np.frombuffer(b, np.uint8) for b in column.buffers()[2:] if b is not None] or [np.zeros(0, np.uint8)])
+    if ((raw >= 0x1C) & (raw <= 0x1F)).any():
+        split = [t.split() for t in texts(column)]
+        return pa.array([w for ws in split for w in ws], pa.binary()).cast(pa.string()), np.cumsum([0, *map(len, split)])
+    split = pc.ascii_split_whitespace(column.cast(pa.string()))
+    return split.flatten(), np.concatenate([[0], np.cumsum(pc.list_value_length(split).to_numpy())])
 
 
 def cut(docs: DataFrame, tokenizer_path: str, capacity: int, end_id: int = 1) -> DataFrame:
     """One row per piece: only documents longer than ``capacity`` have more than one."""
-    end = int(end_id).to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids_of = Segmenter.of(tokenizer_path)
-        for b in slices(batches, 64):
-            rows = []
-            for doc, ids in zip(b.column(0).to_pylist(), ids_of(texts(b.column(1))), strict=True):
-                ids += end
-                rows += [(doc, k, at // 4, (min(len(ids), at + 4 * capacity) - at) // 4, zlib.crc32(ids[at : at + 4 * capacity])) for k, at in enumerate(range(0, len(ids), 4 * capacity))]
-            cols = list(zip(*rows, strict=True))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+        for b in by_size(batches, 1):
+            ids, first = ids_of(b.column(1))
+            raw = memoryview(np.insert(ids, first[1:], end_id).astype("<u4")).cast("B")
+            sizes = np.diff(first) + 1
+            pieces = -(-sizes // capacity)
+            of, doc = np.repeat(np.arange(len(sizes)), pieces), first[:-1] + np.arange(len(sizes))
+            piece = np.arange(len(of)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+            start = piece * capacity
+            length = np.minimum(sizes[of] - start, capacity)
+            crc = [zlib.crc32(raw[4 * a : 4 * z]) for a, z in zip((doc[of] + start).tolist(), (doc[of] + start + length).tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(of)), pa.array(piece, pa.int32()), pa.array(start), pa.array(length), pa.array(crc, pa.int64())], names=[c.split()[0] for c in PIECES.split(", ")])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, PIECES)
 
@@ -143,59 +294,76 @@ def best_fit(histogram: dict[int, int], capacity: int) -> Counter[Kind]:
     return out
 
 
-def swapped(kinds: Counter[Kind], capacity: int, steps: int) -> Counter[Kind]:
+def swapped(kinds: Counter[Kind], capacity: int, effort: int = 6_000) -> Counter[Kind]:
     """Local search: the least filled kind gives one document, or two, for one document or none of another underfull kind,
-    choosing the move that adds most to the fuller one. Each move raises the sum of squared fills; sequences that end
-    empty vanish. Stops at the lower bound on sequences, when no kind can move, or after ``steps`` tries."""
+    choosing the move that adds most to the fuller one. Each move raises the sum of squared fills, so that the search ends: at
+    the lower bound on sequences, when no kind has a move, or after ``effort`` tries (of a few milliseconds each; how many kinds there
+    are depends on the capacity, not on the corpus). Sequences that end empty vanish. A kind that found no move is tried
+    again only with kinds that have come up since."""
     fill = lambda k: sum(a * m for a, m in k)
     total = sum(fill(k) * c for k, c in kinds.items())
-    least, stuck = -(-total // capacity), set()
-    for _ in range(steps):
-        if sum(kinds.values()) <= least:
-            break
-        under = sorted((k for k in kinds if fill(k) < capacity), key=lambda k: (fill(k), k))
-        giver = next((k for k in under if k not in stuck), None)
-        if giver is None:
+    least, count, now = -(-total // capacity), sum(kinds.values()), 0
+    born: dict[Kind, int] = dict.fromkeys(kinds, 0)  # when a kind came up, or more sequences became of it
+    tried: dict[Kind, int] = {}  # when a kind last found no move
+    under = {k: fill(k) for k in kinds if fill(k) < capacity}
+    while count > least and effort > 0:
+        now += 1
+        moved = False
+        for giver in sorted(under, key=lambda k: (under[k], k)):
+            effort -= 1
+            since = tried.get(giver, -1)
+            takers = [k for k in under if born[k] >= since and (k != giver or kinds[k] > 1)]
+            found = best_move(giver, takers, under, capacity) if takers else None
+            if found is None:
+                tried[giver] = now
+                continue
+            taker, gift, gave = found
+            n = kinds[giver] // 2 if taker == giver else min(kinds[giver], kinds[taker])
+            one, other = Counter(dict(giver)), Counter(dict(taker))
+            for a in gift:
+                one[a] -= 1
+                other[a] += 1
+            if gave:
+                one[gave] += 1
+                other[gave] -= 1
+            for k, d in ((giver, -n), (taker, -n), *((tuple(sorted(((a, m) for a, m in x.items() if m), reverse=True)), n) for x in (one, other))):
+                kinds[k] += d
+                if d > 0:
+                    born[k] = now
+                    if k and fill(k) < capacity:
+                        under[k] = fill(k)
+                if not kinds[k] or not k:
+                    count -= n if not k else 0
+                    del kinds[k]
+                    under.pop(k, None)
+            moved = True
             break
-        takers = [k for k in under if k != giver or kinds[k] > 1]
-        back = [(i, b) for i, k in enumerate(takers) for b in (0, *(a for a, _ in k))]
-        if not back:
+        if not moved:
             break
-        who, b = np.array(back).T
-        room = np.array([capacity - fill(k) for k in takers])[who]
-        ahead = np.array([fill(k) for k in takers])[who] - fill(giver)
-        singles = [(a,) for a, _ in giver]
-        pairs = [(a, z) for i, (a, m) in enumerate(giver) for z, _ in giver[i if m > 1 else i + 1 :]]
-        best = (0, (), -1)
-        for gift in singles + pairs:
-            gain = sum(gift) - b
-            gain = np.where((gain > 0) & (gain <= room) & (ahead + gain > 0), gain, 0)
-            at = int(np.argmax(gain))
-            best = max(best, (int(gain[at]), gift, at))
-        gain, gift, at = best
-        if not gain:
-            stuck.add(giver)
-            continue
-        taker, gave = takers[who[at]], int(b[at])
-        n = kinds[giver] // 2 if taker == giver else min(kinds[giver], kinds[taker])
-        one, other = Counter(dict(giver)), Counter(dict(taker))
-        for a in gift:
-            one[a] -= 1
-            other[a] += 1
-        if gave:
-            one[gave] += 1
-            other[gave] -= 1
-        for k, d in ((giver, -n), (taker, -n), *((tuple(sorted(((a, m) for a, m in x.items() if m), reverse=True)), n) for x in (one, other))):
-            kinds[k] += d
-            if not kinds[k] or not k:
-                del kinds[k]
     return kinds
 
 
-def plan(histogram: dict[int, int], capacity: int, steps: int = 300) -> np.ndarray:
+def best_move(giver: Kind, takers: list[Kind], under: dict[Kind, int], capacity: int) -> tuple[Kind, tuple[int, ...], int] | None:
+    """(taker, what it gets, what it gives back or 0): what adds most to a taker that ends fuller than the giver was."""
+    back = [(i, b) for i, k in enumerate(takers) for b in (0, *(a for a, _ in k))]
+    who, b = np.array(back).T
+    fills = np.array([under[k] for k in takers])[who]
+    room, ahead = capacity - fills, fills - under[giver]
+    gifts = [(a,) for a, _ in giver] + [(a, z) for i, (a, m) in enumerate(giver) for z, _ in giver[i if m > 1 else i + 1 :]]
+    best = (0, (), -1)
+    for gift in gifts:
+        gain = sum(gift) - b
+        gain = np.where((gain > 0) & (gain <= room) & (ahead + gain > 0), gain, 0)
+        at = int(np.argmax(gain))
+        best = max(best, (int(gain[at]), gift, at))
+    gain, gift, at = best
+    return (takers[who[at]], gift, int(b[at])) if gain else None
+
+
+def plan(histogram: dict[int, int], capacity: int, effort: int = 6_000) -> np.ndarray:
     """Rows (length, first rank, per sequence, first sequence, offset), sorted: pieces of a length whose ranks follow the first
     rank fill the sequences that follow the first sequence, so many in each."""
-    kinds = swapped(best_fit(histogram, capacity), capacity, steps)
+    kinds = swapped(best_fit(histogram, capacity), capacity, effort)
     rank: Counter[int] = Counter()
     rows, sequence = [], 0
     for kind, c in sorted(kinds.items(), reverse=True):
@@ -208,11 +376,11 @@ def plan(histogram: dict[int, int], capacity: int, steps: int = 300) -> np.ndarr
     return np.array(sorted(rows), np.int64).reshape(-1, 5)
 
 
-def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096, steps: int = 300) -> DataFrame:
+def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 4096) -> DataFrame:
     """Columns of :data:`PLACED`, a row per piece."""
     pieces = written(cut(docs, tokenizer_path, capacity), "pieces")
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most ``capacity`` rows
-    rows = plan(histogram, capacity, steps)
+    rows = plan(histogram, capacity)
     salts = min(65_536, max(16, sum(histogram.values()) // 2_000))
     salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)))
     before = salted.groupBy("length", "salt").agg(F.count("*").alias("n")).withColumn("before", F.sum("n").over(Window.partitionBy("length").orderBy("salt")) - F.col("n")).drop("n")

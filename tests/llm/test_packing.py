@@ -29,7 +29,7 @@ def test_plans_place_every_piece_once(seed):
     rng = random.Random(seed)
     cap = 64
     hist = {n: rng.randint(1, 40) for n in rng.sample(range(1, cap + 1), 20)}
-    kinds = swapped(best_fit(hist, cap), cap, 300)
+    kinds = swapped(best_fit(hist, cap), cap)
     total = {n: 0 for n in hist}
     for kind, c in kinds.items():
         assert sum(a * m for a, m in kind) <= cap
@@ -46,7 +46,7 @@ def test_swaps_empty_a_sequence():
     kinds = {((6, 1), (3, 1)): 1, ((5, 1), (4, 1)): 1, ((2, 1),): 1}
     from collections import Counter
 
-    assert sum(swapped(Counter(kinds), 10, 50).values()) == 2
+    assert sum(swapped(Counter(kinds), 10).values()) == 2
 
 
 def test_whole_table(spark):
