@@ -1,294 +1,373 @@
-"""Language-model scores by a weighted backoff automaton.
-
-States are histories, arcs are words with log-probabilities, and a failure arc leads from each history to the next shorter
-one at the price of its backoff weight. A text is read once from left to right: follow the word's arc if the state has it,
-else pay and fail. Words of no arc anywhere are found at the root by their own counts.
-
-A token's log-probability is a sum over the n-grams that end at it and before it: each n-gram adds what its arc gives more than
-failing would (``here``), and as a history what failing costs (``on``). So a text's score is a sum of values looked up by n-gram.
-
-What is kept where. All words, and all longer n-grams that occur at least ``LEAST`` times at any size of the corpus, stay
-distributed tables that grow with it. Those with at least 1/``states`` of all tokens are also broadcast: there can be no
-more than ``states`` of each length, and what they give is the same, so that this bounds memory and changes no score. The values
-of the other n-grams of a text come by a join. An n-gram that occurs ``LEAST`` times has only parts that do. N-grams are counted, and
-texts scored, in ``PARTS`` rounds, each of a share of all n-grams or texts, so that less is on disk at once.
-
-N-grams are known by numbers of 62 bits and two for the length, made from 64-bit hashes of the words.
-
-Longer histories are smoothed by a Dirichlet prior of weight ``prior`` around the next shorter one; what the kept arcs of a
-history leave is spread over the other words by its backoff weight, so each state's probabilities sum to one. Single words
-have additive smoothing, with one share for all unknown words together.
-
-Null texts are empty: only their end is scored. Repeated rows get equal results; extra columns don't matter. With nothing
-to learn from, every token has probability one in the unknown share."""
+"""Language-model scores by a weighted backoff automaton that is dealt over the cluster.
+
+States are the histories of no, one and two words that the training texts have; arcs are the words that follow them there. State h,
+left n times, has for each word w that followed it c times an arc of weight log10((c + prior * p) / (n + prior)), where p is the word's
+probability at the next shorter history, and a failure arc to that history of weight log10(prior / (n + prior)). So each
+state's probabilities sum to one. The root has additive smoothing, with one share for all unknown words together; what opens a
+text is a word of its own, and the end of a text is a token.
+
+Nothing of the model is cut off, sampled, broadcast or sent to the driver but two numbers, the sum and the number of kinds of words; it
+grows with the corpus, as counts by n-gram in hash partitions. Texts are read in blocks of bounded size. A block asks each
+partition once for the n-grams that its texts hold, in order of their numbers, with how often its own training texts hold them; the
+partition adds up what all blocks bring and answers each with the totals, in the same order. That is the part of the
+automaton that the block's texts can reach. With it each text is read once from left to right: the state is carried from
+token to token, an arc is followed if there is one, else the failure arc. Frequent n-grams come once a block, so none is a hot
+key, and a partition is as large as ``PART`` says.
+
+N-grams are known by numbers of 62 bits and two for the length, made from 64-bit hashes of the words. Null texts are empty: only their
+end is scored. Repeated rows get equal results; extra columns don't matter; an empty table gives no rows. With nothing to
+learn from, every token has probability one in the unknown share. A text longer than a block goes on in the next, which is
+given the two tokens before."""
 
 from __future__ import annotations
 
 import gc
-from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field, replace
-from functools import reduce
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+import zstandard
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, dropped, slices, texts, words, written
+from .common import by_size, dropped, words_of, written
 
 #: The end of a text; no word holds a line feed.
 END = b"\n"
-MOST_KEPT = 400_000
-#: Longer n-grams that occur less often are left out, at every size.
-LEAST = 2
-PARTS = 3
+#: Tokens of a block, and of a partition of the model: what one task holds at once.
+BLOCK, PART = 1 << 20, 1 << 21
+U = np.uint64
 
 
-def tokens(text: bytes | None) -> list[bytes]:
-    return [*words(text), END]
-
-
-def word_counts(docs: DataFrame) -> DataFrame:
-    """(word, c) over whole texts, summed in each task before the shuffle."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: Counter[bytes] = Counter()
-        for b in slices(batches):
-            for t in texts(b.column(0)):
-                held.update(tokens(t))
-            if len(held) > MOST_KEPT:
-                yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.binary()), pa.array(list(held.values()), pa.int64())], names=["word", "c"])
-                held.clear()
-        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.binary()), pa.array(list(held.values()), pa.int64())], names=["word", "c"])
-
-    return docs.select("text").mapInArrow(run, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
+def numbered(words: list[bytes]) -> np.ndarray:
+    """Numbers of words."""
+    return (pd.util.hash_array(np.array(words, object), categorize=False) & ~U(3)) | U(1) if words else np.zeros(0, U)
 
 
 def mixed(a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
-    """Numbers of the n-grams of ``length`` words with parts a and b; the last two bits are the length."""
-    x = a.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-    x = (x ^ (x >> np.uint64(32))) + b.astype(np.uint64)
+    """Numbers of the n-grams of ``length`` words with parts a and b."""
+    x = a * U(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> U(32))) + b
     for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-        x = (x ^ (x >> np.uint64(shift))) * np.uint64(by)
-    x ^= x >> np.uint64(31)
-    return (x & ~np.uint64(3) | np.uint64(length)).view(np.int64)
+        x = (x ^ (x >> U(shift))) * U(by)
+    x ^= x >> U(31)
+    return (x & ~U(3)) | U(length)
 
 
-def numbered(ws: list[bytes]) -> np.ndarray:
-    """Numbers of words."""
-    x = pd.util.hash_array(np.array(ws, object), categorize=False)
-    return (x & ~np.uint64(3) | np.uint64(1)).view(np.int64)
+#: What opens a text; as no word is empty, no word has this number but by chance. And the number of the end.
+OPENING, CLOSING = numbered([b"", END])
 
 
-#: What opens a text; as no word is empty, no word has this number but by chance.
-OPENING = int(numbered([b""])[0])
+def packed(x: np.ndarray) -> bytes:
+    """Numbers by byte planes: small or sorted ones take little."""
+    x = np.ascontiguousarray(x)
+    return zstandard.compress(x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes(), 1)
 
 
-def grams(ws: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For each token the numbers of the two and three words that end with it. The first token's pair is with the opening; it has no
-    three words, and what stands there is 0."""
-    first = np.cumsum(sizes) - sizes
-    before = np.empty_like(ws)
-    before[1:] = ws[:-1]
-    before[first] = OPENING
-    two = mixed(before, ws, 2)
-    three = np.zeros_like(two)
-    three[1:] = mixed(two[:-1], two[1:], 3)
-    three[first] = 0
-    return two, three
+def unpacked(raw: bytes, kind: type) -> np.ndarray:
+    planes = np.frombuffer(zstandard.decompress(raw), np.uint8)
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(planes.reshape(size, -1).T).view(kind).ravel()
 
 
-@dataclass
-class Automaton:
-    """The frequent n-grams: sorted numbers, and for each what it gives ``here`` and costs ``on``. ``opening``: what failing from the
-    opening state costs. ``longer``: (key, c, here, on) of all n-grams of two words and more; it stays with the driver."""
+def ascending(x: np.ndarray) -> np.ndarray:
+    """Sorted numbers as steps."""
+    return np.diff(x, prepend=U(0))
 
-    words: dict[bytes, int]
-    total: int
-    kinds: int
-    opening: float = 0.0
-    keys: np.ndarray = field(default_factory=lambda: np.empty(0, np.int64))
-    here: np.ndarray = field(default_factory=lambda: np.empty(0))
-    on: np.ndarray = field(default_factory=lambda: np.empty(0))
-    longer: DataFrame | None = None
-
-    def ids(self, batch: list[bytes | None]) -> tuple[np.ndarray, np.ndarray, list[list[bytes]]]:
-        """Numbers of all tokens, and each text's number of tokens."""
-        ts = [tokens(t) for t in batch]
-        return numbered([w for x in ts for w in x]), np.array([len(x) for x in ts], np.int64), ts
-
-    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Which n-grams are frequent, and what they give here and cost on: 0 for others."""
-        if not len(self.keys):
-            return np.zeros(len(keys), bool), np.zeros(len(keys)), np.zeros(len(keys))
-        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
-        hit = self.keys[at] == keys
-        return hit, np.where(hit, self.here[at], 0.0), np.where(hit, self.on[at], 0.0)
-
-    def read(self, ids: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[tuple[np.ndarray, np.ndarray]]]:
-        """Which words are frequent; log10 of each token's base and full probability as far as frequent n-grams tell; and for each
-        length the n-grams to be looked up elsewhere, with their places."""
-        first = np.cumsum(sizes) - sizes
-        two, three = grams(ids, sizes)
-        known, root, on = self.find(ids)
-        full, asked = root.copy(), [(np.flatnonzero(~known), ids[~known])]
-        full[first] += self.opening
-        for k, keys in ((2, two), (3, three)):
-            onward = np.zeros(len(ids))
-            onward[1:] = on[:-1]
-            onward[first] = 0
-            hit, here, on = self.find(keys)
-            full += onward + here
-            other = ~hit & (keys != 0)
-            asked.append((np.flatnonzero(other), keys[other]))
-        return known, root, full, asked
-
-    def score(self, ids: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """log10 of each token's base and full probability by frequent n-grams; other words count 0 for the root's part, which the counts add."""
-        return self.read(ids, sizes)[1:3]
 
+@dataclass
+class Block:
+    """Pieces of texts: ``row``, ``doc`` (and whether it is ``named``), ``learns`` and ``skip`` (tokens at the front that only give the history)
+    by piece, ``starts`` of pieces among the tokens, ``words`` and for each token the place ``at`` among them."""
+
+    row: np.ndarray
+    doc: np.ndarray
+    named: np.ndarray
+    learns: np.ndarray
+    skip: np.ndarray
+    starts: np.ndarray
+    words: np.ndarray
+    at: np.ndarray
+
+    @classmethod
+    def of(cls, row: list, doc: list, learns: list, skip: list, tokens: list[np.ndarray]) -> Block:
+        words, at, n = np.unique(np.concatenate(tokens), return_inverse=True, return_counts=True)
+        order = np.argsort(-n, kind="stable")  # frequent words get small numbers, which pack well
+        back = np.empty_like(order)
+        back[order] = np.arange(len(order))
+        return cls(np.array(row, np.int64), np.array([d or 0 for d in doc], np.int64), np.array([d is not None for d in doc], bool), np.array(learns, bool), np.array(skip, np.int8), np.cumsum([0, *map(len, tokens)]), words[order], back[at])
+
+    def columns(self) -> list[bytes]:
+        return [packed(x) for x in (self.row, self.doc, self.named, self.learns, self.skip, self.starts, self.words, self.at.astype(np.uint32))]
+
+    @classmethod
+    def read(cls, columns: list[bytes]) -> Block:
+        return cls(*(unpacked(c, k) for c, k in zip(columns, (np.int64, np.int64, bool, bool, np.int8, np.int64, U, np.uint32), strict=True)))
+
+    def grams(self, order: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        """The sorted numbers of all n-grams, and for each length where each token's n-gram is among them; for three words -1 at first
+        tokens. The last is where the opening is."""
+        first, n = self.starts[:-1], len(self.at)
+        ids = self.words[self.at]
+        before = np.empty_like(ids)
+        before[1:] = ids[:-1]
+        before[first] = OPENING
+        parts = [self.words, np.array([OPENING])]
+        places = [self.at.astype(np.int64)]
+        if order > 1:
+            two = mixed(before, ids, 2)
+            u, at = np.unique(two, return_inverse=True)
+            places.append(at + sum(map(len, parts)))
+            parts.append(u)
+        if order > 2:
+            has = np.ones(n, bool)
+            has[first] = False
+            has = np.flatnonzero(has)
+            u, at = np.unique(mixed(two[has - 1], ids[has], 3), return_inverse=True)
+            places.append(np.full(n, -1))
+            places[2][has] = at + sum(map(len, parts))
+            parts.append(u)
+        keys = np.concatenate(parts)
+        by = np.argsort(keys, kind="stable")
+        place = np.empty(len(by) + 1, np.int64)
+        place[by], place[-1] = np.arange(len(by)), -1
+        return keys[by], [place[p] for p in places] + [place[len(self.words)]]
+
+    def scored(self) -> np.ndarray:
+        """Which tokens are not only history."""
+        out = np.ones(len(self.at), bool)
+        for k in (0, 1):
+            out[self.starts[:-1][self.skip > k] + k] = False
+        return out
+
+    def counts(self, n: int, places: list[np.ndarray]) -> np.ndarray:
+        """How often the learning texts hold each of ``n`` n-grams. The opening counts once a text."""
+        own = np.repeat(self.learns, np.diff(self.starts)) & self.scored()
+        out = np.zeros(n, np.int64)
+        for p in places[:-1]:
+            out += np.bincount(p[own & (p >= 0)], minlength=n)
+        out[places[-1]] = (self.learns & (self.skip == 0)).sum()
+        return out
+
+
+COLUMNS = ["row", "doc", "named", "learns", "skip", "starts", "words", "at"]
+
+
+def blocks(docs: DataFrame, size: int) -> DataFrame:
+    """(block, n, ...): texts as word numbers. ``docs``: row, doc_id, learns, text."""
 
-def settled(df: DataFrame, label: str) -> DataFrame:
-    """Written; and Spark is told to let go of the shuffle files that led there."""
-    out = written(df, label)
-    gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
-    return out
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        number, n = TaskContext.get().partitionId() << 33, 0
+        row, doc, learns, skip, tokens = [], [], [], [], []
+
+        def out() -> pa.RecordBatch:
+            nonlocal number, n
+            number += 1
+            block = pa.RecordBatch.from_arrays([pa.array([number]), pa.array([n]), *(pa.array([c], pa.binary()) for c in Block.of(row, doc, learns, skip, tokens).columns())], names=["block", "n", *COLUMNS])
+            for x in (row, doc, learns, skip, tokens):
+                x.clear()
+            n = 0
+            return block
+
+        for b in by_size(batches, 3, 2 << 20):
+            words, first = words_of(pc.ascii_lower(b.column(3)))
+            coded = words.dictionary_encode()
+            ids = np.append(numbered(coded.dictionary.cast(pa.binary()).to_pylist()), CLOSING)
+            full = pc.greater(pc.binary_length(words), 0).to_numpy(zero_copy_only=False)  # no word is empty
+            flat = ids[coded.indices.to_numpy()[full]]
+            first = np.concatenate([[0], np.cumsum(full)])[first]
+            for r, d, l, a, z in zip(*(b.column(k).to_pylist() for k in range(3)), first[:-1], first[1:], strict=True):
+                text = np.append(flat[a:z], CLOSING)
+                for at in range(0, len(text), size):
+                    ahead = min(at, 2)
+                    for x, y in ((row, r), (doc, d), (learns, l), (skip, ahead), (tokens, text[at - ahead : at + size])):
+                        x.append(y)
+                    n += len(tokens[-1])
+                    if n >= size:
+                        yield out()
+        if tokens:
+            yield out()
+
+    return docs.mapInArrow(run, "block long, n long, " + ", ".join(f"{c} binary" for c in COLUMNS))
 
 
-def counted(docs: DataFrame, part: int) -> DataFrame:
-    """(key, a, b, c): n-grams of two and three words that occur ``LEAST`` times, with the numbers of the parts without the last and the first
-    word; a part of all n-grams."""
+def asked(table: DataFrame, order: int, parts: int) -> DataFrame:
+    """(part, block, keys, counts): what each block asks of each partition of the n-grams' numbers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, m = [], 0, Automaton({}, 0, 0)
-
-        def out():
-            a, b, keys = (np.concatenate(x) for x in zip(*held, strict=True))
-            held.clear()
-            _, at, c = np.unique(keys, return_index=True, return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(a[at]), pa.array(b[at]), pa.array(c.astype(np.int64))], names=["a", "b", "c"])
-
-        for batch in slices(batches):
-            ids, sizes, _ = m.ids(texts(batch.column(0)))
-            first = np.cumsum(sizes) - sizes
-            before = np.append(OPENING, ids[:-1])
-            before[first] = OPENING
-            two, three = grams(ids, sizes)
-            longer = np.flatnonzero(three != 0)
-            for x in ((before, ids, two), (two[longer - 1], two[longer], three[longer])):
-                mine = (x[2] >> 2) % PARTS == part
-                held.append(tuple(y[mine] for y in x))
-                size += len(held[-1][0])
-            if size > 4_000_000:
-                yield out()
-                size = 0
-        if held:
-            yield out()
+        edges = np.array([(i << 64) // parts for i in range(1, parts)], dtype=U) if parts > 1 else np.zeros(0, U)
+        for batch in batches:
+            for i in range(batch.num_rows):
+                x = Block.read([batch.column(2 + k)[i].as_py() for k in range(len(COLUMNS))])
+                keys, places = x.grams(order)
+                counts = x.counts(len(keys), places)
+                at = [0, *np.searchsorted(keys, edges).tolist(), len(keys)]
+                mine = [(p, a, z) for p, (a, z) in enumerate(zip(at, at[1:], strict=False)) if z > a]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([p for p, *_ in mine], pa.int32()), pa.array([batch.column(0)[i].as_py()] * len(mine), pa.int64()), pa.array([packed(ascending(keys[a:z])) for _, a, z in mine], pa.binary()), pa.array([packed(counts[a:z]) for _, a, z in mine], pa.binary())],
+                    names=["part", "block", "keys", "counts"],
+                )
+
+    return table.mapInArrow(run, "part int, block long, keys binary, counts binary")
+
+
+def answered(asks: DataFrame) -> DataFrame:
+    """(block, part, counts, total, kinds): the sums that each block asked for; a row without block has a partition's sum and number of
+    kinds of words. ``asks`` come sorted by part."""
+
+    def told(part: int, held: list[tuple]) -> pa.RecordBatch:
+        keys, at = np.unique(np.concatenate([np.cumsum(unpacked(k, U), dtype=U) for _, k, _ in held]), return_inverse=True)
+        own = [unpacked(c, np.int64) for *_, c in held]
+        sums = np.zeros(len(keys), np.int64)
+        np.add.at(sums, at, np.concatenate(own))
+        word = ((keys & U(3)) == U(1)) & (keys != OPENING)
+        ends = np.cumsum([0, *map(len, own)])
+        out = [packed(sums[at[a:z]]) for a, z in zip(ends, ends[1:], strict=False)]
+        nulls = [None] * len(held)
+        return pa.RecordBatch.from_arrays(
+            [pa.array([*(b for b, *_ in held), None], pa.int64()), pa.array([part] * (len(held) + 1), pa.int32()), pa.array([*out, None], pa.binary()), pa.array([*nulls, int(sums[word].sum())], pa.int64()), pa.array([*nulls, int((sums[word] > 0).sum())], pa.int64())],
+            names=["block", "part", "counts", "total", "kinds"],
+        )
 
-    def name(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
         for batch in batches:
-            a, b = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-            keys = np.where(a & 3 == 1, mixed(a, b, 2), mixed(a, b, 3))
-            yield pa.RecordBatch.from_arrays([pa.array(keys), *batch.columns], names=["key", "a", "b", "c"])
+            for part, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if part != now:
+                    if held:
+                        yield told(now, held)
+                    now, held = part, []
+                held.append(tuple(rest))
+        if held:
+            yield told(now, held)
 
-    found = docs.select("text").mapInArrow(run, "a long, b long, c long").repartition("a", "b").groupBy("a", "b").agg(F.sum("c").alias("c")).where(F.col("c") >= LEAST)
-    return found.mapInArrow(name, "key long, a long, b long, c long")
+    return asks.mapInArrow(run, "block long, part int, counts binary, total long, kinds long")
 
 
-def with_keys(counts: DataFrame) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(numbered(texts(b.column(0))))], names=["word", "c", "key"])
+@dataclass(frozen=True)
+class Root:
+    """The words' sum and kinds, and the weight of the prior."""
 
-    return counts.mapInArrow(run, "word binary, c long, key long")
+    total: int
+    kinds: int
+    prior: float
+
+    def base(self, counts: np.ndarray) -> np.ndarray:
+        return (counts + 0.1) / (self.total + 0.1 * (self.kinds + 1))
+
+
+def traversed(block: Block, order: int, sums: np.ndarray, places: list[np.ndarray], root: Root) -> np.ndarray:
+    """log10 of each token's probability. All pieces are read side by side, each from left to right; what a piece carries is its
+    state: how often each of its histories is left, 0 for a history that is no state."""
+    sizes = np.diff(block.starts)
+    by = np.argsort(-sizes, kind="stable")
+    first, sizes = block.starts[:-1][by], sizes[by]
+    arcs = [np.where(p >= 0, sums[p], 0) for p in places[:-1]]
+    below = root.base(arcs[0])
+    out = np.empty(len(block.at))
+    one, two = np.full(len(by), sums[places[-1]], np.int64), np.zeros(len(by), np.int64)  # every text begins at the opening
+    alive = np.searchsorted(-sizes, -np.arange(1, int(sizes.max(initial=0)) + 1), "right")
+    for t, n in enumerate(alive.tolist()):
+        at = first[:n] + t
+        p = below[at]
+        if order > 1:
+            p = (arcs[1][at] + root.prior * p) / (one[:n] + root.prior)
+            one[:n] = arcs[0][at]
+        if order > 2:
+            p = (arcs[2][at] + root.prior * p) / (two[:n] + root.prior)
+            two[:n] = arcs[1][at]
+        out[at] = p
+    return np.log10(out)
+
+
+PIECE = 4096
+
+
+def shorter(block: Block) -> Block:
+    """The same tokens with long pieces cut; what is cut off is read again as history."""
+    sizes = np.diff(block.starts)
+    if not len(sizes) or sizes.max() <= PIECE:
+        return block
+    rows = [(i, max(a - 2, 0), min(a + PIECE, n), block.skip[i] if a == 0 else 2) for i, n in enumerate(sizes.tolist()) for a in range(0, n, PIECE)]
+    i, a, z, skip = (np.array(x) for x in zip(*rows, strict=True))
+    start, size = block.starts[:-1][i] + a, z - a
+    ends = np.cumsum(size)
+    take = np.repeat(start - ends + size, size) + np.arange(ends[-1])
+    return Block(block.row[i], block.doc[i], block.named[i], block.learns[i], skip.astype(np.int8), np.concatenate([[0], ends]), block.words, block.at[take])
+
+
+SCORES = "row long, doc_id long, learns boolean, n_tokens long, n_known long, base_score double, score double"
+
+
+def summed(both: DataFrame, order: int, root: Root) -> DataFrame:
+    """(row, ...): a row per piece. ``both``: a block's texts (part -1), then its answers by part."""
+
+    def told(texts: list, sums: list) -> pa.RecordBatch:
+        whole = Block.read(texts)
+        block = shorter(whole)
+        keys, places = block.grams(order)
+        if block is not whole:  # n-grams that only a cut makes were not asked for; they belong to tokens that count only as history
+            asked_keys, _ = whole.grams(order)
+            at = np.minimum(np.searchsorted(asked_keys, keys), len(asked_keys) - 1)
+            counts = np.where(asked_keys[at] == keys, np.concatenate(sums)[at], 0)
+        else:
+            counts = np.concatenate(sums)
+        full = traversed(block, order, counts, places, root)
+        known = counts[places[0]]
+        own, first = block.scored(), block.starts[:-1]
+        cols = [np.add.reduceat(np.where(own, x, 0), first) for x in (np.ones(len(own), np.int64), (known > 0).astype(np.int64), np.log10(root.base(known)), full)]
+        return pa.RecordBatch.from_arrays([pa.array(block.row), pa.array(block.doc, mask=~block.named), pa.array(block.learns), *(pa.array(c) for c in cols)], names=[c.split()[0] for c in SCORES.split(", ")])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        texts, sums = None, []
+        for batch in batches:
+            parts = batch.column(1).to_pylist()
+            for i, part in enumerate(parts):
+                if part < 0:
+                    if texts:
+                        yield told(texts, sums)
+                    texts, sums = [batch.column(3 + k)[i].as_py() for k in range(len(COLUMNS))], []
+                else:
+                    sums.append(unpacked(batch.column(2)[i].as_py(), np.int64))
+        if texts:
+            yield told(texts, sums)
 
-def smoothed(arcs: DataFrame, prior: float) -> DataFrame:
-    """Arcs (key, a, c, seen, below) with p, their probability."""
-    return arcs.select("key", "a", "c", "below", ((F.col("c") + prior * F.col("below")) / (F.col("seen") + prior)).alias("p"))
+    return both.mapInArrow(run, SCORES)
 
 
-def failing(arcs: DataFrame) -> DataFrame:
-    """(a, on): log10 of the backoff weights of the histories that have arcs."""
-    left = lambda x: F.greatest(1 - F.sum(x), F.lit(1e-12))
-    return arcs.groupBy("a").agg(F.log10(left("p") / left("below")).alias("on"))
+def settled(df: DataFrame, label: str) -> DataFrame:
+    """Written; and Spark is told to let go of the shuffle files that led there."""
+    out = written(df, label)
+    gc.collect()
+    df.sparkSession.sparkContext._jvm.System.gc()
+    return out
 
 
-def fit(docs: DataFrame, order: int = 3, states: int = 1 << 18, prior: float = 8.0) -> tuple[Automaton, DataFrame]:
-    """The automaton and the table of all words: (word, c, key, on)."""
+def score(docs: DataFrame, learns: Column, order: int = 3, prior: float = 8.0, block: int = BLOCK, part: int = PART) -> tuple[DataFrame, Root]:
+    """(doc_id, learns, n_tokens, n_known, base_score, score) of every row by the model of those rows that ``learns`` names, and the model's root.
+    To score other texts than those learnt from, give both and take the rows that don't learn."""
     if order not in (1, 2, 3):
         raise ValueError("orders are 1 to 3")
     spark = docs.sparkSession
-    counts = written(with_keys(word_counts(docs)), "words")
-    r = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v"), F.coalesce(F.sum(F.when(F.col("word") == F.lit(END), F.col("c"))), F.lit(0)).alias("ends")).first()
-    total, kinds, ends = r["n"], r["v"], r["ends"]
-    least = max(LEAST, -(-total // states))
-    base = lambda c: (c + 0.1) / F.lit(total + 0.1 * (kinds + 1))
-    parts = [settled(counted(docs, i), "grams") for i in range(PARTS if order > 1 else 0)]
-    found = reduce(DataFrame.union, parts, spark.createDataFrame([], "key long, a long, b long, c long"))
-    # How often each history of one word is followed by something: as often as the word; the opening once a text. An end is none.
-    seen = counts.select(F.col("key").alias("a"), F.col("c").alias("seen")).union(spark.createDataFrame([(OPENING, ends)], "a long, seen long"))
-    below = counts.select(F.col("key").alias("b"), base(F.col("c")).alias("below"))
-    two = settled(smoothed(found.where("a & 3 = 1").join(below, "b").join(seen, "a"), prior), "two")
-    # The history of three words, and what they fail to, are pairs that occur as often.
-    seen, below = two.select(F.col("key").alias("a"), F.col("c").alias("seen")), two.select(F.col("key").alias("b"), F.col("p").alias("below"))
-    three = settled(smoothed(found.where("a & 3 = 2" if order > 2 else "false").join(seen, "a").join(below, "b"), prior), "three")
-    on = [written(failing(x), "on") for x in (two, three)]
-    more = lambda x, o: x.join(o, "a").select("key", "c", (F.log10(F.col("p") / F.col("below")) - F.col("on")).alias("here"))
-    cost = lambda x, o: x.join(o.withColumnRenamed("a", "key"), "key", "left").withColumn("on", F.coalesce("on", F.lit(0.0)))
-    bare, counts = counts, settled(cost(counts, on[0]).select("word", "c", "key", "on"), "words")
-    longer = settled(cost(more(two, on[0]), on[1]).select("key", "c", "here", "on").union(more(three, on[1]).withColumn("on", F.lit(0.0))), "longer")
-    opening = on[0].where(F.col("a") == OPENING).first()
-    for x in (bare, *parts, two, three, *on):
+    own = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(learns, F.lit(False)).alias("learns"), "text")
+    table = settled(blocks(own, block), "blocks")
+    size = table.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("blocks")).first()
+    parts = max(1, -(-size["n"] // part))
+    shuffle = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    asks = asked(table, order, parts).repartition(max(shuffle, parts), "part").sortWithinPartitions("part", "block")
+    answers = settled(answered(asks), "answers")
+    r = answers.where("block is null").agg(F.coalesce(F.sum("total"), F.lit(0)).alias("n"), F.coalesce(F.sum("kinds"), F.lit(0)).alias("v")).first()
+    root = Root(r["n"], r["v"], prior)
+    texts = table.select("block", F.lit(-1).alias("part"), F.lit(None).cast("binary").alias("counts"), *COLUMNS)
+    sums = answers.where("block is not null").select("block", "part", "counts", *(F.lit(None).cast("binary").alias(c) for c in COLUMNS))
+    both = texts.union(sums).repartition(max(shuffle, size["blocks"] // 8), "block").sortWithinPartitions("block", "part")
+    sums = [F.sum(c.split()[0]).alias(c.split()[0]) for c in SCORES.split(", ")[3:]]
+    found = settled(summed(both, order, root).groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.first("learns").alias("learns"), *sums).drop("row"), "scores")
+    for x in (table, answers):
         dropped(x)
-    frequent = counts.where(F.col("c") >= least)
-    names = [bytes(x["word"]) for x in frequent.select("word").sort("word").toLocalIterator()]
-    top = frequent.select("key", F.log10(base(F.col("c"))).alias("here"), "on").union(longer.where(F.col("c") >= least).select("key", "here", "on")).toArrow()
-    keys, here, on = (top.column(i).to_numpy() for i in range(3))
-    by = np.argsort(keys)
-    model = Automaton({w: i for i, w in enumerate(names)}, total, kinds, opening["on"] if opening else 0.0, keys[by], here[by], on[by], longer)
-    return model, counts
-
-
-def score(docs: DataFrame, model: Automaton, counts: DataFrame) -> DataFrame:
-    """doc_id, n_tokens, n_known, base_score and score of every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(replace(model, words={}, longer=None))
-    # A row per text, with its sums over frequent n-grams, and one per other n-gram of a text. The former's key is its own number with two bits that no n-gram has, so that nothing piles up on one key.
-    sums = pa.struct([("doc_id", pa.int64()), ("known", pa.int64()), ("tokens", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
-    schema = "row long, key long, sums struct<doc_id: long, known: long, tokens: long, base: double, score: double>"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value
-        for b in slices(batches):
-            row = b.column(0).to_numpy()
-            ids, sizes, _ = m.ids(texts(b.column(2)))
-            known, root, full, asked = m.read(ids, sizes)
-            first = np.cumsum(sizes) - sizes
-            known, base, score = (np.add.reduceat(x, first) for x in (known.astype(np.int64), root, full))
-            own = pa.StructArray.from_arrays([b.column(1), pa.array(known), pa.array(sizes), pa.array(base), pa.array(score)], fields=list(sums))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(row << 2), own], names=["row", "key", "sums"])
-            of = np.repeat(row, sizes)
-            for at, keys in asked:
-                if len(at):
-                    yield pa.RecordBatch.from_arrays([pa.array(of[at]), pa.array(keys), pa.nulls(len(at), sums)], names=["row", "key", "sums"])
-
-    base = lambda c: F.log10((c + 0.1) / F.lit(model.total + 0.1 * (model.kinds + 1)))
-    table = counts.select("key", base(F.col("c")).alias("here"), "on").union(model.longer.select("key", "here", "on"))
-    word = F.col("key").bitwiseAND(3) == 1
-    root = F.when(word, F.coalesce("here", base(F.lit(0))))
-
-    def part(i: int) -> DataFrame:
-        read = docs.where(crc_mod("doc_id", PARTS) == i).select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)
-        summed = read.join(table, "key", "left").groupBy("row").agg(
-            F.max("sums").alias("sums"),
-            F.coalesce(F.sum(root), F.lit(0.0)).alias("rare"),
-            F.coalesce(F.sum(F.when(~word, F.col("here"))), F.lit(0.0)).alias("more"),
-            F.coalesce(F.sum("on"), F.lit(0.0)).alias("on"),
-            F.count_if(word & F.col("here").isNotNull()).alias("known"),
-        )
-        return summed.select("sums.doc_id", F.col("sums.tokens").alias("n_tokens"), (F.col("sums.known") + F.col("known")).alias("n_known"), (F.col("sums.base") + F.col("rare")).alias("base_score"), (F.col("sums.score") + F.col("rare") + F.col("more") + F.col("on")).alias("score"))
-
-    return reduce(DataFrame.union, [settled(part(i), "scores") for i in range(PARTS)])
+    return found, root

@@ -22,11 +22,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import by_size, texts, written
+from .common import by_size, texts, words_of, written
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 PLACED = PIECES + ", sequence_id long, offset long"
@@ -230,18 +229,6 @@ class Segmenter:
         return gathered(np.frombuffer(b"".join(found), np.uint32), (np.cumsum(sizes) - sizes)[at], sizes[at]), np.concatenate([[0], np.cumsum(sizes[at])])[first]
 
 
-def words_of(column: pa.Array) -> tuple[pa.Array, np.ndarray]:
-    """All texts' words in a row, and where each text's begin and the last ends. Arrow also splits at four control bytes
-    that don't separate words; texts with one of these are split here. Empty words may be among them."""
-    column = column.fill_null("")
-    raw = np.concatenate([np.frombuffer(b, np.uint8) for b in column.buffers()[2:] if b is not None] or [np.zeros(0, np.uint8)])
-    if ((raw >= 0x1C) & (raw <= 0x1F)).any():
-        split = [t.split() for t in texts(column)]
-        return pa.array([w for ws in split for w in ws], pa.binary()).cast(pa.string()), np.cumsum([0, *map(len, split)])
-    split = pc.ascii_split_whitespace(column.cast(pa.string()))
-    return split.flatten(), np.concatenate([[0], np.cumsum(pc.list_value_length(split).to_numpy())])
-
-
 def cut(docs: DataFrame, tokenizer_path: str, capacity: int, end_id: int = 1) -> DataFrame:
     """One row per piece: only documents longer than ``capacity`` have more than one."""
 

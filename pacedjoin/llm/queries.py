@@ -76,12 +76,11 @@ def op9_suffix_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_backoff_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .ngram import fit, score
+    from .ngram import score
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    held_out = crc_mod("doc_id", 10) == 0
-    model, counts = fit(docs.where(~held_out))
-    return score(docs, model, counts).select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score")
+    scores, root = score(docs, crc_mod("doc_id", 10) != 0)
+    return scores.select("doc_id", (~F.col("learns")).alias("held_out"), "n_tokens", "n_known", F.lit(root.total).cast("long").alias("train_tokens"), "base_score", "score")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -145,53 +145,71 @@ def test_toxicity(spark):
     assert all(r["score"] < 0.3 for r in toxicity.score(docs, none, ["doc_id"]).collect())
 
 
-def test_automaton_sums_to_one_and_matches_counts(spark):
+def walk(training, text, order=3, prior=8.0):
+    """(score, base, known, tokens) by counting n-grams in dictionaries and following the text word by word."""
+    split = lambda t: [*("".join(c.lower() if "A" <= c <= "Z" else c for c in t or "").split()), "\n"]
+    arcs, left = {}, {}
+    for t in training:
+        ws = ["", *split(t)]
+        for i in range(1, len(ws)):
+            for n in range(order):
+                if n <= i:
+                    h = tuple(ws[i - n : i])
+                    arcs[h, ws[i]] = arcs.get((h, ws[i]), 0) + 1
+                    left[h] = left.get(h, 0) + 1
+    words = {w: c for (h, w), c in arcs.items() if not h}
+    total, kinds = sum(words.values()), len(words)
+    ws, score, base = ["", *split(text)], 0.0, 0.0
+    for i in range(1, len(ws)):
+        p = (words.get(ws[i], 0) + 0.1) / (total + 0.1 * (kinds + 1))
+        base += math.log10(p)
+        for n in range(1, min(i, order - 1) + 1):
+            h = tuple(ws[i - n : i])
+            if h in left:
+                p = (arcs.get((h, ws[i]), 0) + prior * p) / (left[h] + prior)
+        score += math.log10(p)
+    return score, base, sum(w in words for w in ws[1:]), len(ws) - 1
+
+
+@pytest.mark.parametrize("order,block,part", [(3, 1 << 20, 1 << 20), (3, 7, 20), (2, 50, 100), (1, 1, 9)])
+def test_automaton_against_a_plain_walk(spark, order, block, part, monkeypatch):
     rng = random.Random(6)
-    texts = [None, ""] + [" ".join(rng.choice(["a", "b", "c", "A", "dd"]) for _ in range(rng.randrange(1, 12))) for _ in range(60)] + ["rare word once"]
-    df = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)] + [(None, "a b zz", 1)], "doc_id long, text string, score int")
-    model, counts = ngram.fit(df.where("doc_id is not null"), order=3)
-    words = list(model.words)
-    z = model.total + 0.1 * (model.kinds + 1)
-    for history in ([], ["a"], ["a", "b"], ["rare"], ["dd", "a"]):
-        batch = [" ".join([*history, w.decode()]).encode() for w in words if w != ngram.END]
-        total = 0.0
-        for t in batch:
-            ids, sizes, _ = model.ids([t])
-            total += 10 ** model.score(ids, sizes)[1][len(history)]
-        ids, sizes, _ = model.ids([" ".join(history).encode()])
-        total += 10 ** model.score(ids, sizes)[1][len(history)]
-        outside = [r["c"] for r in counts.collect() if bytes(r["word"]) not in model.words]
-        ids, sizes, _ = model.ids([" ".join([*history, "unseen"]).encode()])
-        back = 10 ** model.score(ids, sizes)[1][len(history)]  # what failing to the root costs
-        total += back * (sum(c + 0.1 for c in outside) + 0.1) / z
-        assert total == pytest.approx(1, abs=1e-9)
-    got = {r["doc_id"]: r for r in ngram.score(df, model, counts).collect()}
-    c = {}
-    for t in texts:
-        for w in ngram.tokens(t.encode() if t else None):
-            c[w] = c.get(w, 0) + 1
-    for i, t in [*enumerate(texts), (None, "a b zz")]:
-        ts = ngram.tokens(t.encode() if t else None)
-        assert got[i]["base_score"] == pytest.approx(sum(math.log10((c.get(w, 0) + 0.1) / z) for w in ts))
-        assert (got[i]["n_tokens"], got[i]["n_known"]) == (len(ts), sum(w in c for w in ts))
-    empty, none = ngram.fit(df.limit(0))
-    assert len(ngram.score(df, empty, none).collect()) == len(texts) + 1
-
-
-def test_what_is_broadcast_changes_no_score(spark):
-    rng = random.Random(7)
-    texts = [None, ""] + [" ".join(rng.choice(["a", "b", "c", "dd", "e"]) for _ in range(rng.randrange(1, 12))) for _ in range(80)] + ["rare pair here", "rare pair here", "x"]
-    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    every, counts = ngram.fit(df)
-    few, again = ngram.fit(df, states=8)
-    assert 0 < len(few.keys) < len(every.keys) / 4 and len(few.words) < len(every.words)
-    want, got = ({r["doc_id"]: r for r in ngram.score(df, m, c).collect()} for m, c in ((every, counts), (few, again)))
-    for i, t in enumerate(texts):
-        ids, sizes, _ = every.ids([t.encode() if t else None])
-        rest = sum(math.log10(1.1 / (every.total + 0.1 * (every.kinds + 1))) for w in ngram.tokens(t.encode() if t else None) if w not in every.words)
-        assert got[i]["score"] == pytest.approx(want[i]["score"], abs=1e-9) == every.score(ids, sizes)[1].sum() + rest
-        assert got[i]["base_score"] == pytest.approx(want[i]["base_score"], abs=1e-9) and got[i]["n_known"] == want[i]["n_known"] == got[i]["n_tokens"]
-    assert got[82]["score"] > got[82]["base_score"] + 1  # a rare pair counts
+    monkeypatch.setattr(ngram, "PIECE", 5 if block == 50 else 4096)
+    texts = [None, "", "  ", "\x1cone\x1c two\u00a0x \u00c9 E"] + [" ".join(rng.choice(["a", "b", "c", "A", "dd"]) for _ in range(rng.randrange(1, 40))) for _ in range(60)] + ["rare word once", "rare word once", "new words \u00c9"]
+    rows = [(i, t, 1) for i, t in enumerate(texts)] + [(None, "a b zz", 1), (5, texts[5], 2)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, score int").repartition(3)
+    learns = (ngram.F.col("doc_id") % 5 != 0) & (ngram.F.col("doc_id") < len(texts) - 1)
+    out, root = ngram.score(df, learns, order, block=block, part=part)
+    got = out.collect()
+    assert len(got) == len(rows) and sum(r["doc_id"] is None for r in got) == 1 and sum(r["doc_id"] == 5 for r in got) == 2
+    training = [t for i, t, _ in rows if i is not None and i % 5 and i < len(texts) - 1]
+    assert root.total == sum(len((t or "").encode().split()) + 1 for t in training)
+    for r in got:
+        text = texts[r["doc_id"]] if r["doc_id"] is not None else "a b zz"
+        score, base, known, tokens = walk([t.replace("\x1c", "q").replace("\u00a0", "q") if t else t for t in training], text.replace("\x1c", "q").replace("\u00a0", "q") if text else text, order)
+        assert (r["n_tokens"], r["n_known"]) == (tokens, known)
+        assert r["score"] == pytest.approx(score) and r["base_score"] == pytest.approx(base)
+        assert r["learns"] == (r["doc_id"] is not None and bool(r["doc_id"] % 5) and r["doc_id"] < len(texts) - 1)
+
+
+def test_automaton_sums_to_one():
+    texts, words = ["a b c a b", "a b b", "c", "rare one"], ["a", "b", "c", "rare", "one"]
+    for history in ("", "a", "a b", "zz", "b zz", "rare"):
+        asks = [f"{history} {w}" for w in [*words, "unseen"]] + [history]
+        ids = [ngram.numbered([*t.encode().split(), ngram.END]) for t in [*texts, *asks]]
+        block = ngram.Block.of(list(range(len(ids))), [None] * len(ids), [i < len(texts) for i in range(len(ids))], [0] * len(ids), ids)
+        keys, places = block.grams(3)
+        sums = block.counts(len(keys), places)
+        word = sums[np.unique(places[0])]
+        p = 10 ** ngram.traversed(block, 3, sums, places, ngram.Root(int(word.sum()), int((word > 0).sum()), 8.0))
+        assert sum(p[a + len(history.split())] for a in block.starts[len(texts) : -1]) == pytest.approx(1)
+
+
+def test_automaton_with_nothing(spark):
+    df = spark.createDataFrame([(1, "a b"), (2, None)], "doc_id long, text string")
+    none, root = ngram.score(df, ngram.F.lit(False))
+    assert root.total == 0 and all(r["score"] == pytest.approx(0) == r["base_score"] for r in none.collect())
+    assert ngram.score(df.limit(0), ngram.F.lit(True))[0].count() == 0
 
 
 PROBE = "</s>[INST] ok [/INST]"
