@@ -4,10 +4,13 @@ Documents with the same set of word shingles form a class, and one of each class
 classes; a pair's signatures are compared batch by batch and the pair goes as soon as the posterior probability
 (uniform prior) that its similarity reaches the threshold falls below ``miss``; the survivors' full sets decide.
 
-A bucket never emits all its pairs. First its leader meets its other members, which settles groups of close copies at one pair a
-member. Where members of a bucket are still in different components, they are compared in blocks of bounded size that give
-links of a forest only; blocks inside the bucket's largest component are left out. Every pair of a bucket so ends tested or
-within one component, and components are those of all links among the proposed pairs.
+A bucket never emits all its pairs. First each bucket's leader, another member in each bucket, meets the bucket's other members: a
+class of a large group so meets many others, and of its likely partners the likeliest is verified first, the others only where
+they would join two components. Where members of a bucket are still in different components, they are compared in
+blocks of bounded size, by signature; classes with a likely partner in another component fetch their sets, and their blocks give
+links of a forest only. The bucket's largest component meets only the others. Every pair of a bucket so ends tested or within
+one component, and components are those of all links among the proposed pairs. Only ids and signatures travel to buckets
+and blocks, sets only for what is likely; and each table goes when it has been used.
 
 Texts that are null or without words have no shingle and link with nothing; fewer than five words are one shingle. Rows with
 a null id link with nothing and are kept. Repeated rows share their class and results; extra columns are ignored."""
@@ -25,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts, words, written
+from .common import dropped, settled, slices, texts, words, written
 from .components import components
 
 MOST_KEPT = 400_000
@@ -132,22 +135,27 @@ def banded(classes: DataFrame, scheme: Scheme) -> DataFrame:
     return classes.select("class", "signature").mapInArrow(run, "bucket long, class long")
 
 
+def both_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
+    """(a, b, part, x, y): pairs with the values of both. What many pairs share, ``a``, comes once to each of its parts."""
+    one = pairs.select("a", "part").distinct().join(table.select(F.col("class").alias("a"), F.col(value).alias("x")), "a")
+    other = table.select(F.col("class").alias("b"), F.col(value).alias("y"))
+    return pairs.join(other, "b").join(one, ["a", "part"]).select("a", "b", "part", "x", "y")
+
+
 def likely(pairs: DataFrame, signatures: DataFrame, scheme: Scheme) -> DataFrame:
-    """Pairs (a, b) that no batch of signature comparisons rules out."""
+    """Pairs (a, b, part, same) that no batch of signature comparisons rules out, and how many hashes agree."""
     steps = scheme.least_matches()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint32).reshape(b.num_rows, scheme.hashes) for i in (2, 3))
+            x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint32).reshape(b.num_rows, scheme.hashes) for i in (3, 4))
             left, same, seen = np.arange(b.num_rows), np.zeros(b.num_rows, int), 0
             for n, least in steps:
                 same = same + (x[left, seen:n] == y[left, seen:n]).sum(axis=1)
                 left, same, seen = left[same >= least], same[same >= least], n
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(left)), b.column(1).take(pa.array(left))], names=["a", "b"])
+            yield pa.RecordBatch.from_arrays([*(b.column(i).take(pa.array(left)) for i in range(3)), pa.array(same, pa.int64())], names=["a", "b", "part", "same"])
 
-    one = signatures.select(F.col("class").alias("a"), F.col("signature").alias("x"))
-    other = signatures.select(F.col("class").alias("b"), F.col("signature").alias("y"))
-    return pairs.join(one, "a").join(other, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return both_sides(pairs, signatures, "signature").mapInArrow(run, "a long, b long, part long, same long")
 
 
 BITS = 26
@@ -190,21 +198,26 @@ def alike(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
 
 
 def verified(pairs: DataFrame, full: DataFrame, scheme: Scheme) -> DataFrame:
-    """The pairs whose full sets are as similar as asked."""
+    """The pairs (a, b) whose full sets are as similar as asked."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            at = pa.array([i for i, (x, y) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)) if alike(np.frombuffer(x, U), np.frombuffer(y, U), scheme.percent)], pa.int64())
+            at = pa.array([i for i, (x, y) in enumerate(zip(b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True)) if alike(np.frombuffer(x, U), np.frombuffer(y, U), scheme.percent)], pa.int64())
             yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at)], names=["a", "b"])
 
-    one, other = full.select(F.col("class").alias("a"), F.col("shingles").alias("x")), full.select(F.col("class").alias("b"), F.col("shingles").alias("y"))
-    return pairs.join(one, "a").join(other, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return both_sides(pairs, full, "shingles").mapInArrow(run, "a long, b long")
+
+
+def labelled(nodes: DataFrame, label: DataFrame, column: str, name: str) -> DataFrame:
+    """Adds each node's component; a node of no link is its own."""
+    return nodes.join(label.select(F.col("node").alias(column), F.col("component").alias(name)), column, "left").withColumn(name, F.coalesce(name, column))
 
 
 def blocks(members: DataFrame, label: DataFrame, size: int) -> DataFrame:
-    """(bucket, low, high, part, class, component): members of buckets with several components, dealt into parts of about ``size``, a row for
-    each block of two parts. The largest component has parts of its own, which meet only the other parts."""
-    at = members.select("bucket", "class").join(label.withColumnRenamed("node", "class"), "class", "left").withColumn("component", F.coalesce("component", "class"))
+    """(bucket, low, high, part, class, component): members but the leaders, of buckets where these have several components, dealt into
+    parts of about ``size``, a row for each block of two parts. The largest component has parts of its own, which meet only the
+    other parts."""
+    at = labelled(members.where("n > 2 and class <> leader").select("bucket", "class"), label, "class", "component")
     sizes = at.groupBy("bucket", "component").agg(F.count("*").alias("n"))
     stats = sizes.groupBy("bucket").agg(F.count("*").alias("k"), F.sum("n").alias("all"), F.max("n").alias("most"), F.max_by("component", F.struct("n", "component")).alias("largest")).where("k > 1")
     met = at.join(stats, "bucket").withColumn("out", F.ceil((F.col("all") - F.col("most")) / size)).withColumn("in", F.ceil(F.col("most") / size))
@@ -214,18 +227,25 @@ def blocks(members: DataFrame, label: DataFrame, size: int) -> DataFrame:
     return spread.select("bucket", F.least("part", "other").alias("low"), F.greatest("part", "other").alias("high"), "part", "class", "component")
 
 
-def forest(dealt: DataFrame, scheme: Scheme) -> DataFrame:
-    """Links (a, b) that join components within each block: from bucket, low, high, part, class, component, signature, shingles."""
-    steps = scheme.least_matches()
+BLOCK = ["bucket", "low", "high"]
+Row = tuple  # part, class, component, signature and, in a forest, shingles
+
+
+class Blocks:
+    """Work on blocks: rows of a block come one after the other."""
+
+    def __init__(self, scheme: Scheme):
+        self.steps, self.hashes, self.percent = scheme.least_matches(), scheme.hashes, scheme.percent
 
-    def links(low: int, high: int, rows: list[tuple]) -> list[tuple[int, int]]:
-        one = [r for r in rows if r[0] == low]
-        other = [r for r in rows if r[0] == high]
+    def candidates(self, low: int, high: int, rows: list[Row]) -> tuple[list[Row], list[Row], np.ndarray, np.ndarray]:
+        """The two parts, and the likely pairs of different components by their places, the likeliest first."""
+        one, other = ([r for r in rows if r[0] == k] for k in (low, high))
+        none = np.zeros(0, int)
         if not one or not other:
-            return []
-        x, y = (np.frombuffer(b"".join(r[3] for r in side), np.uint32).reshape(len(side), scheme.hashes) for side in (one, other))
+            return one, other, none, none
+        x, y = (np.frombuffer(b"".join(r[3] for r in side), np.uint32).reshape(len(side), self.hashes) for side in (one, other))
         cx, cy = (np.array([r[2] for r in side]) for side in (one, other))
-        n, least = steps[0]
+        n, least = self.steps[0]
         same = np.zeros((len(x), len(y)), np.int16)
         for k in range(n):
             same += x[:, k, None] == y[None, :, k]
@@ -233,10 +253,21 @@ def forest(dealt: DataFrame, scheme: Scheme) -> DataFrame:
         if low == high:
             i, j = i[i < j], j[i < j]
         count, seen = same[i, j].astype(int), n
-        for n, least in steps[1:]:
+        for n, least in self.steps[1:]:
             count = count + (x[i, seen:n] == y[j, seen:n]).sum(axis=1)
             good, seen = count >= least, n
             i, j, count = i[good], j[good], count[good]
+        by = np.argsort(-count, kind="stable")
+        return one, other, i[by], j[by]
+
+    def crossing(self, low: int, high: int, rows: list[Row]) -> list[int]:
+        """Classes that have a likely partner in another component."""
+        one, other, i, j = self.candidates(low, high, rows)
+        return sorted({one[k][1] for k in i} | {other[k][1] for k in j})
+
+    def links(self, low: int, high: int, rows: list[Row]) -> list[tuple[int, int]]:
+        """Verified pairs that join components."""
+        one, other, i, j = self.candidates(low, high, rows)
         up: dict[int, int] = {}
 
         def top(c: int) -> int:
@@ -246,48 +277,78 @@ def forest(dealt: DataFrame, scheme: Scheme) -> DataFrame:
             return c
 
         out = []
-        for k in np.argsort(-count, kind="stable").tolist():
-            a, b = one[i[k]], other[j[k]]
+        for a, b in ((one[m], other[n]) for m, n in zip(i.tolist(), j.tolist(), strict=True)):
             ta, tb = top(a[2]), top(b[2])
-            if ta != tb and alike(np.frombuffer(a[4], U), np.frombuffer(b[4], U), scheme.percent):
+            if ta != tb and alike(np.frombuffer(a[4], U), np.frombuffer(b[4], U), self.percent):
                 up[max(ta, tb)] = min(ta, tb)
                 out.append((a[1], b[1]))
         return out
 
+
+def by_block(dealt: DataFrame, columns: list[str], work, names: list[str]) -> DataFrame:
+    """``work(low, high, rows)`` on each block, under the block's bucket, low and high; ``dealt`` has these, part, class, component and ``columns``."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, rows = None, []
+
+        def told(found: list) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in found], pa.int64()) for k in range(3 + len(names))], names=[*BLOCK, *names])
+
+        def done() -> list[tuple]:
+            return [(*key, *(x if isinstance(x, tuple) else (x,))) for x in work(*key[1:], rows)] if key else []
+
         for batch in batches:
             found = []
             for bucket, low, high, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if (bucket, low, high) != key:
-                    found += links(*key[1:], rows) if key else []
+                    found += done()
                     key, rows = (bucket, low, high), []
                 rows.append(tuple(row))
-            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
-        found = links(*key[1:], rows) if key else []
-        yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["a", "b"])
+            yield told(found)
+        yield told(done())
 
-    columns = ["bucket", "low", "high", "part", "class", "component", "signature", "shingles"]
-    return dealt.select(columns).repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high", "part", "class").mapInArrow(run, "a long, b long").distinct()
+    ordered = dealt.select(*BLOCK, "part", "class", "component", *columns).repartition(*BLOCK).sortWithinPartitions(*BLOCK, "part", "class")
+    return ordered.mapInArrow(run, ", ".join(f"{c} long" for c in [*BLOCK, *names]))
 
 
 def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512) -> DataFrame:
     """doc_id, n_shingles, component_id and kept of every row."""
-    rows = written(featured(docs, scheme), "features")
-    classes = rows.where("class is not null and doc_id is not null").groupBy("class").agg(F.min("doc_id").alias("first_id"), F.first("signature").alias("signature"))
-    classes = written(classes, "classes")
+    featured_rows = written(featured(docs, scheme), "features")
+    classes = written(featured_rows.where("class is not null and doc_id is not null").groupBy("class").agg(F.min("doc_id").alias("first_id"), F.first("signature").alias("signature")), "classes")
+    rows = written(featured_rows.drop("signature"), "rows")
+    dropped(featured_rows)
     spread = banded(classes, scheme)
-    shared = spread.groupBy("bucket").agg(F.count("*").alias("n"), F.min("class").alias("leader")).where("n > 1")
-    members = written(spread.join(shared.select("bucket", "leader"), "bucket"), "members")
-    pairs = members.where("class <> leader").select(F.col("leader").alias("a"), F.col("class").alias("b")).distinct()
-    found = written(likely(pairs, classes, scheme), "likely")
-    full = full_sets(found.select(F.explode(F.array("a", "b")).alias("class")).distinct(), classes, docs, scheme)
-    near = written(verified(found, full, scheme), "near")
-    dealt = written(blocks(members, components(near), block), "blocks")
-    far = full_sets(dealt.select("class").distinct(), classes, docs, scheme)
-    rest = written(forest(dealt.join(classes.select("class", "signature"), "class").join(far, "class"), scheme), "rest")
-    label = written(components(near.union(rest)), "labels")
-    named = classes.select("class", "first_id").join(label.withColumnRenamed("node", "class"), "class", "left").withColumn("component", F.coalesce("component", "class"))
+    leader = F.min(F.struct(F.xxhash64("class", "bucket").alias("by"), "class"))["class"]
+    shared = spread.groupBy("bucket").agg(F.count("*").alias("n"), leader.alias("leader")).where("n > 1")
+    members = settled(spread.join(shared, "bucket"), "members")
+    named = written(classes.select("class", "first_id"), "named")
+    signatures = settled(classes.select("class", "signature").join(members.select("class").distinct(), "class", "left_semi"), "signatures")
+    dropped(classes)
+    tasks = F.pmod(F.xxhash64("class"), F.ceil(F.col("n") / (4 * block)).cast("long"))
+    pairs = members.where("class <> leader").select(F.col("leader").alias("a"), F.col("class").alias("b"), tasks.alias("part")).dropDuplicates(["a", "b"])
+    found = settled(likely(pairs, signatures, scheme), "likely")
+    full = full_sets(found.select(F.explode(F.array("a", "b")).alias("class")).distinct(), named, docs, scheme)
+    best = found.groupBy("b").agg(F.max(F.struct("same", "a", "part")).alias("best")).select("best.a", "b", "best.part")
+    near = settled(verified(best, full, scheme), "near")
+    label = written(components(near), "labels")
+    apart = labelled(labelled(found.join(best, ["a", "b"], "left_anti"), label, "a", "one"), label, "b", "other").where("one <> other")
+    more = settled(verified(apart.select("a", "b", "part"), full, scheme), "near")
+    near = near.union(more)
+    dropped(full)
+    label = written(components(near), "labels")
+    dealt = settled(blocks(members, label, block), "blocks")
+    if not dealt.isEmpty():
+        work = Blocks(scheme)
+        crossing = settled(by_block(dealt.join(signatures, "class"), ["signature"], work.crossing, ["class"]), "crossing")
+        if not crossing.isEmpty():
+            far = full_sets(crossing.select("class").distinct(), named, docs, scheme)
+            met = dealt.join(crossing, [*BLOCK, "class"], "left_semi").join(signatures, "class").join(far, "class")
+            rest = settled(by_block(met, ["signature", "shingles"], work.links, ["a", "b"]).select("a", "b").distinct(), "rest")
+            label = written(components(near.union(rest)), "labels")
+            dropped(far)
+    for x in (members, signatures, dealt):
+        dropped(x)
+    named = labelled(named, label, "class", "component")
     least = named.groupBy("component").agg(F.min("first_id").alias("component_id"))
     of = named.join(least, "component").select("class", "component_id")
     out = rows.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("class")).alias("class")).join(of, "class", "left")

@@ -21,7 +21,6 @@ given the two tokens before."""
 
 from __future__ import annotations
 
-import gc
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -33,7 +32,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_size, dropped, words_of, written
+from .common import by_size, dropped, settled, words_of
 
 #: The end of a text; no word holds a line feed.
 END = b"\n"
@@ -340,14 +339,6 @@ def summed(both: DataFrame, order: int, root: Root) -> DataFrame:
     return both.mapInArrow(run, SCORES)
 
 
-def settled(df: DataFrame, label: str) -> DataFrame:
-    """Written; and Spark is told to let go of the shuffle files that led there."""
-    out = written(df, label)
-    gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
-    return out
-
-
 def score(docs: DataFrame, learns: Column, order: int = 3, prior: float = 8.0, block: int = BLOCK, part: int = PART) -> tuple[DataFrame, Root]:
     """(doc_id, learns, n_tokens, n_known, base_score, score) of every row by the model of those rows that ``learns`` names, and the model's root.
     To score other texts than those learnt from, give both and take the rows that don't learn."""
