@@ -69,13 +69,14 @@ def delay(profile: str, event: Column, ts: Column) -> Column:
 
 
 def arrived(df: DataFrame, profile: str, event: str = "session_id", batch_rows: int = 100) -> DataFrame:
-    """Adds arrival, the log position seq, and batch_id. Positions come from per-day counts and a rank inside the day, so no task
-    holds the whole log."""
-    a = df.withColumn("arrival", F.col("ts") + delay(profile, F.col(event), F.col("ts"))).withColumn("day", F.floor(F.col("arrival") / DAY))
-    before = a.groupBy("day").agg(F.count("*").alias("n")).withColumn("before", F.sum("n").over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1)))
-    ranked = a.withColumn("in_day", F.row_number().over(Window.partitionBy("day").orderBy("arrival", "id")))
-    out = ranked.join(F.broadcast(before.select("day", F.coalesce("before", F.lit(0)).alias("before"))), "day")  # a row per day
-    return out.withColumn("seq", (F.col("before") + F.col("in_day")).cast("long")).withColumn("batch_id", div(F.col("seq") - 1, batch_rows)).drop("day", "in_day", "before")
+    """Adds arrival, the log position seq, and batch_id. Positions come from counts by hour and a rank inside the hour, so no task
+    holds the whole log. Rows without event time come first."""
+    a = df.withColumn("arrival", F.col("ts") + delay(profile, F.col(event), F.col("ts"))).withColumn("hour", F.coalesce(F.floor(F.col("arrival") / 3600), F.lit(0)))
+    # A row an hour: ten years are 87,600.
+    before = a.groupBy("hour").agg(F.count("*").alias("n")).withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy("hour").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    ranked = a.withColumn("in_hour", F.row_number().over(Window.partitionBy("hour").orderBy("arrival", "id")))
+    out = ranked.join(F.broadcast(before.select("hour", "before")), "hour")
+    return out.withColumn("seq", (F.col("before") + F.col("in_hour")).cast("long")).withColumn("batch_id", div(F.col("seq") - 1, batch_rows)).drop("hour", "in_hour", "before")
 
 
 def by_duration(df: DataFrame, length: int) -> DataFrame:

@@ -3,7 +3,8 @@
 A micro-batch is summed up by its event times as (value, count) pairs. If the statistic of the newest N windows doesn't
 ascend, windows are made of more micro-batches until it does; the statistic of the newest window is the estimate,
 published as a running maximum. Sums are mergeable, so tasks make them next to the data, and only they reach the state
-machine, which holds the newest N times k_max batches."""
+machine, which holds the newest N times k_max batches. As an estimate before the maximum depends on these batches alone, a
+long series is cut into spans that are worked on side by side, each with that many batches before it."""
 
 from __future__ import annotations
 
@@ -20,18 +21,25 @@ Histogram = dict[int, int]
 
 @dataclass(frozen=True)
 class Percentile:
-    """The value of rank max(1, ceil(p n / 100)) among n, counted from the least; exact on the bins it is given."""
+    """``disc``: the value of rank max(1, ceil(p n / 100)) among n, counted from the least; ``interp``: between the values around rank
+    (n - 1) p / 100, counted from 0. Both are exact on the bins they are given; histograms with wider bins (``bin_seconds``)
+    give the binned kind, and :func:`sketched` the approximate one."""
 
     p: float = 5.0
+    method: str = "disc"
 
     def __call__(self, histogram: Histogram) -> float:
         n = sum(histogram.values())
-        rank, seen = max(1, -int(-(self.p * n) // 100)), 0
+        if not n:
+            raise ValueError("no rows")
+        at = (n - 1) * self.p / 100 if self.method == "interp" else max(1, -int(-(self.p * n) // 100)) - 1
+        low, high, seen, found = int(at // 1), int(-(-at // 1)), 0, []
         for value in sorted(histogram):
             seen += histogram[value]
-            if seen >= rank:
-                return value
-        raise ValueError("no rows")
+            found += [value] * ((not found and seen > low) + (len(found) < 2 and seen > high))
+            if seen > high:
+                break
+        return found[0] + (found[-1] - found[0]) * (at - low) if self.method == "interp" else found[0]
 
 
 @dataclass(frozen=True)
@@ -64,6 +72,11 @@ class AdaptivePT:
         self.ring: deque[Histogram] = deque(maxlen=self.n_windows * self.k_max)
         self.known: deque[dict[int, float]] = deque(maxlen=self.n_windows * self.k_max)  # by last batch and size: windows come up again
 
+    @property
+    def reach(self) -> int:
+        """How many batches an estimate depends on."""
+        return self.n_windows * self.k_max
+
     def ladder(self) -> Iterator[int]:
         k = 1
         while k <= self.k_max:
@@ -71,15 +84,19 @@ class AdaptivePT:
             k = k + 1 if self.growth == "linear" else 2 * k
 
     def windows(self, k: int) -> list[float]:
-        """Statistics of the newest N windows of k batches, oldest first."""
-        batches, out = list(self.ring), []
-        for end in range(len(batches) - (self.n_windows - 1) * k, len(batches) + 1, k):
+        """Statistics of the newest N windows of k batches, oldest first. The newest grows by one batch at each rung of the linear ladder;
+        the others have mostly been newest before."""
+        batches, out, last = self.ring, [], len(self.ring)
+        for end in range(last - (self.n_windows - 1) * k, last + 1, k):
             known = self.known[end - 1]
             if k not in known:
-                merged: Histogram = {}
-                for h in batches[end - k : end]:
-                    for v, c in h.items():
+                size, merged = self.newest if end == last and self.newest[0] < k else (0, {})
+                merged = dict(merged) if end != last else merged
+                for i in range(end - k, end - size):
+                    for v, c in batches[i].items():
                         merged[v] = merged.get(v, 0) + c
+                if end == last:
+                    self.newest = (k, merged)
                 known[k] = self.stat(merged)
             out.append(known[k])
         return out
@@ -90,6 +107,7 @@ class AdaptivePT:
     def push(self, histogram: Histogram) -> PTState:
         self.ring.append(histogram)
         self.known.append({})
+        self.newest: tuple[int, Histogram] = (0, {})
         k, stats, found = 0, [], False
         for k in self.ladder():
             if self.n_windows * k > len(self.ring):
@@ -114,6 +132,10 @@ class FixedPT:
     def __post_init__(self):
         self.ring: deque[Histogram] = deque(maxlen=self.k)
 
+    @property
+    def reach(self) -> int:
+        return self.k
+
     def push(self, histogram: Histogram) -> PTState:
         self.ring.append(histogram)
         if len(self.ring) < self.k:
@@ -132,41 +154,45 @@ def event_time_hist(df: DataFrame, by: list[str], bin_seconds: int = 1) -> DataF
     return df.groupBy(*by, "batch_id", (F.floor(F.col("ts") / bin_seconds) * bin_seconds).alias("bin")).agg(F.count("*").alias("n"))
 
 
-SERIES = "batch_id long, pt double, k int, capped boolean"
+SERIES = "batch_id long, raw double, k int, capped boolean"
+#: Batches of a span; its first estimates need the batches before it, which it gets too.
+SPAN = 4096
 
 
-def pt_series(df: DataFrame, by: list[str], estimator=None, bin_seconds: int = 1) -> DataFrame:
-    """(by..., batch_id, pt, k, capped) of each stream or bucket: histograms are sorted by batch and streamed through the state machine."""
+def pt_series(df: DataFrame, by: list[str], estimator=None, bin_seconds: int = 1, span: int = SPAN) -> DataFrame:
+    """(by..., batch_id, pt, k, capped) of each stream or bucket. A batch is a row with its histogram; spans of batches go through state
+    machines side by side, and a running maximum over one small row a batch ends it. Batch numbers follow each other without
+    large gaps (a span gets twice the numbers before it that its first estimate depends on). Null times count for nothing;
+    after a batch without any time the estimate stands."""
     make = estimator or AdaptivePT
-    hist = event_time_hist(df, by, bin_seconds)
+    reach = 2 * make().reach
+    hist = event_time_hist(df, by, bin_seconds).groupBy(*by, "batch_id").agg(F.collect_list(F.when(F.col("bin").isNotNull(), F.struct("bin", "n"))).alias("h"))
+    dealt = hist.withColumn("span", F.explode(F.sequence(F.floor(F.col("batch_id") / span), F.floor((F.col("batch_id") + reach) / span))))
+    dealt = dealt.select(*by, "span", "batch_id", F.col("h.bin").alias("bins"), F.col("h.n").alias("counts"))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in hist.schema if f.name in by), SERIES])
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        key, machine, batch, held, out = None, None, None, {}, []
-
-        def settle():
-            if batch is not None:
-                s = machine.push(dict(held))
-                out.append((*key, batch, s.pt, s.k, s.capped))
-            held.clear()
-
-        names = [*by, "batch_id", "pt", "k", "capped"]
+        key, machine, last = None, None, None
         for f in frames:
+            out = []
             for row in f.itertuples(index=False):
-                now = tuple(row[: len(by)])
-                if now != key or row.batch_id != batch:
-                    settle()
-                    if now != key:
-                        key, machine = now, make()
-                    batch = row.batch_id
-                held[row.bin] = row.n
-            yield pd.DataFrame(out, columns=names)
-            out.clear()
-        settle()
-        yield pd.DataFrame(out, columns=names)
-
-    ordered = hist.repartition(*by).sortWithinPartitions(*by, "batch_id", "bin") if by else hist.coalesce(1).sortWithinPartitions("batch_id", "bin")
-    return ordered.mapInPandas(run, schema)
+                if row[: len(by) + 1] != key:
+                    key, machine, last = row[: len(by) + 1], make(), PTState(None, 1, False)
+                if len(row.bins):
+                    machine.best = None  # the maximum is taken over all spans
+                    last = machine.push(dict(zip(row.bins.tolist(), row.counts.tolist(), strict=True)))
+                if row.batch_id // span == row.span:
+                    out.append((*row[: len(by)], row.batch_id, last.pt, last.k, last.capped))
+            yield pd.DataFrame(out, columns=[*by, "batch_id", "raw", "k", "capped"])
+
+    found = dealt.repartition(*by, "span").sortWithinPartitions(*by, "span", "batch_id").mapInPandas(run, schema)
+    so_far = F.max("raw").over(Window.partitionBy(*by).orderBy("batch_id"))  # a row a batch: at most MOST_BATCHES of plans.pacing
+    return found.select(*by, "batch_id", so_far.alias("pt"), "k", "capped")
+
+
+def sketched(df: DataFrame, by: list[str], p: float = 5.0, k: int = 200) -> DataFrame:
+    """(by..., batch_id, pctl): batch percentiles from mergeable sketches of a fixed size instead of exact histograms."""
+    return df.groupBy(*by, "batch_id").agg(F.expr(f"kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(ts, {k}), {p / 100}D)").alias("pctl"))
 
 
 def batch_statistics(df: DataFrame, by: list[str], p: float = 5.0) -> DataFrame:

@@ -2,8 +2,9 @@
 
 A pair of the exact interval join is found by the step-wise operator if both tuples are admitted in one step, or the right one came
 earlier and was not yet trimmed, or it came later and the left one was still open. So the paced join is the exact join with
-each side's admitting step, a look-up of the other mark at the step before, and a filter: one shuffle a side on the key,
-the ledger broadcast (a row per step)."""
+one more condition in its ON clause: each side first gets its admitting step and the marks before it from the ledger, which is
+broadcast (a row per step), and the left side the step that closes it. One shuffle a side on the key; a single match is
+an aggregate after it. Rows with null keys or times match nothing; left outer keeps such left rows."""
 
 from __future__ import annotations
 
@@ -29,40 +30,40 @@ def survives(spec: JoinSpec, extra: int = 0) -> Column:
 
 
 def paced_join(left: DataFrame, right: DataFrame, steps: DataFrame, spec: JoinSpec, extra: int = 0) -> DataFrame:
-    """l_* and r_* columns with emit_step. ``left`` and ``right`` have id, ts, seq and batch_id."""
+    """l_* and r_* columns with emit_step; semi and anti joins have l_* only. ``left`` and ``right`` have id, ts, seq and batch_id."""
     if spec.key_cap_left or spec.key_cap_right:
         raise ValueError("a replay has no key caps; fold_join does")
-    l, r = sided(admitted(left, steps, "left"), "l"), sided(admitted(right, steps, "right"), "r")
-    pairs = l.join(r, window_condition(l, r, spec)).where(survives(spec, extra))
-    done = steps.select("step", "right_pt")
-    if spec.emit == "single":
-        first = F.struct(F.greatest("l_step", "r_step").alias("at"), F.col("r_seq").alias("seq"))
-        pick = pairs.groupBy(F.col(f"l_{spec.left_id}").alias("__id")).agg(F.min_by(F.struct(*r.columns, F.greatest("l_step", "r_step").alias("emit_step")), first).alias("__r"))
-        met = l.join(pick, F.col(f"l_{spec.left_id}") == F.col("__id"), "left" if spec.how == "left_outer" else "inner")
-        out = met.select(*l.columns, *(F.col(f"__r.{c}").alias(c) for c in r.columns), F.col("__r.emit_step").alias("__at"))
-    else:
-        found = pairs.select(F.col(f"l_{spec.left_id}").alias("__id"), F.struct(*r.columns).alias("__r"))
-        met = l.join(found, F.col(f"l_{spec.left_id}") == F.col("__id"), "left" if spec.how == "left_outer" else "inner")
-        out = met.select(*l.columns, *(F.col(f"__r.{c}").alias(c) for c in r.columns), F.lit(None).cast("long").alias("__at"))
+    kinds = {"inner": "inner", "left_outer": "left", "left_semi": "left_semi", "left_anti": "left_anti"}
+    if spec.how not in kinds:
+        raise ValueError(f"a paced join can't be {spec.how}: the left stream drives it")
+    l, r = sided(closing(admitted(left, steps, "left"), steps, spec), "l"), sided(admitted(right, steps, "right"), "r")
+    on = window_condition(l, r, spec) & survives(spec, extra)
+    met = l.join(r, on, kinds[spec.how])
+    keep = [c for c in l.columns if c != "l___close"]
     # A window ends at the first step from admission on whose right mark has passed it; marks never fall, so that is the later of admission and the first step ever that passes.
-    marks = done.where("right_pt is not null").groupBy("right_pt").agg(F.min("step").alias("step"))
-    due = passing(out, marks, spec)
-    return due.withColumn("emit_step", F.coalesce("__at", F.greatest("l_step", "__close"), F.lit(-1))).drop("__at", "__close")
+    # Where none passes before the logs end, it is the step of admission.
+    end = F.greatest("l_step", "l___close").alias("emit_step")
+    if spec.how in ("left_semi", "left_anti"):
+        return met.select(*keep, end)
+    if spec.emit == "all":
+        return met.select(*keep, *r.columns, end)
+    at = F.greatest("l_step", "r_step")
+    right_side, first = F.when(F.col("r_step").isNotNull(), F.struct(*r.columns, at.alias("at"))), F.struct(at.alias("at"), "r_seq")
+    one = met.groupBy("l_step", "l_seq").agg(F.first(F.struct(*l.columns)).alias("l"), F.min_by(right_side, first).alias("r"))
+    return one.select(*(F.col(f"l.{c}").alias(c) for c in keep), *(F.col(f"r.{c}").alias(c) for c in r.columns), F.coalesce("r.at", F.greatest("l.l_step", "l.l___close")).alias("emit_step"))
 
 
-def passing(out: DataFrame, marks: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Adds the first step whose right mark is at least the row's window end (null if none is), looked up in a sorted array."""
-    table = marks.agg(F.array_sort(F.collect_list(F.struct("right_pt", "step"))).alias("__marks"))  # a row per distinct mark at most
-    rows = table.first()["__marks"]
-    due = F.col(f"l_{spec.left_ts}") + spec.bounds.upper
-    spark = out.sparkSession
-    spans = [(None if i == 0 else rows[i - 1]["right_pt"], m["right_pt"], m["step"]) for i, m in enumerate(rows)]
-    steps = spark.createDataFrame(spans, "above long, up_to long, __close long")
-    days = steps.withColumn("__slot", F.explode(F.sequence(F.floor(F.coalesce("above", "up_to") / 3600), F.floor(F.col("up_to") / 3600))))
-    at = out.withColumn("__due", due)
-    low = spans[0][1] if spans else 0
-    near = at.join(F.broadcast(days), (F.floor(F.greatest(F.col("__due"), F.lit(low)) / 3600) == F.col("__slot")) & (F.col("__due") <= F.col("up_to")) & (F.col("above").isNull() | (F.col("__due") > F.col("above"))), "left")
-    return near.drop("__due", "__slot", "above", "up_to")
+def closing(left: DataFrame, steps: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Adds ``__close``, the first step whose right mark is at least the row's window end (null if none is), looked up by hour of that end in
+    the broadcast marks (a row per distinct mark, and one more for each hour between two)."""
+    marks = steps.where("right_pt is not null").groupBy("right_pt").agg(F.min("step").alias("__close"))
+    spans = marks.withColumn("__above", F.lag("right_pt").over(Window.orderBy("right_pt")))
+    spans = spans.withColumn("__slot", F.explode(F.sequence(F.floor(F.coalesce("__above", "right_pt") / 3600), F.floor(F.col("right_pt") / 3600))))
+    least = marks.agg(F.min("right_pt").alias("__least"))
+    end = F.col(spec.left_ts) + spec.bounds.upper
+    at = left.crossJoin(F.broadcast(least)).withColumn("__end", end).withColumn("__hour", F.floor(F.greatest(end, F.col("__least")) / 3600))
+    on = (F.col("__hour") == F.col("__slot")) & (F.col("__end") <= F.col("right_pt")) & (F.col("__above").isNull() | (F.col("__end") > F.col("__above")))
+    return at.join(F.broadcast(spans), on, "left").drop("__end", "__hour", "__slot", "__above", "right_pt", "__least")
 
 
 def loss_breakdown(steps: DataFrame, left: DataFrame, right: DataFrame, spec: JoinSpec) -> DataFrame:
