@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -55,10 +56,12 @@ def dropped(df: DataFrame) -> None:
 
 
 def settled(df: DataFrame, label: str) -> DataFrame:
-    """Written; and Spark is told to let go of the shuffle files that led there."""
+    """Written; and Spark is told to let go of the shuffle files that led there, which it does soon after it has collected its garbage."""
     out = written(df, label)
-    gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
+    for _ in range(2):
+        gc.collect()
+        df.sparkSession.sparkContext._jvm.System.gc()
+        time.sleep(0.2)
     return out
 
 

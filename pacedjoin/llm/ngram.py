@@ -23,6 +23,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -38,6 +39,8 @@ from .common import by_size, dropped, settled, words_of
 END = b"\n"
 #: Tokens of a block, and of a partition of the model: what one task holds at once.
 BLOCK, PART = 1 << 20, 1 << 21
+#: The partitions are asked in so many rounds, so that the questions of one only are on disk.
+ROUNDS = 3
 U = np.uint64
 
 
@@ -106,28 +109,30 @@ class Block:
     def read(cls, columns: list[bytes]) -> Block:
         return cls(*(unpacked(c, k) for c, k in zip(columns, (np.int64, np.int64, bool, bool, np.int8, np.int64, U, np.uint32), strict=True)))
 
-    def grams(self, order: int) -> tuple[np.ndarray, list[np.ndarray]]:
-        """The sorted numbers of all n-grams, and for each length where each token's n-gram is among them; for three words -1 at first
-        tokens. The last is where the opening is."""
+    def longer(self, order: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """The numbers of the n-grams of two words, then of three, and the tokens that they end with. First tokens end none of three."""
         first, n = self.starts[:-1], len(self.at)
         ids = self.words[self.at]
-        before = np.empty_like(ids)
-        before[1:] = ids[:-1]
-        before[first] = OPENING
-        parts = [self.words, np.array([OPENING])]
-        places = [self.at.astype(np.int64)]
         if order > 1:
+            before = np.empty_like(ids)
+            before[1:] = ids[:-1]
+            before[first] = OPENING
             two = mixed(before, ids, 2)
-            u, at = np.unique(two, return_inverse=True)
-            places.append(at + sum(map(len, parts)))
-            parts.append(u)
+            yield two, np.arange(n)
         if order > 2:
             has = np.ones(n, bool)
             has[first] = False
             has = np.flatnonzero(has)
-            u, at = np.unique(mixed(two[has - 1], ids[has], 3), return_inverse=True)
-            places.append(np.full(n, -1))
-            places[2][has] = at + sum(map(len, parts))
+            yield mixed(two[has - 1], ids[has], 3), has
+
+    def grams(self, order: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        """The sorted numbers of all n-grams, and for each length where each token's n-gram is among them, -1 for none. The last is where
+        the opening is."""
+        parts, places = [self.words, np.array([OPENING])], [self.at.astype(np.int64)]
+        for x, of in self.longer(order):
+            u, at = np.unique(x, return_inverse=True)
+            places.append(np.full(len(self.at), -1))
+            places[-1][of] = at + sum(map(len, parts))
             parts.append(u)
         keys = np.concatenate(parts)
         by = np.argsort(keys, kind="stable")
@@ -151,6 +156,22 @@ class Block:
         out[places[-1]] = (self.learns & (self.skip == 0)).sum()
         return out
 
+    def asks(self, order: int, low: int, high: int) -> tuple[np.ndarray, np.ndarray]:
+        """The n-grams with numbers from ``low`` to ``high``, sorted, and how often the learning texts hold each."""
+        own = np.repeat(self.learns, np.diff(self.starts)) & self.scored()
+        keys, counts = [], []
+        words = np.append(self.words, OPENING)
+        held = np.append(np.bincount(self.at[own], minlength=len(self.words)), (self.learns & (self.skip == 0)).sum())
+        mine = (words >= U(low)) & (words <= U(high))
+        keys.append(words[mine]), counts.append(held[mine])
+        for x, of in self.longer(order):
+            mine = (x >= U(low)) & (x <= U(high))
+            u, at = np.unique(x[mine], return_inverse=True)
+            keys.append(u), counts.append(np.bincount(at[own[of[mine]]], minlength=len(u)))
+        keys, counts = np.concatenate(keys), np.concatenate(counts)
+        by = np.argsort(keys, kind="stable")
+        return keys[by], counts[by].astype(np.int64)
+
 
 COLUMNS = ["row", "doc", "named", "learns", "skip", "starts", "words", "at"]
 
@@ -195,18 +216,19 @@ def blocks(docs: DataFrame, size: int) -> DataFrame:
     return docs.mapInArrow(run, "block long, n long, " + ", ".join(f"{c} binary" for c in COLUMNS))
 
 
-def asked(table: DataFrame, order: int, parts: int) -> DataFrame:
-    """(part, block, keys, counts): what each block asks of each partition of the n-grams' numbers."""
+def asked(table: DataFrame, order: int, first: int, last: int, parts: int) -> DataFrame:
+    """(part, block, keys, counts): what each block asks of the partitions from ``first`` up to ``last`` of all ``parts``, which share the
+    n-grams' numbers in order."""
+    edges = [(i << 64) // parts for i in range(first, last + 1)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        edges = np.array([(i << 64) // parts for i in range(1, parts)], dtype=U) if parts > 1 else np.zeros(0, U)
+        inner = np.array(edges[1:-1], dtype=U)
         for batch in batches:
             for i in range(batch.num_rows):
                 x = Block.read([batch.column(2 + k)[i].as_py() for k in range(len(COLUMNS))])
-                keys, places = x.grams(order)
-                counts = x.counts(len(keys), places)
-                at = [0, *np.searchsorted(keys, edges).tolist(), len(keys)]
-                mine = [(p, a, z) for p, (a, z) in enumerate(zip(at, at[1:], strict=False)) if z > a]
+                keys, counts = x.asks(order, edges[0], edges[-1] - 1)
+                at = [0, *np.searchsorted(keys, inner).tolist(), len(keys)]
+                mine = [(first + p, a, z) for p, (a, z) in enumerate(zip(at, at[1:], strict=False)) if z > a]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([p for p, *_ in mine], pa.int32()), pa.array([batch.column(0)[i].as_py()] * len(mine), pa.int64()), pa.array([packed(ascending(keys[a:z])) for _, a, z in mine], pa.binary()), pa.array([packed(counts[a:z]) for _, a, z in mine], pa.binary())],
                     names=["part", "block", "keys", "counts"],
@@ -350,8 +372,9 @@ def score(docs: DataFrame, learns: Column, order: int = 3, prior: float = 8.0, b
     size = table.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("blocks")).first()
     parts = max(1, -(-size["n"] // part))
     shuffle = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    asks = asked(table, order, parts).repartition(max(shuffle, parts), "part").sortWithinPartitions("part", "block")
-    answers = settled(answered(asks), "answers")
+    edges = [parts * i // ROUNDS for i in range(ROUNDS + 1)]
+    rounds = [settled(answered(asked(table, order, a, z, parts).repartition(max(shuffle, z - a), "part").sortWithinPartitions("part", "block")), "answers") for a, z in zip(edges, edges[1:], strict=False) if z > a]
+    answers = reduce(DataFrame.union, rounds)
     r = answers.where("block is null").agg(F.coalesce(F.sum("total"), F.lit(0)).alias("n"), F.coalesce(F.sum("kinds"), F.lit(0)).alias("v")).first()
     root = Root(r["n"], r["v"], prior)
     texts = table.select("block", F.lit(-1).alias("part"), F.lit(None).cast("binary").alias("counts"), *COLUMNS)
@@ -359,6 +382,6 @@ def score(docs: DataFrame, learns: Column, order: int = 3, prior: float = 8.0, b
     both = texts.union(sums).repartition(max(shuffle, size["blocks"] // 8), "block").sortWithinPartitions("block", "part")
     sums = [F.sum(c.split()[0]).alias(c.split()[0]) for c in SCORES.split(", ")[3:]]
     found = settled(summed(both, order, root).groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.first("learns").alias("learns"), *sums).drop("row"), "scores")
-    for x in (table, answers):
+    for x in (table, *rounds):
         dropped(x)
     return found, root
