@@ -71,6 +71,7 @@ class AdaptivePT:
     def __post_init__(self):
         self.ring: deque[Histogram] = deque(maxlen=self.n_windows * self.k_max)
         self.known: deque[dict[int, float]] = deque(maxlen=self.n_windows * self.k_max)  # by last batch and size: windows come up again
+        self.last = PTState(None, 1, False)
 
     @property
     def reach(self) -> int:
@@ -111,14 +112,16 @@ class AdaptivePT:
         k, stats, found = 0, [], False
         for k in self.ladder():
             if self.n_windows * k > len(self.ring):
-                return PTState(self.best, k, False)
+                self.last = PTState(self.best, k, False)
+                return self.last
             stats = self.windows(k)
             found = self.ascends(stats)
             if found:
                 break
         value = stats[-1] if found else min(stats)
         self.best = value if self.best is None else max(self.best, value)
-        return PTState(self.best, k, found, not found)
+        self.last = PTState(self.best, k, found, not found)
+        return self.last
 
 
 @dataclass

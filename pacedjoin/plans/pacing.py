@@ -5,6 +5,7 @@ a row per step, small whatever the streams hold."""
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Sequence
 from dataclasses import dataclass
 
@@ -41,25 +42,65 @@ LEDGER = "step long, left_batch long, right_batch long, left_pt long, right_pt l
 Series = Sequence[tuple[int, int | None, int]]  # batch, estimate after it, k
 
 
+class Pacer:
+    """Steps one after the other as the streams' estimates come in. A step waits for data of each side that it admits and whose
+    log goes on; a log that is closed and read to its end no longer holds the other back."""
+
+    def __init__(self, upper: int, slack: int = 0, paced: bool = True):
+        self.upper, self.slack, self.paced = upper, slack, paced
+        self.queues: tuple[deque, deque] = (deque(), deque())
+        self.closed, self.marks, self.ks, self.number = [False, False], Marks(), [0, 0], 0
+
+    def feed(self, side: int, batch: int, pt: int | None, k: int) -> None:
+        """The next micro-batch of a side (0 left, 1 right), with the estimate after it."""
+        self.queues[side].append((batch, pt, k))
+
+    def close(self, side: int) -> None:
+        self.closed[side] = True
+
+    def idle(self, side: int, pt: int) -> None:
+        """A side without data has progressed all the same, by what its idle policy says."""
+        left, right = self.marks.left_pt, self.marks.right_pt
+        self.marks = Marks(max(left or pt, pt), right) if side == 0 else Marks(left, max(right or pt, pt))
+
+    def admitted(self) -> Admission:
+        return decide(self.marks, self.upper, self.slack) if self.paced else Admission(True, True)
+
+    def waits(self) -> list[int]:
+        """The sides whose data the next step waits for."""
+        go = self.admitted()
+        return [side for side, on in enumerate((go.left, go.right)) if on and not self.queues[side] and not self.closed[side]]
+
+    def step(self) -> tuple | None:
+        """A row of the ledger, or None if it waits or both logs are read."""
+        has = [bool(q) for q in self.queues]
+        if self.waits() or not any(has):
+            return None
+        go = self.admitted()
+        run = [go.left and has[0], go.right and has[1]]
+        if not any(run):
+            if not all(x or c for x, c in zip(has, self.closed, strict=True)):
+                return None
+            run = has
+        self.number += 1
+        batches, pts = [None, None], [self.marks.left_pt, self.marks.right_pt]
+        for side in (0, 1):
+            if run[side]:
+                batches[side], pt, self.ks[side] = self.queues[side].popleft()
+                pts[side] = pt if pts[side] is None or pt is None else max(pt, pts[side])
+        self.marks = Marks(*pts)
+        return (self.number, *batches, *pts, *self.ks, "none" if all(run) else "right" if run[0] else "left")
+
+
 def interleave(left: Series, right: Series, upper: int, slack: int = 0, paced: bool = True) -> list[tuple]:
-    """Steps until both logs are read. A log read to its end no longer holds the other back."""
-    i = j = step = 0
-    marks, ks, out = Marks(), [0, 0], []
-    while i < len(left) or j < len(right):
-        go = decide(marks, upper, slack) if paced else Admission(True, True)
-        l, r = go.left and i < len(left), go.right and j < len(right)
-        if not (l or r):
-            l, r = i < len(left), j < len(right)
-        step += 1
-        lb, rb, lp, rp = None, None, marks.left_pt, marks.right_pt
-        if l:
-            lb, lp, ks[0] = left[i]
-            i += 1
-        if r:
-            rb, rp, ks[1] = right[j]
-            j += 1
-        marks = Marks(lp, rp)
-        out.append((step, lb, rb, lp, rp, ks[0], ks[1], "none" if l and r else "right" if l else "left"))
+    """All steps of two finished logs."""
+    pacer, out = Pacer(upper, slack, paced), []
+    for side, series in enumerate((left, right)):
+        for row in series:
+            pacer.feed(side, *row)
+        pacer.close(side)
+    while (row := pacer.step()) is not None:
+        out.append(row)
     return out
 
 

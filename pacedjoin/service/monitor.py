@@ -60,5 +60,8 @@ class IdlePolicy:
             return float("inf")
         if arrived or side not in self.seen:
             self.seen[side] = now
-        silent = now - self.seen[side]
+        return self.progress(pt, now - self.seen[side])
+
+    def progress(self, pt: int | None, silent: float) -> float | None:
+        """The estimate of a side that has been silent for so many seconds."""
         return pt if pt is None or silent < self.timeout else pt + silent

@@ -12,16 +12,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def write_topic(df: DataFrame, path: str, key: tuple[str, ...]) -> None:
-    """From columns key..., id, ts, seq and batch_id. Rows go on the wire as one JSON key, id and time."""
+def append_topic(df: DataFrame, path: str, key: tuple[str, ...], bin_seconds: int = 1) -> None:
+    """More micro-batches of a topic, from columns key..., id, ts, seq and batch_id. Rows go on the wire as one JSON key, id and time; their
+    batches' histograms, of bins as wide as said, go into the manifest when the rows are there, which readers see then."""
     null = F.lit(False)
     for k in key:
         null = null | F.col(k).isNull()
     wire = df.select("batch_id", "seq", F.when(~null, F.to_json(F.struct(*key))).alias("key"), F.col("id").cast("long").alias("id"), F.col("ts").cast("long").alias("ts"))
-    wire.repartition("batch_id").sortWithinPartitions("batch_id", "seq").write.partitionBy("batch_id").parquet(f"{path}/rows")
-    hist = df.groupBy("batch_id", F.col("ts").cast("long").alias("bin")).agg(F.count("*").alias("n"))
-    manifest = hist.groupBy("batch_id").agg(F.sum("n").alias("rows"), F.min("bin").alias("least"), F.max("bin").alias("most"), F.map_from_entries(F.array_sort(F.collect_list(F.struct("bin", "n")))).alias("histogram"))
-    manifest.select("batch_id", F.to_json(F.struct("batch_id", "rows", "least", "most", "histogram")).alias("value")).repartition(1, "batch_id").sortWithinPartitions("batch_id").select("value").write.text(f"{path}/manifest")
+    wire.repartition("batch_id").sortWithinPartitions("batch_id", "seq").write.mode("append").partitionBy("batch_id").parquet(f"{path}/rows")
+    time = F.col("ts").cast("long")
+    hist = df.groupBy("batch_id", (F.floor(time / bin_seconds) * bin_seconds).alias("bin")).agg(F.count("*").alias("n"), F.min(time).alias("least"), F.max(time).alias("most"))
+    bins = F.collect_list(F.when(F.col("bin").isNotNull(), F.struct("bin", "n")))
+    manifest = hist.groupBy("batch_id").agg(F.sum("n").alias("rows"), F.min("least").alias("least"), F.max("most").alias("most"), F.map_from_entries(F.array_sort(bins)).alias("histogram"))
+    manifest.select("batch_id", F.to_json(F.struct("batch_id", "rows", "least", "most", "histogram")).alias("value")).repartition(1, "batch_id").sortWithinPartitions("batch_id").select("value").write.mode("append").text(f"{path}/manifest")
+
+
+def close_topic(spark: SparkSession, path: str) -> None:
+    """Nothing more will come."""
+    spark.createDataFrame([(json.dumps({"end": True}),)], "value string").coalesce(1).write.mode("append").text(f"{path}/manifest")
+
+
+def write_topic(df: DataFrame, path: str, key: tuple[str, ...], bin_seconds: int = 1) -> None:
+    """A finished topic."""
+    append_topic(df, path, key, bin_seconds)
+    close_topic(df.sparkSession, path)
 
 
 @dataclass(frozen=True)
@@ -38,11 +52,17 @@ def read_manifest(spark: SparkSession, path: str) -> list[Segment]:
     out = []
     for r in spark.read.text(f"{path}/manifest").toLocalIterator():
         d = json.loads(r["value"])
-        out.append(Segment(d["batch_id"], d["rows"], d["least"], d["most"], {int(k): v for k, v in d["histogram"].items()}))
+        if "end" not in d:
+            out.append(Segment(d["batch_id"], d["rows"], d.get("least"), d.get("most"), {int(k): v for k, v in d["histogram"].items()}))
     return sorted(out, key=lambda s: s.batch_id)
 
 
 def read_from(spark: SparkSession, path: str, position: int = 0, since: int | None = None) -> DataFrame:
-    """Rows from a micro-batch on, or of the segments that may hold times since then: pruned by folder, then by row."""
+    """Rows from a micro-batch on; with ``since``, those not older, read from the segments that may hold some: the manifest's spans of
+    times choose the folders, and a filter the rows."""
     df = spark.read.parquet(f"{path}/rows").where(F.col("batch_id") >= position)
-    return df if since is None else df.where(F.col("ts") >= since)
+    if since is None:
+        return df
+    may = F.from_json("value", "batch_id long, most long")
+    segments = spark.read.text(f"{path}/manifest").select(may.alias("s")).where(F.col("s.most") >= since).select("s.batch_id")
+    return df.join(F.broadcast(segments), "batch_id", "left_semi").where(F.col("ts") >= since)  # a number a micro-batch; folders are pruned by them

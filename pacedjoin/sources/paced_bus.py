@@ -1,18 +1,21 @@
-"""Streaming source that reads two topics at the pace their progress allows.
+"""Streaming source that reads two topics at the pace their progress allows, for as long as they grow.
 
-Planning happens on the driver once per micro-batch, from the manifests alone: the estimates decide which side advances, and
-the decision is in the offset before the batch runs, so a replayed batch reads the same rows. Each row carries the marks
-that stood before its step, and a carrier time that Spark's watermark follows: the least of both marks, aligned."""
+Planning happens on the driver once per micro-batch, from what has come to the manifests since: the estimates decide which side
+advances. Steps follow from the segments' order alone, so a replayed batch reads the same rows and a restarted reader plans the
+same steps; where an idle side was moved on, that is in the offset. Each row carries the marks that stood before its step, and
+a carrier time that Spark's watermark follows: the least of both marks, aligned."""
 
 from __future__ import annotations
 
 import json
+import time
 from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceStreamReader, InputPartition
 
 from ..functions.progress import AdaptivePT, Percentile
-from ..plans.pacing import interleave
+from ..plans.pacing import Pacer
+from ..service.monitor import IdlePolicy
 
 SCHEMA = "key string, side int, id long, ts long, seq long, step long, left_before long, right_before long, carrier timestamp"
 END = 4_102_444_800  # after every event: the carrier when both logs are read
@@ -23,33 +26,99 @@ class Slice(InputPartition):
         self.path, self.batch, self.side, self.step, self.left, self.right, self.carrier = path, batch, side, step, left, right, carrier
 
 
+class NewSegments:
+    """What has come to the topics' manifests since the last look: each manifest file is read once."""
+
+    def __init__(self, paths: tuple[str, str]):
+        self.paths, self.seen, self.end = paths, (set(), set()), [False, False]
+
+    def ended(self, side: int) -> bool:
+        return self.end[side]
+
+    def __call__(self, side: int) -> Iterator[tuple[int, dict[int, int]]]:
+        import pyarrow.fs as fs
+
+        system, path = fs.FileSystem.from_uri(f"{self.paths[side]}/manifest")
+        for f in sorted(system.get_file_info(fs.FileSelector(path, allow_not_found=True)), key=lambda f: f.path):
+            if f.path in self.seen[side] or not f.base_name.startswith("part-"):
+                continue
+            self.seen[side].add(f.path)
+            with system.open_input_stream(f.path) as lines:
+                for line in lines.read().decode().splitlines():
+                    d = json.loads(line)
+                    if "end" in d:
+                        self.end[side] = True
+                    else:
+                        yield d["batch_id"], {int(k): v for k, v in d["histogram"].items()}
+
+
 class PacedReader(DataSourceStreamReader):
-    """Options: left, right (topic folders), manifests (JSON of both sides' [batch, histogram] lists), upper, p, windows, k_max, slack,
-    steps (how many steps a micro-batch takes)."""
+    """Options: left, right (topic folders), upper, p, windows, k_max, slack, steps (how many steps a micro-batch takes), idle (seconds after
+    which a side without data counts as progressing with the clock; never if not given). ``segments`` reads the manifests'
+    new files; tests give their own."""
 
-    def __init__(self, options: dict):
+    def __init__(self, options: dict, segments=None, clock=time.monotonic):
         self.paths = (options["left"], options["right"])
-        upper, p = int(options["upper"]), float(options.get("p", 5))
-        series = []
-        for side in json.loads(options["manifests"]):
-            machine = AdaptivePT(Percentile(p), int(options.get("windows", 5)), int(options.get("k_max", 100)))
-            states = [(b, machine.push({int(k): v for k, v in h.items()})) for b, h in side]
-            series.append([(b, None if s.pt is None else int(s.pt), s.k) for b, s in states])
-        self.ledger = interleave(series[0], series[1], upper, int(options.get("slack", 0)))
-        self.upper, self.stride, self.at = upper, int(options.get("steps", 8)), 0
+        p, self.upper = float(options.get("p", 5)), int(options["upper"])
+        make = lambda: AdaptivePT(Percentile(p), int(options.get("windows", 5)), int(options.get("k_max", 100)))
+        self.machines, self.pacer = (make(), make()), Pacer(self.upper, int(options.get("slack", 0)))
+        self.segments, self.clock = segments or NewSegments(self.paths), clock
+        self.policy = IdlePolicy(int(options["idle"])) if options.get("idle") else None
+        self.heard, self.moved, self.held = [clock(), clock()], [], ({}, {})
+        self.ledger: list[tuple] = []
+        self.stride, self.at, self.next = int(options.get("steps", 8)), 0, [None, None]
+
+    def __getstate__(self) -> dict:
+        return {}  # tasks read slices, which say all they need
+
+    def read_on(self, upto: int) -> None:
+        """Steps as far as the segments there are allow, up to a number."""
+        for side in (0, 1):
+            for batch, histogram in self.segments(side):
+                self.held[side][batch] = histogram
+                self.heard[side] = self.clock()
+            for batch in sorted(self.held[side]):
+                if self.next[side] is not None and batch != self.next[side] and not self.segments.ended(side):
+                    break  # one before it has still to come
+                self.next[side] = batch + 1
+                state = self.machines[side].push(h) if (h := self.held[side].pop(batch)) else self.machines[side].last
+                self.pacer.feed(side, batch, None if state.pt is None else int(state.pt), state.k)
+            if self.segments.ended(side) and not self.held[side]:
+                self.pacer.close(side)
+        while len(self.ledger) < upto:
+            for step, side, pt in self.moved:
+                if step == len(self.ledger):
+                    self.pacer.idle(side, pt)
+            row = self.pacer.step()
+            if row is None:
+                break
+            self.ledger.append(row)
+
+    def over(self) -> bool:
+        return all(self.pacer.closed) and not any(self.pacer.queues)
 
     def initialOffset(self) -> dict:
-        return {"step": 0}
+        return {"step": 0, "moved": []}
 
     def latestOffset(self) -> dict:
-        self.at = min(self.at + self.stride, len(self.ledger) + 1)
-        return {"step": self.at}
+        self.read_on(self.at + self.stride)
+        if self.policy and len(self.ledger) == self.at:
+            for side in self.pacer.waits():
+                mark = (self.pacer.marks.left_pt, self.pacer.marks.right_pt)[side]
+                on = self.policy.progress(mark, self.clock() - self.heard[side])
+                if mark is not None and on > mark:
+                    self.moved.append([len(self.ledger), side, int(on)])
+            self.read_on(self.at + self.stride)
+        self.at = min(self.at + self.stride, len(self.ledger) + self.over())
+        return {"step": self.at, "moved": self.moved}
 
     def carrier(self, left: int | None, right: int | None) -> int:
         return 1 if left is None or right is None else max(1, min(left, right - self.upper))  # what is not above the first watermark, 0, would count as late
 
     def partitions(self, start: dict, end: dict) -> list[Slice]:
         self.at = max(self.at, end["step"])  # after a restart this comes before the next latestOffset
+        self.moved = max(self.moved, end.get("moved", []), key=len)
+        self.read_on(end["step"])
         out = []
         for i in range(start["step"], min(end["step"], len(self.ledger))):
             step, lb, rb, *_ = self.ledger[i]

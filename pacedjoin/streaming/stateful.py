@@ -6,16 +6,16 @@ watermark's lag, and state is bounded by the window and the pace."""
 
 from __future__ import annotations
 
-import json
 import uuid
 from collections.abc import Iterator
+from itertools import groupby
 
 from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..service.recovery import shared_dir
-from ..sources.bus import read_manifest, write_topic
+from ..sources.bus import write_topic
 from ..sources.paced_bus import PacedBus
 from ..spec import JoinSpec
 
@@ -24,10 +24,12 @@ ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvide
 
 
 class PacedJoinProcessor(StatefulProcessor):
-    """``right``: tuples of the key that may still match; ``waiting``: left tuples whose window is open."""
+    """``right``: tuples of the key that may still match; ``waiting``: left tuples whose window is open. Both are in order of arrival, and the
+    work of a step is in the order that :mod:`pacedjoin.operators.fold` fixes."""
 
-    def __init__(self, lower: int, upper: int, outer: bool):
-        self.lower, self.upper, self.outer = lower, upper, outer
+    def __init__(self, spec: JoinSpec):
+        self.lower, self.upper, self.outer, self.single = spec.bounds.lower, spec.bounds.upper, spec.how == "left_outer", spec.emit == "single"
+        self.caps = spec.key_cap_left, spec.key_cap_right
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -36,25 +38,43 @@ class PacedJoinProcessor(StatefulProcessor):
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[Row]:
         right, waiting = [list(r) for r in self.right.get()], [list(w) for w in self.waiting.get()]
-        # Within a step, right tuples enter first.
-        for row in sorted(rows, key=lambda r: (r.step, r.side, r.seq)):
-            if row.side == 0:
-                right.append([row.id, row.ts, row.step])
-                for w in waiting:
-                    late = row.step > w[2] and row.right_before is not None and row.right_before >= w[1] + self.upper
-                    if w[1] + self.lower <= row.ts <= w[1] + self.upper and not late:
-                        w[3] = True
-                        yield Row(l_id=w[0], r_id=row.id)
-            else:
-                hit = False
-                for i, ts, step in right:
-                    gone = step < row.step and row.left_before is not None and ts < row.left_before + self.lower
-                    if row.ts + self.lower <= ts <= row.ts + self.upper and not gone:
-                        hit = True
-                        yield Row(l_id=row.id, r_id=i)
-                waiting.append([row.id, row.ts, row.step, hit])
+        for step, rows in groupby(sorted(rows, key=lambda r: (r.step, r.side, r.seq)), key=lambda r: r.step):
+            rows = list(rows)
+            left_before, right_before = rows[0].left_before, rows[0].right_before
+            # What the marks before this step trimmed and closed.
+            if left_before is not None:
+                right = [r for r in right if r[1] >= left_before + self.lower]
+            if right_before is not None:
+                yield from self.ended([w for w in waiting if w[1] + self.upper <= right_before])
+                waiting = [w for w in waiting if w[1] + self.upper > right_before]
+            fresh = [[r.id, r.ts, step] for r in rows if r.side == 0]
+            for r in fresh:
+                right.append(r)
+                if self.caps[1] and len(right) > self.caps[1]:
+                    right.pop(0)
+            fresh = [r for r in fresh if any(r is x for x in right)] if self.caps[1] else fresh
+            come = []
+            for row in (r for r in rows if r.side == 1):
+                hits = [i for i, ts, _ in right if row.ts + self.lower <= ts <= row.ts + self.upper]
+                yield from (Row(l_id=row.id, r_id=i) for i in (hits[:1] if self.single else hits))
+                if not (hits and self.single):
+                    come.append([row.id, row.ts, step, bool(hits)])
+            for w in list(waiting):
+                hits = [i for i, ts, _ in fresh if w[1] + self.lower <= ts <= w[1] + self.upper]
+                w[3] = w[3] or bool(hits)
+                yield from (Row(l_id=w[0], r_id=i) for i in (hits[:1] if self.single else hits))
+                if hits and self.single:
+                    waiting.remove(w)
+            for w in come:
+                waiting.append(w)
+                if self.caps[0] and len(waiting) > self.caps[0]:
+                    yield from self.ended([waiting.pop(0)])
         self.keep(right, waiting)
 
+    def ended(self, rows: list) -> Iterator[Row]:
+        if self.outer:
+            yield from (Row(l_id=w[0], r_id=None) for w in rows if not w[3])
+
     def keep(self, right: list, waiting: list) -> None:
         for state, rows in ((self.right, right), (self.waiting, waiting)):
             if rows:
@@ -70,39 +90,47 @@ class PacedJoinProcessor(StatefulProcessor):
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[Row]:
         horizon = timerValues.getCurrentWatermarkInMs() // 1000
         waiting = [list(w) for w in self.waiting.get()]
-        for w in waiting:
-            if w[1] <= horizon and not w[3] and self.outer:
-                yield Row(l_id=w[0], r_id=None)
+        yield from self.ended([w for w in waiting if w[1] <= horizon])
         self.keep([list(r) for r in self.right.get() if r[1] - self.lower > horizon], [w for w in waiting if w[1] > horizon])
 
     def close(self) -> None:
         pass
 
 
-def live_join(spark: SparkSession, left: DataFrame, right: DataFrame, spec: JoinSpec, steps: int = 16) -> DataFrame:
-    """Both logs as topics, read at their pace and joined live until they end; (l_id, r_id) of what was written.
-    Tuples without a key or time never reach the state: left outer adds their rows beside it."""
-    if spec.emit != "all" or spec.key_cap_left or spec.key_cap_right:
-        raise ValueError("a live join emits all matches and has no key caps; fold_join does both")
-    root = f"{shared_dir(spark)}/live-{uuid.uuid4().hex}"
-    for name, df in (("left", left), ("right", right)):
-        write_topic(df, f"{root}/{name}", spec.key)
-    manifests = json.dumps([[[s.batch_id, s.histogram] for s in read_manifest(spark, f"{root}/{n}")] for n in ("left", "right")])
+def live_flow(spark: SparkSession, root: str, spec: JoinSpec, steps: int = 16, idle: int | None = None) -> DataFrame:
+    """The streaming join of the topics ``left`` and ``right`` under ``root``: (l_id, r_id), in append mode. Tuples without a key or time never
+    reach a key's state: left outer gives their rows beside it."""
+    if spec.how not in ("inner", "left_outer"):
+        raise ValueError(f"a live join can't be {spec.how}")
     spark.dataSource.register(PacedBus)
+    rows = spark.readStream.format("paced_bus").option("left", f"{root}/left").option("right", f"{root}/right").option("upper", spec.bounds.upper).option("p", spec.percentile).option("slack", spec.slack).option("steps", steps)
+    rows = (rows.option("idle", idle) if idle else rows).load()
+    keyed = rows.withColumn("key", F.when(F.col("ts").isNotNull(), F.col("key"))).withColumn("key", F.coalesce("key", F.lit(""))).withWatermark("carrier", "1 millisecond")
+    return keyed.where("side >= 0 or key = ''").groupBy("key").transformWithState(PacedGuard(spec), OUT, "Append", "eventTime")
+
+
+def started(spark: SparkSession, root: str, spec: JoinSpec, **options):
+    """The running query, which writes to ``out`` under ``root`` and goes on from its checkpoint there."""
     before = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
     try:
-        rows = spark.readStream.format("paced_bus").option("left", f"{root}/left").option("right", f"{root}/right").option("manifests", manifests).option("upper", spec.bounds.upper).option("p", spec.percentile).option("slack", spec.slack).option("steps", steps).load()
-        keyed = rows.withColumn("key", F.coalesce("key", F.lit(""))).withWatermark("carrier", "1 millisecond")
-        flow = keyed.where("side >= 0 or key = ''").groupBy("key").transformWithState(PacedGuard(spec.bounds.lower, spec.bounds.upper, spec.how == "left_outer"), OUT, "Append", "eventTime")
-        run = flow.writeStream.format("parquet").option("path", f"{root}/out").option("checkpointLocation", f"{root}/checkpoint").trigger(processingTime="0 seconds").start()
-        run.processAllAvailable()
-        run.stop()
+        flow = live_flow(spark, root, spec, **options)
+        return flow.writeStream.format("parquet").option("path", f"{root}/out").option("checkpointLocation", f"{root}/checkpoint").trigger(processingTime="0 seconds").start()
     finally:
         if before is None:
             spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
         else:
             spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+
+
+def live_join(spark: SparkSession, left: DataFrame, right: DataFrame, spec: JoinSpec, steps: int = 16) -> DataFrame:
+    """Both finished logs as topics, read at their pace and joined live until they end; (l_id, r_id) of what was written."""
+    root = f"{shared_dir(spark)}/live-{uuid.uuid4().hex}"
+    for name, df in (("left", left), ("right", right)):
+        write_topic(df, f"{root}/{name}", spec.key)
+    run = started(spark, root, spec, steps=steps)
+    run.processAllAvailable()
+    run.stop()
     return spark.read.schema(OUT).parquet(f"{root}/out")
 
 
