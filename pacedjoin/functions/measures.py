@@ -28,21 +28,22 @@ def sweep(pairs: DataFrame, left: DataFrame, hours: list[int]) -> DataFrame:
     return per.groupBy("hours").agg(F.count_distinct("l_id").alias("matched"), F.count("*").alias("pairs"), F.round(100.0 * F.count_distinct("l_id") / F.lit(total), 3).alias("rate"))
 
 
-def peak_window_rows(right: DataFrame, hours: list[int], upper: int) -> DataFrame:
-    """(hours, peak_rows): most right rows held at a time, each from its arrival until the window has passed it. Per-second sums first,
-    then running sums inside days that start from the days before."""
-    dealt = right.select("arrival", "ts", F.explode(F.array(*map(F.lit, hours))).alias("hours"))
-    moves = dealt.select("hours", F.col("arrival").alias("at"), F.lit(1).alias("d")).union(dealt.select("hours", F.col("ts") + 3600 * F.col("hours") + upper, F.lit(-1)))
+def peak_window(right: DataFrame, hours: list[int], upper: int, size: str) -> DataFrame:
+    """(hours, peak): most that right rows of these sizes take at a time, each from its arrival until the window has passed it. Per-second
+    sums first, then running sums inside days that start from the days before."""
+    dealt = right.select("arrival", "ts", F.col(size).cast("long").alias("size"), F.explode(F.array(*map(F.lit, hours))).alias("hours"))
+    moves = dealt.select("hours", F.col("arrival").alias("at"), F.lit(1).alias("d"), "size").union(dealt.select("hours", F.col("ts") + 3600 * F.col("hours") + upper, F.lit(-1), -F.col("size")))
     # Leaving comes before arriving within a second, as in an order by (time, change).
-    sums = moves.groupBy("hours", "at", "d").agg(F.sum("d").alias("change")).withColumn("day", F.floor(F.col("at") / DAY))
+    sums = moves.groupBy("hours", "at", "d").agg(F.sum("size").alias("change")).withColumn("day", F.floor(F.col("at") / DAY))
     days = sums.groupBy("hours", "day").agg(F.sum("change").alias("n")).withColumn("before", F.coalesce(F.sum("n").over(Window.partitionBy("hours").orderBy("day").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     w = Window.partitionBy("hours", "day").orderBy("at", "d").rowsBetween(Window.unboundedPreceding, 0)
     held = sums.join(F.broadcast(days.select("hours", "day", "before")), ["hours", "day"]).withColumn("held", F.sum("change").over(w) + F.col("before"))  # a row per day
-    return held.groupBy("hours").agg(F.max("held").cast("long").alias("peak_rows"))
+    return held.groupBy("hours").agg(F.max("held").cast("long").alias("peak"))
 
 
-def delta_points(one: float, other: float) -> float:
-    return round(one - other, 2)
+def peak_window_rows(right: DataFrame, hours: list[int], upper: int) -> DataFrame:
+    """(hours, peak_rows): most right rows held at a time."""
+    return peak_window(right.withColumn("__one", F.lit(1)), hours, upper, "__one").withColumnRenamed("peak", "peak_rows")
 
 
 def success_by_hour(out: DataFrame) -> DataFrame:

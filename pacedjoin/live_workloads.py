@@ -1,23 +1,21 @@
-"""Workloads of the live operator."""
+"""Workloads of the live operator: its rows are those of the SQL, and so of the replay."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from .pacing_workloads import LEFT_OUTER, ledger, logs
-from .plans import replay
+from .pacing_workloads import LEFT_OUTER, SINGLE, TAIL, logs
 from .streaming.stateful import live_join
-from .workloads import query
+from .workloads import PACED, query
 
 
-@query("paced_stateful")
+@query("paced_stateful", f"{PACED}{TAIL} select p.id as l_id, x.r_id from pl p left join pairs x on x.l_id = p.id")
 def paced_stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The live operator over both topics, against the replay: rows of each kind (all are the same)."""
-    l, r = logs(spark, sf_dir)
-    live = live_join(spark, l, r, LEFT_OUTER)
-    plan = replay.paced_join(l, r, ledger(spark, l, r), LEFT_OUTER).select("l_id", "r_id")
-    sides = live.select("l_id", "r_id", F.lit(1).alias("a"), F.lit(0).alias("b")).union(plan.select("l_id", "r_id", F.lit(0), F.lit(1)))
-    met = sides.groupBy("l_id", "r_id").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
-    kind = F.when(F.col("a") == F.col("b"), "same").when(F.col("a") > F.col("b"), "live_only").otherwise("replay_only")
-    return met.groupBy(kind.alias("kind")).agg(F.count("*").alias("rows"))
+    """The live operator over both topics until they end."""
+    return live_join(spark, *logs(spark, sf_dir), LEFT_OUTER)
+
+
+@query("live_single", f"{PACED}{TAIL}, one as (select *, row_number() over (partition by l_id order by greatest(sl, sr), r_seq) as n from pairs) select p.id as l_id, x.r_id from pl p left join one x on x.l_id = p.id and x.n = 1")
+def live_single(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One match a left tuple, given out when it is found."""
+    return live_join(spark, *logs(spark, sf_dir), SINGLE)

@@ -12,11 +12,6 @@ def classify(ts: Column, now: Column, max_past: int = PAST, max_future: int = FU
     return F.when(ts > now + max_future, "too_new").when(ts < now - max_past, "too_old").otherwise("ok")
 
 
-def behind_window(ts: Column, left_pt: Column, bounds) -> Column:
-    """A left tuple whose whole window lies below what the right side still keeps."""
-    return ts + bounds.upper < left_pt + bounds.lower
-
-
 def exclude_from_pt(df: DataFrame, max_future: int = FUTURE) -> DataFrame:
     return df.where(F.col("ts") <= F.col("arrival") + max_future)
 
@@ -27,5 +22,12 @@ def split(df: DataFrame, side: str) -> DataFrame:
     return df.withColumn("verdict", verdict).withColumn("fate", F.when(F.col("verdict") == "ok", "join").otherwise("emit_null" if side == "left" else "drop"))
 
 
+def guarded(df: DataFrame, side: str) -> DataFrame:
+    """What a paced or live join should get: a bad left tuple loses its time, so that it moves no estimate, matches nothing and leaves
+    with a null row; bad right tuples go."""
+    ok = classify(F.col("ts"), F.col("arrival")) == "ok"
+    return df.withColumn("ts", F.when(ok, F.col("ts"))) if side == "left" else df.where(ok)
+
+
 def split_counts(df: DataFrame, side: str) -> DataFrame:
     return split(df, side).groupBy("verdict", "fate").agg(F.count("*").alias("n"))

@@ -123,12 +123,22 @@ def udaf_stat(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- codec, recovery, registry, native
 
 
-@query("codec_roundtrip")
-def codec_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Payloads of the window by each codec: raw and packed bytes, and how many came back intact."""
+def packed_window(spark: SparkSession, sf_dir: str) -> DataFrame:
     return codec.ratios(A.events(spark, sf_dir).repartition(4, "user_id"), "props")
 
 
+@query("codec_roundtrip", "select kind, count(*) as payloads, cast(sum(strlen(props)) as bigint) as raw, count(*) as intact from events, (select unnest(['none', 'zstd', 'zstd_dict']) as kind) k group by 1")
+def codec_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Payloads of the window by each codec, and how many came back intact."""
+    return packed_window(spark, sf_dir).select("kind", "payloads", "raw", "intact")
+
+
+@query("codec_ratio")
+def codec_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How much smaller each codec makes the window's payloads."""
+    return packed_window(spark, sf_dir).select("kind", F.round(F.col("raw") / F.col("packed"), 3).alias("ratio"))
+
+
 @query("registry_join", f"with {TWIN} select l.id as l_id, r.id as r_id from tl l join tr r on {EXACT_ON}")
 def registry_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every joinable tuple kept for good: complete, at the price of a store that only grows."""

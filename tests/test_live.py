@@ -12,8 +12,8 @@ from pacedjoin.workloads import QUERIES
 
 
 def test_live_rows_equal_the_replay(spark, sf):
-    got = {r["kind"]: r["rows"] for r in QUERIES["paced_stateful"](spark, sf).collect()}
-    assert set(got) == {"same"} and got["same"] > 1000
+    live, plan = (ids(QUERIES[name](spark, sf)) for name in ("paced_stateful", "paced_left_all"))
+    assert live == plan and len(live) > 1000
 
 
 def small_logs(spark, n=240):
