@@ -7,16 +7,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pacedjoin.llm import langid, leaks, linedups, minhash, packing
-from pacedjoin.llm.common import crc_mod, table, written
+from pacedjoin.llm.common import crc_mod, dropped, free, table, written
 
 
 def hidden(docs: DataFrame, *names: str) -> DataFrame:
     """``docs`` with columns of these names set aside under others, for a stage that uses them."""
-    return docs.withColumnsRenamed({c: f"__own_{c}" for c in names})
+    return docs.withColumnsRenamed({c: free(docs, f"__own_{c}") for c in names})
 
 
 def shown(out: DataFrame, docs: DataFrame, *names: str) -> DataFrame:
-    return out.select(*(F.col(f"__own_{c}").alias(c) if c in names else F.col(c) for c in docs.columns))
+    return out.select(*(F.col(free(docs, f"__own_{c}")).alias(c) if c in names else F.col(c) for c in docs.columns))
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -63,7 +63,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
         docs = written(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        if before is not None:
+            dropped(before)
+        before = docs
     return docs

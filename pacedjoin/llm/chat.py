@@ -92,58 +92,83 @@ def segments(rows: DataFrame, template: Template = INSTRUCT) -> DataFrame:
 
 
 class Reader:
-    """Reads turns back from formatted text, which it is fed piece by piece: roles from markers, texts unescaped."""
+    """Reads turns back from formatted text, which it is fed in any pieces: roles from markers, texts unescaped. It holds what
+    has come of the turn that is open."""
 
     def __init__(self, template: Template):
         self.opening = {t.before: (r, t) for r, t in template.turns.items()}
         self.other = template.other
-
-    def turn(self, before: str, text: str, after: str) -> tuple[str, str, bool]:
-        if before in self.opening:
-            role, shape = self.opening[before]
-        else:
-            head, tail = self.other.before.split("%s")
-            if not (before.startswith(head) and before.endswith(tail)):
-                raise ValueError(f"no turn opens with {before!r}")
-            role, shape = unescape(before[len(head) : len(before) - len(tail)]), self.other
-        if after != shape.after:
-            raise ValueError(f"a turn of {role!r} closes with {after!r}")
-        return role, unescape(text), shape.loss
-
-
-DIGESTS = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
+        self.held, self.open = "", None  # the text not read yet; role, shape and pieces of the open turn
+
+    def feed(self, piece: str) -> Iterator[tuple[str, str]]:
+        """(role, text) of the turns that end in the piece."""
+        self.held += piece
+        while self.held:
+            if self.open is None:
+                found = self.opened()
+                if found is None:
+                    return
+                self.open = found
+            role, shape = self.open
+            end = self.held.find(shape.after)
+            if end < 0:
+                return
+            text, self.held, self.open = self.held[:end], self.held[end + len(shape.after) :], None
+            yield role, unescape(text)
+
+    def opened(self) -> tuple[str, Turn] | None:
+        """The turn that the text opens with, whose marker goes; None if more has to come."""
+        for before, found in self.opening.items():
+            if self.held.startswith(before):
+                self.held = self.held[len(before) :]
+                return found
+        head, tail = self.other.before.split("%s")
+        if self.held.startswith(head) and (end := self.held.find(tail, len(head))) >= 0:
+            role, self.held = unescape(self.held[len(head) : end]), self.held[end + len(tail) :]
+            return role, self.other
+        if not any(x.startswith(self.held) for x in self.opening) and not self.held.startswith(head) and not head.startswith(self.held):
+            raise ValueError(f"no turn opens with {self.held[:40]!r}")
+        return None
+
+    def close(self) -> None:
+        if self.held or self.open:
+            raise ValueError("the text ends within a turn")
+
+
+DIGESTS = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long, n_invalid long"
 
 
 def digests(formatted: DataFrame, template: Template = INSTRUCT) -> DataFrame:
-    """A row per conversation, read back from :func:`segments`' output in its order."""
+    """A row per conversation from :func:`segments`' output in its order: turns read back from the running text alone, whatever its
+    segments; what is learnt from the segments under the loss mask; and how many turns did not follow the template's order."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        reader, names = Reader(template), [c.split()[0] for c in DIGESTS.split(", ")]
-        conv, held, begun, state = None, [], False, [0, hashlib.sha256(), 0, hashlib.sha256(), 0]
+        names = [c.split()[0] for c in DIGESTS.split(", ")]
+        conv, reader, n, turns, learnt, said, chars, wrong = None, None, 0, None, 0, None, 0, 0
 
-        def row():
-            return (conv, state[0], state[1].hexdigest(), state[2], state[3].hexdigest(), state[4])
+        def row() -> dict:
+            reader.close()
+            return dict(zip(names, (conv, n, turns.hexdigest(), learnt, said.hexdigest(), chars, wrong), strict=True))
 
         for b in batches:
             out = []
-            for c, text in zip(b.column(0).to_pylist(), b.column(4).to_pylist(), strict=True):
-                if begun and c != conv:
-                    out.append(row())
-                if not begun or c != conv:
-                    conv, begun, state = c, True, [0, hashlib.sha256(), 0, hashlib.sha256(), 0]
-                state[4] += len(text)
-                held.append(text)
-                if len(held) == 3:
-                    role, said, loss = reader.turn(*held)
-                    held.clear()
-                    state[0] += 1
-                    state[1].update(f"{role}\n{said}\n".encode("utf-8", "surrogatepass"))
-                    if loss:
-                        state[2] += len(said)
-                        state[3].update(said.encode("utf-8", "surrogatepass"))
+            for c, kind, text, loss, valid in zip(*(b.column(k).to_pylist() for k in (0, 3, 4, 5, 6)), strict=True):
+                if reader is None or c != conv:
+                    if reader is not None:
+                        out.append(row())
+                    conv, reader, n, turns, learnt, said, chars, wrong = c, Reader(template), 0, hashlib.sha256(), 0, hashlib.sha256(), 0, 0
+                chars += len(text)
+                wrong += kind == "open" and not valid
+                for role, back in reader.feed(text):
+                    n += 1
+                    turns.update(f"{role}\n{back}\n".encode("utf-8", "surrogatepass"))
+                if loss:
+                    plain = unescape(text)
+                    learnt += len(plain)
+                    said.update(plain.encode("utf-8", "surrogatepass"))
             if out:
-                yield pa.RecordBatch.from_pylist([dict(zip(names, r, strict=True)) for r in out])
-        if begun:
-            yield pa.RecordBatch.from_pylist([dict(zip(names, row(), strict=True))])
+                yield pa.RecordBatch.from_pylist(out)
+        if reader is not None:
+            yield pa.RecordBatch.from_pylist([row()])
 
     return formatted.mapInArrow(run, DIGESTS)

@@ -24,9 +24,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where the session names none (tests)."""
+    """The folder that driver and executors share; one of our own only where the session names none and all runs on this machine (tests)."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("name a folder that driver and executors share in spark.checkpoint.dir")
         where = getattr(shared_dir, "own", None) or tempfile.mkdtemp(prefix="pacedjoin-shared-")
         shared_dir.own = where
         if "://" not in where:
@@ -65,6 +67,13 @@ def settled(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+def free(df: DataFrame, name: str) -> str:
+    """The name, or a longer one if ``df`` has such a column."""
+    while name.lower() in {c.lower() for c in df.columns}:
+        name += "_"
+    return name
+
+
 def crc_mod(col: str, n: int):
     """crc32 of an id as text, modulo n; null ids count as the empty text."""
     return F.crc32(F.coalesce(F.col(col).cast("string"), F.lit("")).cast("binary")) % n

@@ -6,9 +6,12 @@ of any probe; only where enough of them lie together are they counted by probe i
 bands that meet the bound are aligned, within the band. Comparison is on text with A-Z and the Latin capitals U+00C0 to
 U+00DE lower-cased and each white space (space, tab to carriage return) made one space.
 
-Probes are sent to all tasks; where the items hold more than ``most_chars`` characters, they go in parts of that size, one
-pass over the documents each. Null texts and items match nothing, items under ``least`` characters match nothing, rows
-keep their number, repeated rows get equal results, and a column named ``leaks`` is replaced."""
+Probes are sent to all tasks; where the items hold more than ``most_chars`` characters, they go in parts of that size, one pass over
+the documents each, whose result is written before the next part comes: so driver and tasks hold the probes of one part. Of a
+passage of an item only, at least a probe's length and a half (``size`` characters, half of them apart) is always met;
+shorter ones are met if they hold a whole probe. Null texts and items match nothing, items under ``least`` characters match
+nothing, items with a null id are one item, rows keep their number, repeated rows get equal results, and a column named
+``leaks`` is replaced."""
 
 from __future__ import annotations
 
@@ -20,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, slices, texts
+from .common import ASCII_LOWER, dropped, slices, texts, written
 
 Q, BITS = 8, 22
 LEAKS = "array<struct<item_id: long, start: long, edits: int, probes: int>>"
@@ -76,7 +79,7 @@ class Probes:
         owner = np.repeat(np.arange(len(gs)), [len(g) for g in gs]) if gs else np.zeros(0, int)
         place = np.concatenate([np.arange(len(g)) for g in gs]) if gs else np.zeros(0, int)
         order = np.argsort(gram, kind="stable")
-        return cls(np.array(item, np.int64), points, np.array([int(len(p) * share) for p in points], int), gram[order], owner[order], place[order])
+        return cls(np.array(item, object), points, np.array([int(len(p) * share) for p in points], int), gram[order], owner[order], place[order])
 
     def __post_init__(self):
         self.mark = None
@@ -116,7 +119,7 @@ class Probes:
         best: dict[int, list[int]] = {}
         for part in range(0, len(at), 4096):  # bounded memory where frequent q-grams have many owners
             self.bands(doc, at[part : part + 4096 + self.widest], left[part : part + 4096 + self.widest], right[part : part + 4096 + self.widest], best)
-        return [{"item_id": i, "start": s, "edits": e, "probes": len(n)} for i, (e, s, n) in sorted(best.items())]
+        return [{"item_id": i, "start": s, "edits": e, "probes": len(n)} for i, (e, s, n) in sorted(best.items(), key=lambda x: (x[0] is not None, x[0]))]
 
     def bands(self, doc, at, left, right, best) -> None:
         n = right - left
@@ -131,7 +134,7 @@ class Probes:
         keys = keys[both >= self.need[keys >> 40]]
         counted = [(int(k >> 40), int(k & ((1 << 40) - 1)) * int(self.width[k >> 40]) - 4096, int(self.width[k >> 40])) for k in keys]
         for p, start, w in counted:
-            item = int(self.item[p])
+            item = self.item[p]
             if item in best and p in best[item][2]:
                 continue
             edits = aligned(self.points[p], doc, start - w, start + 3 * w)
@@ -159,15 +162,21 @@ def aligned(probe: np.ndarray, doc: np.ndarray, low: int, high: int) -> int:
     return int(now.min())
 
 
-def matches(docs: DataFrame, benchmark: DataFrame, size: int = 120, share: float = 0.08, least: int = 24, most_chars: int = 1 << 24) -> DataFrame:
+def matches(docs: DataFrame, benchmark: DataFrame, size: int = 120, share: float = 0.08, least: int = 24, most_chars: int = 1 << 21) -> DataFrame:
     """Every row of ``docs`` (which has ``text``) with ``leaks``: a struct for each item found."""
     items = benchmark.where("text is not null").select(F.col("item_id").cast("long"), "text")
     chars = items.agg(F.coalesce(F.sum(F.length("text")), F.lit(0)).alias("n")).first()["n"]
     parts = max(1, -(-chars // most_chars))
     out = docs.drop("leaks").withColumn("leaks", F.expr(f"cast(array() as {LEAKS})"))
+    before = None
     for part in range(parts):
         mine = [(r["item_id"], r["text"].encode()) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part).collect()]
         out = screened(out, Probes.of(mine, size, share, least))
+        if part < parts - 1:
+            out = written(out, "leaks")
+            if before is not None:
+                dropped(before)
+            before = out
     return out
 
 

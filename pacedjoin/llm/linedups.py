@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import free, written
 
 KEY = ["doc_id", "of"]
 
@@ -87,15 +87,16 @@ def deduplicated(docs: DataFrame, least: int = 120) -> DataFrame:
     gone = later_copies(docs, least).select(*KEY, F.explode(F.sequence("pos", F.expr("cast(pos + m - 1 as int)"))).alias("pos")).distinct()
     # A flag for each line up to the last that goes, so that looking one up takes no search.
     flags = gone.groupBy(*KEY).agg(F.count("*").alias("n_deleted"), F.array_sort(F.collect_list("pos")).alias("gone"))
-    flags = flags.select(F.col("doc_id").alias("__id"), F.col("of").alias("__of"), "n_deleted", mask(F.col("gone")).alias("__gone"))
-    base = docs.drop("n_lines", "n_deleted").withColumn("__key", F.xxhash64("text"))
-    met = base.join(flags.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__key") == F.col("__of")) & F.col("text").isNotNull(), "left")
+    here, of, key, goes, new = (free(docs, c) for c in ("__id", "__of", "__key", "__gone", "__new"))
+    flags = flags.select(F.col("doc_id").alias(here), F.col("of").alias(of), F.col("n_deleted"), mask(F.col("gone")).alias(goes))
+    base = docs.drop("n_lines", "n_deleted").withColumn(key, F.xxhash64("text"))
+    met = base.join(flags.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col(here)) & (F.col(key) == F.col(of)) & F.col("text").isNotNull(), "left")
     lines = F.split("text", "\n")
-    kept = F.array_join(F.filter(lines, lambda x, i: ~F.coalesce(F.get(F.col("__gone"), i), F.lit(False))), "\n")
-    text = F.when(F.col("__gone").isNotNull(), kept).otherwise(F.col("text"))
+    kept = F.array_join(F.filter(lines, lambda x, i: ~F.coalesce(F.get(F.col(goes), i), F.lit(False))), "\n")
+    text = F.when(F.col(goes).isNotNull(), kept).otherwise(F.col("text"))
     n = F.when(F.col("text").isNull(), 0).otherwise(F.size(lines))
-    out = met.withColumns({"n_lines": n.cast("long"), "n_deleted": F.coalesce("n_deleted", F.lit(0)).cast("long"), "__new": text})
-    return out.withColumn("text", F.col("__new")).drop("__id", "__of", "__gone", "__key", "__new")
+    out = met.withColumns({"n_lines": n.cast("long"), "n_deleted": F.coalesce("n_deleted", F.lit(0)).cast("long"), new: text})
+    return out.withColumn("text", F.col(new)).drop(here, of, goes, key, new)
 
 
 def mask(places: Column) -> Column:

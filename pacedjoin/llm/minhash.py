@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dropped, settled, slices, texts, words, written
+from .common import dropped, free, settled, slices, texts, words, written
 from .components import components
 
 MOST_KEPT = 400_000
@@ -359,9 +359,10 @@ def one_of_each(docs: DataFrame, scheme: Scheme = Scheme()) -> DataFrame:
     """The rows of ``docs`` that stay: of each group of near-duplicates the document with the smallest id, once for each text
     if rows repeat that id; rows with a null id stay."""
     found = near_duplicates(docs, scheme)
-    stay = written(found.where("kept and doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("__n")), "stay")
-    met = docs.join(stay.select(F.col("doc_id").alias("__id"), "__n"), F.col("doc_id").cast("long") == F.col("__id"))
-    single = met.where("__n = 1").select(docs.columns)
-    if not stay.where("__n > 1").isEmpty():
-        single = single.union(met.where("__n > 1").select(docs.columns).dropDuplicates(["doc_id", "text"]))
+    here, times = free(docs, "__id"), free(docs, "__n")
+    stay = written(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias(here)).agg(F.count("*").alias(times)), "stay")
+    met = docs.join(stay, F.col("doc_id").cast("long") == F.col(here))
+    single = met.where(F.col(times) == 1).select(docs.columns)
+    if not stay.where(F.col(times) > 1).isEmpty():
+        single = single.union(met.where(F.col(times) > 1).select(docs.columns).dropDuplicates(["doc_id", "text"]))
     return single.union(docs.where("doc_id is null"))

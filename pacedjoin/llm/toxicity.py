@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts, words, written
+from .common import free, slices, texts, words, written
 
 EDGE = b".,;:!?\"'()[]{}<>*#$%&|-_/\\"
 MOST_KEPT = 300_000
@@ -151,17 +151,17 @@ def tilted(a, b, total_a, total_b, strength: float, tilt: float = 0.0, sure: flo
     return max(0.0, odds - sure * math.sqrt(1 / one + 1 / other))
 
 
-def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, features: int = 100_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, share: float = 0.15, expect: float = 0.01) -> Lexicon:
+def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, lengths: tuple[int, ...] = (4, 6, 8), charge: float = 0.5, share: float = 0.15, expect: float = 0.01) -> Lexicon:
     """From ``docs`` (doc_id, text) and ``labels`` (doc_id, toxic). The labels are drawn before they meet the texts: they are few
-    enough to be broadcast, and no text is shuffled. ``features``: tokens, and openings of each length, kept, those with most evidence first.
-    ``share``: the prior's weight as a share of all counts."""
+    enough to be broadcast, and no text is shuffled. Every token and opening of a toxic text counts; those that say no more than what they
+    open with says need no entry, so that the lexicon is as small as the evidence. ``share``: the prior's weight as a share of
+    all counts."""
     rows = labels.where("doc_id is not null and toxic in (0, 1)").select("doc_id", "toxic")
     n = rows.count()
     few = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 20)) < int(min(1.0, labelled_rows / max(1, n)) * (1 << 20)))
     drawn = docs.select("doc_id", "text").where("text is not null").join(F.broadcast(few), "doc_id")
     later = F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(3)) == 0  # a third, held back from the lexicon, fits the probabilities
     counts = written(token_counts(drawn.where(~later).select("text", F.col("toxic").cast("int"))), "tokens")
-    evidence = F.col("a") / (F.col("b") + 1) * F.least(F.col("a"), F.lit(50))
     sums = counts.agg(F.sum("a").alias("a"), F.sum("b").alias("b")).first()
     lexicon = Lexicon({}, {}, lengths, charge)
     if not sums["a"] or not sums["b"]:
@@ -170,20 +170,42 @@ def fit(docs: DataFrame, labels: DataFrame, labelled_rows: int = 60_000, feature
     strength = share * (total_a + total_b)
     for length in lengths:
         opening = counts.where(F.length("token") > length).groupBy(F.substring("token", 1, length).alias("token")).agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
-        found = {bytes(r["token"]): (r["a"], r["b"]) for r in opening.where("a > 0").sort(evidence.desc(), "token").limit(features).toLocalIterator()}
-        lexicon.stems.update({w: tilted(a, b, total_a, total_b, strength, lexicon.opening(w)) for w, (a, b) in found.items()})
+        found = {bytes(r["token"]): tilted(r["a"], r["b"], total_a, total_b, strength, lexicon.opening(bytes(r["token"]))) for r in opening.where("a > 0").toLocalIterator()}
+        lexicon.stems.update({w: s for w, s in found.items() if s != lexicon.opening(w)})
     background: Counter[float] = Counter()
-    for r in counts.where("a > 0").sort(evidence.desc(), "token").limit(features).toLocalIterator():
+    for r in counts.where("a > 0").toLocalIterator():
         w = bytes(r["token"])
-        lexicon.word[w] = tilted(r["a"], r["b"], total_a, total_b, strength, lexicon.opening(w))
-        background[round(lexicon.word[w] - charge, 2)] += r["b"]
+        s = tilted(r["a"], r["b"], total_a, total_b, strength, lexicon.opening(w))
+        if s != lexicon.opening(w):
+            lexicon.word[w] = s
+        background[round(s - charge, 2)] += r["b"]
     background[-charge] += max(1.0, total_b - sum(background.values()))
     lexicon.rate = law(np.array(list(background)), np.array(list(background.values()), float))
+    lexicon.scale = chance(drawn.where(later & (F.col("toxic") == 0)).select("text"), lexicon)
     fitted = score(drawn.where(later), lexicon, ["toxic"], expect).select("toxic", "best", F.size("passages").alias("k")).toPandas()
     lexicon.weights = logistic(fitted["best"].to_numpy(float), np.log1p(fitted["k"].to_numpy(float)), fitted["toxic"].to_numpy(float))
     return lexicon
 
 
+def chance(clean: DataFrame, lexicon: Lexicon) -> float:
+    """The constant K of the extreme-value law P(best score of n tokens > s) = 1 - exp(-K n exp(-rate s)), by greatest likelihood from
+    texts that are not toxic: their number over the sum of n exp(-rate s)."""
+    shared = clean.sparkSession.sparkContext.broadcast(lexicon)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lex, n, total = shared.value, 0, 0.0
+        for b in slices(batches):
+            for t in texts(b.column(0)):
+                s = lex.scores(t)
+                if s:
+                    n += 1
+                    total += len(s) * math.exp(-lex.rate * max((x for _, _, x in segments(s)), default=0.0))
+        yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([total])], names=["n", "total"])
+
+    r = clean.mapInArrow(run, "n long, total double").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("total"), F.lit(0.0)).alias("total")).first()
+    return min(1.0, r["n"] / r["total"]) if r["n"] and r["total"] > 0 else 0.1
+
+
 def logistic(x: np.ndarray, z: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[float, float, float]:
     X, w = np.column_stack([np.ones_like(x), x / 10, z]), np.zeros(3)
     for _ in range(60):
@@ -195,8 +217,8 @@ def logistic(x: np.ndarray, z: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -
 
 def score(docs: DataFrame, lexicon: Lexicon, keep: list[str], expect: float = 0.01) -> DataFrame:
     """``keep`` columns of every row with score, best and passages."""
-    kept = docs.select(*(c for c in keep if c not in ("score", "best", "passages")), F.col("text").alias("__text"))
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema if f.name != "__text")
+    kept = docs.select(*(c for c in keep if c not in ("score", "best", "passages")), F.col("text").alias(hidden := free(docs, "__text")))
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema if f.name != hidden)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
     spans = pa.list_(pa.struct([("first", pa.int32()), ("past", pa.int32()), ("score", pa.float64()), ("expected", pa.float64())]))
 

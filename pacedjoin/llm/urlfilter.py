@@ -1,8 +1,8 @@
 """URL filtering by rules: given ones by host and path, and association rules mined from labelled pages.
 
-A URL's tokens are its host's suffixes, labels, path segments and query keys. FP-growth over labelled URLs finds the token
-sets frequent enough; a set becomes a rule if enough of the pages that have it are bad, unless a smaller set within it is
-already as sure. Rules are indexed by their rarest token; a URL meets only the rules of the tokens it has.
+A URL's tokens are its host's labels, its site (the last three labels), path segments and query keys; of tokens that the same labelled
+pages have one stays. FP-growth over labelled URLs finds the token sets frequent enough; a set becomes a rule if enough of
+the pages that have it are bad, and surely more than of all pages, unless a smaller set within it is already as sure. Rules are indexed by their rarest token; a URL meets only the rules of the tokens it has.
 
 DataFrame functions only. A given rule decides before the mined ones. Null URLs and those without ``://`` have an empty
 host and path, fit no given rule and have no token. Rows keep their number, repeated rows included; with no labels, or no
@@ -27,7 +27,7 @@ MOST_BROADCAST = 20_000
 
 def parts(url: Column) -> tuple[Column, Column]:
     """Host and path, empty where there is no ``://``."""
-    rest = F.when(F.instr(url, "://") > 0, F.expr("substring({0}, instr({0}, '://') + 3)".format("url"))).otherwise(F.lit(""))
+    rest = F.when(F.instr(url, "://") > 0, F.substring(url, F.instr(url, "://") + F.lit(3), F.length(url))).otherwise(F.lit(""))
     host = F.translate(F.regexp_extract(rest, r"^[^/?#]*", 0), string.ascii_uppercase, string.ascii_lowercase)
     return host, F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1)
 
@@ -50,13 +50,30 @@ def url_tokens(url: Column, host: Column, path: Column) -> Column:
     return F.array_distinct(F.concat(F.transform(labels, lambda x: F.concat(F.lit("host:"), x)), suffix, F.transform(segments, lambda x: F.concat(F.lit("path:"), x)), keys))
 
 
+def one_of_same(labelled: DataFrame) -> DataFrame:
+    """``labelled`` (tokens, bad) with one token of those that the same pages have: together they would make 2**n sets that say the same."""
+    numbered = labelled.withColumn("at", F.xxhash64(F.monotonically_increasing_id()))
+    each = numbered.select("at", "bad", F.explode("tokens").alias("token"))
+    pages = each.groupBy("token").agg(F.count("*").alias("n"), F.bit_xor("at").alias("x"), F.sum(F.shiftright("at", 8)).alias("y"))
+    stays = written(pages.groupBy("n", "x", "y").agg(F.min("token").alias("token")).select("token"), "tokens")
+    return written(numbered, "labelled").select("at", "bad", F.explode("tokens").alias("token")).join(stays, "token", "left_semi").groupBy("at").agg(F.first("bad").alias("bad"), F.collect_set("token").alias("tokens"))
+
+
+def surely(hits: Column, n: Column, z: float = 2.58) -> Column:
+    """The lower end of a share's score interval: what hits of n show with 99.5 % confidence."""
+    p = hits / n
+    return (p + z * z / (2 * n) - z * F.sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n)
+
+
 def mined_rules(labelled: DataFrame, min_support: float, min_confidence: float, min_pages: int = 5) -> DataFrame:
-    """(items, confidence, pages, token): from columns tokens and bad; token is the rarest of the items."""
-    bags = labelled.where("size(tokens) > 0").select(F.when(F.col("bad"), F.array_append("tokens", F.lit(BAD))).otherwise(F.col("tokens")).alias("items"))
+    """(items, confidence, pages, token): from columns tokens and bad; token is the rarest of the items. A rule's pages must show that more
+    of them are bad than of all pages."""
+    share = labelled.agg(F.coalesce(F.avg(F.col("bad").cast("double")), F.lit(0.0)).alias("p")).first()["p"]
+    bags = one_of_same(labelled.where("size(tokens) > 0")).select(F.when(F.col("bad"), F.array_append("tokens", F.lit(BAD))).otherwise(F.col("tokens")).alias("items"))
     sets = FPGrowth(itemsCol="items", minSupport=min_support, minConfidence=min_confidence).fit(bags).freqItemsets
     bad = sets.where(F.array_contains("items", BAD)).select(F.array_sort(F.array_remove("items", BAD)).alias("items"), F.col("freq").alias("bad"))
     rules = bad.where("size(items) > 0").join(sets.select(F.array_sort("items").alias("items"), F.col("freq").alias("all")), "items")
-    rules = rules.select("items", (F.col("bad") / F.col("all")).alias("confidence"), F.col("bad").alias("pages")).where((F.col("confidence") >= min_confidence) & (F.col("pages") >= min_pages))
+    rules = rules.select("items", (F.col("bad") / F.col("all")).alias("confidence"), F.col("bad").alias("pages")).where((F.col("confidence") >= min_confidence) & (F.col("pages") >= min_pages) & (surely(F.col("pages"), F.col("pages") / F.col("confidence")) > share))
     # A rule goes if taking one token away leaves a rule as sure.
     less = rules.select("items", "confidence", F.explode(F.transform("items", lambda x: F.array_remove(F.col("items"), x))).alias("part"))
     weak = less.join(rules.select(F.col("items").alias("part"), F.col("confidence").alias("sure")), "part").where("sure >= confidence").select("items").distinct()

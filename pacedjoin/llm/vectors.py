@@ -25,36 +25,43 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import written
 from .components import components, roots
 
 LEADING, STAGES, BLOCK = 8, (8, 16, 32), 1024
+#: Levels of the tree at most: with a full tile in each cell, 67 million vectors of a length; cells beyond that are dealt out.
+DEEPEST = 14
 #: For rounding in the turned coordinates; the final decision has none.
 SLACK = 1e-9
 
 
-def units(raw: list[bytes]) -> np.ndarray:
-    x = np.frombuffer(b"".join(raw), np.float32).reshape(len(raw), -1).astype(np.float64)
+def units(raw: list[bytes], size: int) -> np.ndarray:
+    """Unit vectors of so many components, which are of four or eight bytes."""
+    x = np.frombuffer(b"".join(raw), np.float32 if len(raw[0]) == 4 * size else np.float64).reshape(len(raw), size).astype(np.float64)
+    x = x / np.abs(x).max(axis=1, keepdims=True)  # so that no square overflows or vanishes
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
 def read(vectors: DataFrame) -> DataFrame:
-    """vec_id, and of usable vectors their length, raw bytes and class."""
+    """vec_id, and of usable vectors their length, raw bytes and class. Components are doubles if the table's are, else floats."""
+    double = isinstance(vectors.schema["embedding"].dataType, T.ArrayType) and isinstance(vectors.schema["embedding"].dataType.elementType, (T.DoubleType, T.DecimalType, T.IntegralType))
+    kind = np.float64 if double else np.float32
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             size, raw, of = [], [], []
             for i, v in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                x = None if i is None or not v.is_valid or v.values.null_count or not len(v.values) else v.values.to_numpy().astype(np.float32)
-                good = x is not None and bool(np.isfinite(x).all()) and float(np.linalg.norm(x.astype(np.float64))) > 0
-                data = (x + np.float32(0)).tobytes() if good else None  # no negative zeros: equal vectors have equal bytes
+                x = None if i is None or not v.is_valid or v.values.null_count or not len(v.values) else v.values.to_numpy().astype(kind)
+                good = x is not None and bool(np.isfinite(x).all()) and bool(x.any())
+                data = (x + kind(0)).tobytes() if good else None  # no negative zeros: equal vectors have equal bytes
                 size.append(len(x) if good else None)
                 raw.append(data)
                 of.append(int.from_bytes(hashlib.blake2b(data, digest_size=8).digest(), "little", signed=True) if good else None)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(size, pa.int32()), pa.array(raw, pa.binary()), pa.array(of, pa.int64())], names=["vec_id", "size", "raw", "class"])
 
-    return vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<float>")).mapInArrow(run, "vec_id long, size int, raw binary, class long")
+    return vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>" if double else "array<float>")).mapInArrow(run, "vec_id long, size int, raw binary, class long")
 
 
 def principal(classes: DataFrame, size: int) -> np.ndarray:
@@ -63,7 +70,7 @@ def principal(classes: DataFrame, size: int) -> np.ndarray:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros((size, size))
         for b in batches:
-            x = units(b.column(0).to_pylist()) if b.num_rows else np.zeros((0, size))
+            x = units(b.column(0).to_pylist(), size) if b.num_rows else np.zeros((0, size))
             total += x.T @ x
         yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["m"])
 
@@ -86,25 +93,21 @@ class Cells:
     turn: np.ndarray
     axis: np.ndarray
     at: np.ndarray
-    low: np.ndarray
-    high: np.ndarray
 
     @classmethod
     def fit(cls, turn: np.ndarray, sample: np.ndarray, depth: int) -> Cells:
         z = coordinates(sample @ turn)
         inner = (1 << depth) - 1
         axis, at = np.zeros(inner, int), np.zeros(inner)
-        held, low, high = {0: np.arange(len(z))}, {0: np.full(z.shape[1], -np.inf)}, {0: np.full(z.shape[1], np.inf)}
+        held = {0: np.arange(len(z))}
         for i in range(inner):
             mine = z[held[i]] if len(held[i]) else z
             axis[i] = int(np.argmax(mine.std(axis=0)))
             at[i] = float(np.median(mine[:, axis[i]]))
             for child, below in ((2 * i + 1, True), (2 * i + 2, False)):
                 held[child] = held[i][(z[held[i], axis[i]] < at[i]) == below]
-                low[child], high[child] = low[i].copy(), high[i].copy()
-                (high if below else low)[child][axis[i]] = at[i]
-        leaves = range(inner, 2 * inner + 1)
-        return cls(turn, axis, at, np.array([low[i] for i in leaves]), np.array([high[i] for i in leaves]))
+            del held[i]
+        return cls(turn, axis, at)
 
     def home(self, z: np.ndarray) -> np.ndarray:
         node = np.zeros(len(z), int)
@@ -113,9 +116,22 @@ class Cells:
         return node - len(self.axis)
 
     def near(self, z: np.ndarray, distance: float) -> Iterator[tuple[int, np.ndarray]]:
-        for leaf in range(len(self.low)):
-            off = np.maximum(self.low[leaf] - z, 0) + np.maximum(z - self.high[leaf], 0)
-            yield leaf, (off * off).sum(axis=1) <= distance * distance
+        """Leaves, and the rows within the distance of them: rows go down the tree only where a node's box is near."""
+        stack = [(0, np.arange(len(z)), np.full(z.shape[1], -np.inf), np.full(z.shape[1], np.inf))]
+        while stack:
+            node, rows, low, high = stack.pop()
+            off = np.maximum(low - z[rows], 0) + np.maximum(z[rows] - high, 0)
+            rows = rows[(off * off).sum(axis=1) <= distance * distance]
+            if not len(rows):
+                continue
+            if node >= len(self.axis):
+                yield node - len(self.axis), rows
+                continue
+            axis, at = self.axis[node], self.at[node]
+            for child, below in ((2 * node + 1, True), (2 * node + 2, False)):
+                a, z_ = low.copy(), high.copy()
+                (z_ if below else a)[axis] = at
+                stack.append((child, rows, a, z_))
 
 
 def coordinates(y: np.ndarray) -> np.ndarray:
@@ -127,7 +143,7 @@ class Side:
     """Vectors ready for comparison: full, turned, and suffix norms at each stage."""
 
     def __init__(self, ids: np.ndarray, counts: np.ndarray, raw: list[bytes], turn: np.ndarray):
-        self.ids, self.counts, self.full = ids, counts, units(raw)
+        self.ids, self.counts, self.full = ids, counts, units(raw, len(turn))
         self.turned = self.full @ turn
         self.suffix = [np.sqrt(np.maximum((self.turned[:, k:] ** 2).sum(axis=1), 0)) for k in STAGES]
 
@@ -217,18 +233,19 @@ def compared(tiles: DataFrame, turn: np.ndarray, cosine: float) -> DataFrame:
 def links_of(classes: DataFrame, size: int, many: int, cosine: float, tile: int, sample: int) -> DataFrame:
     """Links among vectors of one length, of which there are ``many``."""
     turn = principal(classes, size)
-    drawn = classes.where(F.pmod(F.col("class"), F.lit(1 << 20)) < int(min(1.0, sample / many) * (1 << 20))).select("raw").collect()
-    depth = max(0, min(12, int(np.ceil(np.log2(many / tile)))))
-    cells = Cells.fit(turn, units([r["raw"] for r in drawn]) if drawn else np.eye(1, size), depth)
+    depth = max(0, min(DEEPEST, int(np.ceil(np.log2(many / tile)))))
+    wanted = max(sample, 16 << depth)  # at most 2**18 vectors
+    drawn = classes.where(F.pmod(F.col("class"), F.lit(1 << 30)) < int(min(1.0, wanted / many) * (1 << 30))).select("raw").collect()
+    cells = Cells.fit(turn, units([r["raw"] for r in drawn], size) if drawn else np.eye(1, size), depth)
     shared = classes.sparkSession.sparkContext.broadcast(cells)
 
     def homes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = shared.value
         for b in batches:
             if b.num_rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c.home(coordinates(units(b.column(0).to_pylist()) @ c.turn)))], names=["cell"])
+                yield pa.RecordBatch.from_arrays([pa.array(c.home(coordinates(units(b.column(0).to_pylist(), size) @ c.turn)))], names=["cell"])
 
-    count = {r["cell"]: r["k"] for r in classes.select("raw").mapInArrow(homes, "cell long").groupBy("cell").agg(F.count("*").alias("k")).collect()}  # at most 4096 cells
+    count = {r["cell"]: r["k"] for r in classes.select("raw").mapInArrow(homes, "cell long").groupBy("cell").agg(F.count("*").alias("k")).collect()}  # at most 2**DEEPEST cells
     deals = {cell: -(-k // (2 * tile)) for cell, k in count.items()}
     reach = float(np.sqrt(2 - 2 * cosine)) + 1e-6
 
@@ -238,15 +255,15 @@ def links_of(classes: DataFrame, size: int, many: int, cosine: float, tile: int,
             if not b.num_rows:
                 continue
             ids, n, raw = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2)
-            z = coordinates(units(raw.to_pylist()) @ c.turn)
+            z = coordinates(units(raw.to_pylist(), size) @ c.turn)
             home = c.home(z)
             deal = ids.view(np.uint64) % np.array([deals[h] for h in home.tolist()], np.uint64)
             for leaf, close in c.near(z, reach):
+                own = home[close] == leaf
                 for part in range(deals.get(leaf, 0)):
-                    mine = (home == leaf) & (deal == part)
-                    come = close & ((home < leaf) | ((home == leaf) & (deal < part)))
-                    for at, visit in ((mine, False), (come, True)):
-                        k = np.flatnonzero(at)
+                    mine = close[own & (deal[close] == part)]
+                    come = close[(home[close] < leaf) | (own & (deal[close] < part))]
+                    for k, visit in ((mine, False), (come, True)):
                         if len(k):
                             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), leaf << 32 | part)), pa.array(np.full(len(k), visit)), pa.array(ids[k]), pa.array(n[k]), raw.take(pa.array(k))], names=["tile", "visits", "class", "n", "raw"])
 

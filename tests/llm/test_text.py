@@ -55,10 +55,10 @@ def test_leaks(spark):
         edited[at] = "q"
     docs = [None, "", items[0], noise(50) + " " + items[1].upper().replace(" ", " \n ") + " " + noise(30), noise(900), noise(20) + "".join(edited) + noise(20), noise(40) + items[4][: len(items[4]) // 2] + noise(10), items[2] + noise(4000) + items[5]]
     df = spark.createDataFrame([(i, t, "c") for i, t in enumerate(docs)] * 2, "doc_id long, text string, leaks string")
-    bench = spark.createDataFrame([(i, t) for i, t in enumerate(items)] + [(90, None), (91, "tiny")], "item_id long, text string")
+    bench = spark.createDataFrame([(i if i != 3 else None, t) for i, t in enumerate(items)] + [(90, None), (91, "tiny")], "item_id long, text string")
     for most in (1 << 24, 400):
         got = leaks.matches(df, bench, most_chars=most).collect()
-        assert [sorted(x["item_id"] for x in r["leaks"]) for r in sorted(got, key=lambda r: r["doc_id"])][::2] == [[], [], [0], [1], [], [3], [4], [2, 5]]
+        assert [sorted((x["item_id"] for x in r["leaks"]), key=str) for r in sorted(got, key=lambda r: r["doc_id"])][::2] == [[], [], [0], [1], [], [None], [4], [2, 5]]
     assert all(not r["leaks"] for r in leaks.matches(df, bench.limit(0)).collect()) and leaks.matches(df.limit(0), bench).count() == 0
 
 
@@ -120,7 +120,7 @@ def test_code_lengths_against_a_plain_walk():
 @pytest.mark.parametrize("seed", range(8))
 def test_segments_are_the_maximal_ones(seed):
     rng = random.Random(seed)
-    s = [rng.choice([-1.0, -0.5, 0.7, 1.5]) for _ in range(40)]
+    s = [rng.choice([-1.0, -0.5, 0.7, 1.5]) + rng.random() / 100 for _ in range(40)]  # no ties
     got = toxicity.segments(s)
 
     def split(a, z):  # by definition: the best segment, then left and right of it
@@ -129,7 +129,7 @@ def test_segments_are_the_maximal_ones(seed):
             return []
         return split(a, best[2]) + [(best[2], best[3], best[0])] + split(best[3], z)
 
-    assert [(a, z) for a, z, _ in got] == [(a, z) for a, z, _ in split(0, 40)] or sum(x for *_, x in got) == pytest.approx(sum(x for *_, x in split(0, 40)))
+    assert [(a, z) for a, z, _ in got] == [(a, z) for a, z, _ in split(0, 40)]
 
 
 def test_toxicity(spark):
@@ -233,6 +233,16 @@ def test_chat_round_trip(spark):
     for t in filter(None, texts):
         e = chat.escape(t, control)
         assert chat.unescape(e) == t and not any(m in e for m in chat.INSTRUCT.controls)
+    # The text alone, in any pieces, gives the turns back; unescaped control strings would not.
+    mine = sorted((r for r in rows if r[0] == 3), key=key)
+    whole = "".join(r["text"] for r in chat.segments(df.where("conv_id = 3")).collect())
+    for size in (1, 3, 10**6):
+        reader = chat.Reader(chat.INSTRUCT)
+        assert [t for at in range(0, len(whole), size) for t in reader.feed(whole[at : at + size])] == [(r[2] or "", r[3] or "") for r in mine]
+        reader.close()
+    assert got[3]["n_invalid"] == sum(not r["valid"] for r in chat.segments(df.where("conv_id = 3")).where("kind = 'open'").collect())
+    with pytest.raises(ValueError):
+        list(chat.Reader(chat.INSTRUCT).feed("no marker at all"))
     order = chat.segments(spark.createDataFrame([(1, 0, "assistant", "x"), (1, 1, "user", "y"), (1, 2, "assistant", "z")], "conv_id long, turn long, role string, text string")).where("kind = 'text'").collect()
     assert [r["valid"] for r in order] == [False, True, True] and [r["loss"] for r in order] == [True, False, True]
     assert chat.digests(chat.segments(df.limit(0))).count() == 0
