@@ -27,6 +27,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import dropped, free, settled, slices, texts, words, written
 from .components import components
@@ -355,14 +356,30 @@ def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512
     return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def marked(docs: DataFrame, bits: np.ndarray, name: str) -> DataFrame:
+    """``docs`` with a flag: whether a bit table names the row's doc_id. It names all ids that it was made of, and few others."""
+    shared = docs.sparkSession.sparkContext.broadcast(bits)
+    kept = docs.withColumn(name, F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(1 << BITS)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            at = b.column(b.num_columns - 1).to_numpy()
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array((shared.value[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool))], names=b.schema.names)
+
+    return kept.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.BooleanType())]))
+
+
 def one_of_each(docs: DataFrame, scheme: Scheme = Scheme()) -> DataFrame:
     """The rows of ``docs`` that stay: of each group of near-duplicates the document with the smallest id, once for each text
-    if rows repeat that id; rows with a null id stay."""
-    found = near_duplicates(docs, scheme)
-    here, times = free(docs, "__id"), free(docs, "__n")
-    stay = written(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias(here)).agg(F.count("*").alias(times)), "stay")
-    met = docs.join(stay, F.col("doc_id").cast("long") == F.col(here))
-    single = met.where(F.col(times) == 1).select(docs.columns)
-    if not stay.where(F.col(times) > 1).isEmpty():
+    if rows repeat that id; rows with a null id stay. A bit table of fixed size names the rows that may go or are
+    repeated; only these meet the ids that stay, so that the other texts are not shuffled."""
+    found = near_duplicates(docs, scheme).where("doc_id is not null")
+    here, times, may = (free(docs, c) for c in ("__id", "__n", "__may"))
+    ids = written(found.groupBy("doc_id").agg(F.count("*").alias("n"), F.count_if("kept").alias("k")).where("n > 1 or k = 0"), "ids")
+    both = marked(docs, marks(ids), may)
+    sure = both.where(~F.col(may) | F.col("doc_id").isNull()).select(docs.columns)
+    met = both.where(F.col(may) & F.col("doc_id").isNotNull()).join(ids.select(F.col("doc_id").alias(here), F.col("k").alias(times)), F.col("doc_id").cast("long") == F.col(here), "left")
+    single = met.where(f"`{times}` is null or `{times}` = 1").select(docs.columns)
+    if not ids.where("k > 1").isEmpty():
         single = single.union(met.where(F.col(times) > 1).select(docs.columns).dropDuplicates(["doc_id", "text"]))
-    return single.union(docs.where("doc_id is null"))
+    return sure.union(single)
