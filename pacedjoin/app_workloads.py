@@ -59,9 +59,14 @@ EDITS = {
 }
 
 
-@query("compat_violations")
+#: What becomes of the edits, as the rules say it.
+VERDICTS = {"insert_in_middle": "COLUMN_ORDER", "change_key": "KEY_CHANGED", "drop_implicitly": "DROPPED"}
+_rows = ", ".join(f"('{e}', {str(e not in VERDICTS).lower()}, '{VERDICTS.get(e, '')}')" for e in EDITS)
+
+
+@query("compat_violations", f"select * from (values {_rows}) as t(edit, accepted, rules)")
 def compat_violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Which edits of a running application are taken, and which rules the others break."""
     old = base().build()
-    rows = [(name, not (found := check_update(old, edit().build())), sorted(v.rule for v in found)) for name, edit in EDITS.items()]
-    return spark.createDataFrame(rows, "edit string, accepted boolean, rules array<string>")
+    rows = [(name, not (found := check_update(old, edit().build())), ",".join(sorted({v.rule for v in found}))) for name, edit in EDITS.items()]
+    return spark.createDataFrame(rows, "edit string, accepted boolean, rules string")

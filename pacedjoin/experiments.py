@@ -13,7 +13,7 @@ from .functions import progress as P
 from .operators import joins as J
 from .pacing_workloads import ADAPTIVE, BAD, CLASS, LEFT_OUTER, SIDES, SKEW, TAIL, bad_log, ledger, logs, replayed
 from .plans import replay
-from .service import advice, validity
+from .service import advice, recovery, validity
 from .service.codec import ratios
 from .spec import JoinSpec, WindowBounds
 from .workloads import BATCH_ROWS, DAYS, EV, HOUR, LOWERS, PACED, SESSION, TWIN, arrived_sql, ledger_sql, pairs_sql, query, series_sql
@@ -196,3 +196,32 @@ def codec_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
     tables = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "conversations")}
     return reduce(DataFrame.union, [ratios(df, "text").select(F.lit(t).alias("source"), "kind", "payloads", "raw", "intact") for t, df in tables.items()])
 
+
+
+# ---- recovery
+
+SMALL = f"with recursive {TWIN}, {arrived_sql('al', 'tl', 'client', recovery.BATCH_ROWS)}, {arrived_sql('ar', 'tr', 'server', recovery.BATCH_ROWS)}, {series_sql('ls', 'al')}, {series_sql('rs', 'ar')}, {TAIL}"
+KINDS = "select 'same' as kind, count(*) as rows from pl p left join pairs x on x.l_id = p.id union all select k, 0 from (select unnest(['missing', 'extra', 'repeated']) as k) n"
+
+
+@query("recovery_roundtrip", f"{SMALL} {KINDS}")
+def recovery_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A run that is stopped half way and started again from its left checkpoint, its right window read again: rows that differ from
+    an undisturbed run, by kind (none do)."""
+    return recovery.roundtrip(spark, sf_dir)
+
+
+@query("recovery_full_state", f"{SMALL} {KINDS}")
+def recovery_full_state(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with a checkpoint of all state."""
+    return recovery.roundtrip(spark, sf_dir, full_state=True)
+
+
+@query("recovery_cost", f"{SMALL}, c as (select * from steps where step = (select count(*) // 2 from steps)), w as (select (select count(*) from pl, c where pl.step <= c.step and pl.ts + 1800 > c.rp) as saved, (select count(*) from pr, c where pr.step <= c.step and pr.ts >= c.lp - 10800) as read_again, (select count(*) from pr, c where pr.step <= c.step) as log) select saved, read_again, saved + read_again as full_state, log from w")
+def recovery_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return recovery.cost(spark, sf_dir)
+
+
+@query("recovery_times")
+def recovery_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return recovery.timed(spark, sf_dir)

@@ -152,8 +152,3 @@ def native_stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return native.native_join(left.select("id", "user_id", "ts"), right.select("id", "user_id", "ts"), JoinSpec(("user_id",), SESSION), 600)
 
 
-@query("recovery_roundtrip")
-def recovery_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A run that is stopped half way and started again from its left checkpoint, its right window read again: rows that differ from
-    an undisturbed run, by kind (none do)."""
-    return recovery.roundtrip(spark, sf_dir)

@@ -34,3 +34,19 @@ def test_idle_side():
     assert p.estimate("l", 100, 30, False) == 130
     assert p.estimate("l", 120, 31, True) == 120
     assert p.estimate("l", None, 99, False) is None and p.estimate("r", 1, 0, False, ended=True) == float("inf")
+
+
+def test_left_checkpoints_on_storage(tmp_path):
+    from collections import defaultdict
+
+    from pacedjoin.service.recovery import LeftCheckpoint
+
+    near, far = f"file://{tmp_path}/near", f"file://{tmp_path}/far"
+    waiting = defaultdict(list, {"k": [[1, 50, [7]]], "m": [[2, 60, []], [3, 61, []]]})
+    assert LeftCheckpoint.restore(near, far) is None
+    LeftCheckpoint(4, (10, 20), waiting).store(near, far)
+    behind = LeftCheckpoint(9, (30, None), waiting).store(near, far, wait=False)
+    behind.result(10)
+    for folders in ((near, far), (f"file://{tmp_path}/lost", far)):
+        back = LeftCheckpoint.restore(*folders)
+        assert (back.step, back.marks, dict(back.waiting)) == (9, (30, None), dict(waiting))
