@@ -118,8 +118,7 @@ def pt_validity_excluded(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("pt_kll")
 def pt_kll(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Batch percentiles from mergeable sketches instead of exact histograms."""
-    l = logs(spark, sf_dir)[0]
-    return l.groupBy("batch_id").agg(F.expr("kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(ts), 0.05D)").alias("pctl"))
+    return P.sketched(logs(spark, sf_dir)[0], [])
 
 
 # ---- pacing
