@@ -29,10 +29,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import dropped, free, settled, slices, texts, words, written
+from .common import arrow_rows, dropped, free, settled, slices, texts, words, written
 from .components import components
 
-MOST_KEPT = 400_000
+MOST_KEPT = 150_000
 U = np.uint64
 
 
@@ -314,6 +314,11 @@ def by_block(dealt: DataFrame, columns: list[str], work, names: list[str]) -> Da
 
 def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512) -> DataFrame:
     """doc_id, n_shingles, component_id and kept of every row."""
+    with arrow_rows(docs.sparkSession, 512):  # signatures and sets are large rows
+        return linked(docs, scheme, block)
+
+
+def linked(docs: DataFrame, scheme: Scheme, block: int) -> DataFrame:
     featured_rows = written(featured(docs, scheme), "features")
     classes = written(featured_rows.where("class is not null and doc_id is not null").groupBy("class").agg(F.min("doc_id").alias("first_id"), F.first("signature").alias("signature")), "classes")
     rows = written(featured_rows.drop("signature"), "rows")
