@@ -67,6 +67,11 @@ query("pt_series_interp", f"with {TWIN}, {arrived_sql('al', 'tl', 'client')}, q
 query("pt_series_binned", f"with {TWIN}, {arrived_sql('a0', 'tl', 'client')}, al as (select * replace (ts // 600 * 600 as ts) from a0), {series_sql('ls', 'al')} select batch_id, cast(pt as double) as pt, k from ls")(
     lambda s, d: P.pt_series(A.arrived(A.twin_log(s, d)[0], "client"), [], ADAPTIVE, bin_seconds=600).select("batch_id", "pt", "k")
 )
+#: The first hour of the given events.
+BEGIN = 1_704_067_200
+query("pt_by_duration", f"with {TWIN}, {arrived_sql('a0', 'tl', 'client')}, al as (select * replace ((arrival - {BEGIN}) // 3600 as batch_id) from a0), {series_sql('ls', 'al')} select batch_id, cast(pt as double) as pt, k from ls")(
+    lambda s, d: P.pt_series(A.by_duration(A.arrived(A.twin_log(s, d)[0], "client"), 3600, BEGIN), [], ADAPTIVE).select("batch_id", "pt", "k")
+)
 KS = [1, 2, 4, 8]
 
 

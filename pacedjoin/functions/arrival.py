@@ -79,9 +79,9 @@ def arrived(df: DataFrame, profile: str, event: str = "session_id", batch_rows:
     return out.withColumn("seq", (F.col("before") + F.col("in_hour")).cast("long")).withColumn("batch_id", div(F.col("seq") - 1, batch_rows)).drop("hour", "in_hour", "before")
 
 
-def by_duration(df: DataFrame, length: int) -> DataFrame:
-    """Micro-batches of so many seconds of arrival instead of so many rows."""
-    return df.withColumn("batch_id", F.floor(F.col("arrival") / length))
+def by_duration(df: DataFrame, length: int, start: int = 0) -> DataFrame:
+    """Micro-batches of so many seconds of arrival, counted from ``start``, instead of so many rows."""
+    return df.withColumn("batch_id", F.floor((F.col("arrival") - start) / length))
 
 
 def skewed(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -147,3 +147,43 @@ def test_queries_equal_their_sql(spark, sf, name):
 def test_known_counts(spark, sf):
     assert tuple(QUERIES["batch_exact"](spark, sf).first()) == (1000, 930, 1029, 93.0)
     assert tuple(QUERIES["batch_1d_1d"](spark, sf).first()) == (1000, 926, 1024, 92.6)
+
+
+def test_both_sides_are_dealt_alike(spark):
+    from pyspark.sql import functions as F
+
+    from pacedjoin.operators.joins import shard_by
+
+    one = spark.range(200).select((F.col("id") % 17).alias("k"), "id")
+    other = spark.range(90).select((F.col("id") % 17).alias("k"))
+    at = [shard_by(df, ("k",), 5).select("k", "bucket", F.spark_partition_id().alias("p")).distinct().collect() for df in (one, other)]
+    assert {(r["k"], r["bucket"], r["p"]) for r in at[0]} == {(r["k"], r["bucket"], r["p"]) for r in at[1]} and len(at[0]) == 17
+
+
+def test_estimates_by_spans_are_those_of_one_machine(spark):
+    import random
+    from functools import partial
+
+    from pyspark.sql import functions as F
+
+    from pacedjoin.functions.progress import AdaptivePT, FixedPT, Percentile, pt_series
+
+    rng = random.Random(4)
+    rows = [(b, None if rng.random() < 0.05 or b == 40 else b * 10 + rng.randrange(120)) for b in range(150) for _ in range(4)]
+    df = spark.createDataFrame(rows, "batch_id long, ts long")
+    for make in (partial(AdaptivePT, n_windows=3, k_max=6), partial(FixedPT, 3), partial(AdaptivePT, stat=Percentile(20, "interp"), n_windows=2, k_max=4)):
+        machine, last, want = make(), (None, 1), []
+        for b in range(150):
+            hist = {}
+            for x, t in rows:
+                if x == b and t is not None:
+                    hist[t] = hist.get(t, 0) + 1
+            if hist:
+                s = machine.push(hist)
+                last = (s.pt, s.k)
+            want.append((b, *last))
+        for span in (7, 4096):
+            got = [(r["batch_id"], r["pt"], r["k"]) for r in pt_series(df, [], make, span=span).sort("batch_id").collect()]
+            assert [g[:2] for g in got] == [w[:2] for w in want]
+            assert [g[2] for g in got][5:] == [w[2] for w in want][5:]
+    assert pt_series(df.where(F.lit(False)), [], AdaptivePT).count() == 0
