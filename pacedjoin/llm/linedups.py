@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import free, written
+from .common import dropped, free, settled, written
 
 KEY = ["doc_id", "of"]
 
@@ -56,9 +56,10 @@ def later_copies(docs: DataFrame, least: int) -> DataFrame:
     lines = of_lines(docs)
     known = ranked(lines.select("h", "g"), "h", "g")
     active = written(lines.join(known, ["h", "g"]).select(*KEY, "pos", "chars", "rank").dropDuplicates([*KEY, "pos"]), "active")
+    dropped(known)
     runs = written(shortest(active, least), "runs")
     longest = runs.agg(F.max("m")).first()[0] or 0
-    level, size, named = active.select(*KEY, "pos", "rank"), 1, None
+    level, size, named, used = active.select(*KEY, "pos", "rank"), 1, None, [active, runs]
     while size <= longest:
         # Runs of size to 2 size - 1 lines: their interval is named by the ranks of their first and last ``size`` lines.
         due = runs.where((F.col("m") >= size) & (F.col("m") < 2 * size)).alias("r")
@@ -74,11 +75,17 @@ def later_copies(docs: DataFrame, least: int) -> DataFrame:
         halves = written(halves, "halves")
         refined = ranked(halves.select(F.col("rank").alias("one"), F.col("next")), "one", "next").withColumnRenamed("rank", "new").withColumnRenamed("one", "rank")
         level = written(halves.join(refined, ["rank", "next"]).select(*KEY, "pos", F.col("new").alias("rank")), "level")
+        dropped(halves)
+        dropped(refined)
+        used.append(level)
         size *= 2
     if named is None:
         return runs
-    named = written(named, "named")
-    interval = named.groupBy("m", "a", "b").agg(F.count("*").alias("n"), F.min(F.struct(*KEY, "pos")).alias("first")).where("n > 1")
+    named = settled(named, "named")
+    for x in used:
+        dropped(x)
+    # A table of its own, so that both sides of the join are plain shuffles and a run with very many places can be split.
+    interval = settled(named.groupBy("m", "a", "b").agg(F.count("*").alias("n"), F.min(F.struct(*KEY, "pos")).alias("first")).where("n > 1"), "intervals")
     return named.join(interval, ["m", "a", "b"]).where(~F.struct(*KEY, "pos").eqNullSafe(F.col("first"))).select(*KEY, "pos", "m")
 
 
