@@ -107,7 +107,7 @@ def class_of(shingles: np.ndarray) -> int:
 
 
 def featured(docs: DataFrame, scheme: Scheme) -> DataFrame:
-    """doc_id, n_shingles, class (null for an empty set) and signature."""
+    """doc_id, a hash of the text, n_shingles, class (null for an empty set) and signature."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, rng = Shingler(scheme.width), np.random.default_rng(17)
@@ -115,11 +115,11 @@ def featured(docs: DataFrame, scheme: Scheme) -> DataFrame:
         for batch in slices(batches):
             sets = [shingles(t) for t in texts(batch.column(1))]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([class_of(s) if len(s) else None for s in sets], pa.int64()), pa.array([signature(s, a, b).tobytes() if len(s) else None for s in sets], pa.binary())],
-                names=["doc_id", "n_shingles", "class", "signature"],
+                [batch.column(0), batch.column(2), pa.array([len(s) for s in sets], pa.int64()), pa.array([class_of(s) if len(s) else None for s in sets], pa.int64()), pa.array([signature(s, a, b).tobytes() if len(s) else None for s in sets], pa.binary())],
+                names=["doc_id", "of", "n_shingles", "class", "signature"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_shingles long, class long, signature binary")
+    return docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("of")).mapInArrow(run, "doc_id long, of long, n_shingles long, class long, signature binary")
 
 
 def banded(classes: DataFrame, scheme: Scheme) -> DataFrame:
@@ -315,7 +315,7 @@ def by_block(dealt: DataFrame, columns: list[str], work, names: list[str]) -> Da
 def near_duplicates(docs: DataFrame, scheme: Scheme = Scheme(), block: int = 512) -> DataFrame:
     """doc_id, n_shingles, component_id and kept of every row."""
     with arrow_rows(docs.sparkSession, 512):  # signatures and sets are large rows
-        return linked(docs, scheme, block)
+        return linked(docs, scheme, block).drop("of")
 
 
 def linked(docs: DataFrame, scheme: Scheme, block: int) -> DataFrame:
@@ -357,8 +357,8 @@ def linked(docs: DataFrame, scheme: Scheme, block: int) -> DataFrame:
     named = labelled(named, label, "class", "component")
     least = named.groupBy("component").agg(F.min("first_id").alias("component_id"))
     of = named.join(least, "component").select("class", "component_id")
-    out = rows.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("class")).alias("class")).join(of, "class", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    out = rows.select("doc_id", "of", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("class")).alias("class")).join(of, "class", "left")
+    return out.select("doc_id", "of", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def marked(docs: DataFrame, bits: np.ndarray, name: str) -> DataFrame:
@@ -378,13 +378,15 @@ def one_of_each(docs: DataFrame, scheme: Scheme = Scheme()) -> DataFrame:
     """The rows of ``docs`` that stay: of each group of near-duplicates the document with the smallest id, once for each text
     if rows repeat that id; rows with a null id stay. A bit table of fixed size names the rows that may go or are
     repeated; only these meet the ids that stay, so that the other texts are not shuffled."""
-    found = near_duplicates(docs, scheme).where("doc_id is not null")
-    here, times, may = (free(docs, c) for c in ("__id", "__n", "__may"))
-    ids = written(found.groupBy("doc_id").agg(F.count("*").alias("n"), F.count_if("kept").alias("k")).where("n > 1 or k = 0"), "ids")
+    with arrow_rows(docs.sparkSession, 512):
+        found = linked(docs, scheme, 512).where("doc_id is not null")
+        here, of, times, may = (free(docs, c) for c in ("__id", "__of", "__n", "__may"))
+        ids = written(found.groupBy("doc_id", "of").agg(F.count("*").alias("n"), F.count_if("kept").alias("k")).where("n > 1 or k = 0"), "ids")
     both = marked(docs, marks(ids), may)
     sure = both.where(~F.col(may) | F.col("doc_id").isNull()).select(docs.columns)
-    met = both.where(F.col(may) & F.col("doc_id").isNotNull()).join(ids.select(F.col("doc_id").alias(here), F.col("k").alias(times)), F.col("doc_id").cast("long") == F.col(here), "left")
-    single = met.where(f"`{times}` is null or `{times}` = 1").select(docs.columns)
-    if not ids.where("k > 1").isEmpty():
-        single = single.union(met.where(F.col(times) > 1).select(docs.columns).dropDuplicates(["doc_id", "text"]))
+    known = ids.select(F.col("doc_id").alias(here), F.col("of").alias(of), F.col("k").alias(times))
+    met = both.where(F.col(may) & F.col("doc_id").isNotNull()).join(known, (F.col("doc_id").cast("long") == F.col(here)) & (F.xxhash64("text") == F.col(of)), "left")
+    single = met.where(F.col(times).isNull()).select(docs.columns)
+    if not ids.where("k > 0").isEmpty():
+        single = single.union(met.where(F.col(times) > 0).select(docs.columns).dropDuplicates(["doc_id", "text"]))
     return sure.union(single)

@@ -69,6 +69,14 @@ def test_documents(spark):
     assert minhash.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_rows_that_repeat_an_id(spark):
+    hot, own = "hot copy of six words here", "quite another text with words of its own"
+    rows = [(1, hot, "a"), (2, hot, "b"), (2, own, "c"), (3, own, "d"), (4, "x y", "e"), (4, "x y", "f"), (5, None, "g"), (5, None, "h"), (None, hot, "i")]
+    stay = minhash.one_of_each(spark.createDataFrame(rows, "doc_id long, text string, __may string"))
+    assert sorted((r["doc_id"] or 0, r["text"] or "") for r in stay.collect()) == [(0, hot), (1, hot), (2, own), (4, "x y"), (5, "")]
+    assert stay.columns == ["doc_id", "text", "__may"]
+
+
 def test_bayes_table():
     steps = minhash.Scheme().least_matches()
     assert [n for n, _ in steps] == [20, 40, 60, 80, 100, 120] and all(0 < m < n for n, m in steps)
