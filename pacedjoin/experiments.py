@@ -31,7 +31,7 @@ FINE = 20
 
 def fine_log(s: SparkSession, d: str, side: str) -> DataFrame:
     left, right = A.twin_log(s, d)
-    return A.arrived(left, "client", batch_rows=FINE) if side == "client" else A.arrived(right, "server", batch_rows=FINE)
+    return (A.arrived(left, "client", batch_rows=FINE) if side == "client" else A.arrived(right, "server", batch_rows=FINE)).persist()
 
 
 def fine_sql(side: str, **options) -> str:

@@ -22,8 +22,10 @@ LEFT_OUTER = JoinSpec(("session_id",), SESSION, how="left_outer")
 
 
 def logs(s: SparkSession, d: str, left: str = "client", right: str = "server") -> tuple[DataFrame, DataFrame]:
+    """The derived logs stand in for topics, which are read and not derived again: kept for the session, in memory or on disk, and made
+    anew where an executor is lost."""
     l, r = A.twin_log(s, d)
-    return A.arrived(l, left, batch_rows=BATCH_ROWS), A.arrived(r, right, batch_rows=BATCH_ROWS)
+    return A.arrived(l, left, batch_rows=BATCH_ROWS).persist(), A.arrived(r, right, batch_rows=BATCH_ROWS).persist()
 
 
 def ledger(s: SparkSession, l: DataFrame, r: DataFrame, spec: JoinSpec = TWIN_SPEC, paced: bool = True, estimator=ADAPTIVE) -> DataFrame:
