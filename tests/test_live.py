@@ -168,3 +168,27 @@ def test_reader_waits_for_segments_and_an_idle_side_moves_on():
     last = idle.latestOffset()
     again.partitions(last, last)
     assert again.ledger == idle.ledger
+
+
+def test_a_backlog_is_read_by_rows(spark, tmp_path):
+    """Ten thousand steps that are there already: a few micro-batches of few tasks, which read each row once, and the same plan."""
+    side = [(b, {100 * b + i: 1 for i in range(3)}) for b in range(5000)]
+    few, many = (PacedReader(OPTIONS | more, Segments([side, side])) for more in ({}, {"rows": "12000"}))
+    few.read_on(10**6)
+    stops = [many.latestOffset()["step"]]
+    while many.latestOffset()["step"] > stops[-1]:
+        stops.append(many.at)
+    assert many.ledger == few.ledger and len(stops) < 6 and stops[-1] == len(few.ledger) + 1
+    parts = [p for a, b in zip([0, *stops], stops) for p in many.partitions({"step": a}, {"step": b})]
+    assert len(parts) < 2 * (5000 // 64 + 2) + len(stops) * 4
+    assert [sorted(s.batch for p in parts for s in p.slices if s.side == side) for side in (0, 1)] == [list(range(5000))] * 2
+
+    log = spark.range(1000).selectExpr("id", "id % 7 as k", "id as ts", "id + 1 as seq", "id div 2 as batch_id")
+    write_topic(log, f"file://{tmp_path}/t/left", ("k",))
+    assert len(list((tmp_path / "t/left/rows").glob("*/*.parquet"))) < 20
+    reader = PacedReader({"left": f"file://{tmp_path}/t/left", "right": f"file://{tmp_path}/t/left", "upper": "5", "rows": "600"})
+    end = reader.latestOffset()
+    got = [row for p in reader.partitions({"step": 0}, end) for row in reader.read(p)]
+    assert 0 < end["step"] < len(reader.ledger) and len(got) == len({(r[1], r[2]) for r in got}) == 2 * sum(x is not None for step in reader.ledger[: end["step"]] for x in step[1:3])
+    step_of = {(side, step[2 - side]): step[0] for step in reader.ledger for side in (0, 1)}
+    assert all(r[5] == step_of[r[1], (r[4] - 1) // 2] for r in got)
