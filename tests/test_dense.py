@@ -10,7 +10,7 @@ from pacedjoin.workloads import SQL_K_MAX, series_sql
 
 COPIES, LONG = 6, 24
 DAYS = {"paced_rate_p1": 19731}  # the days from which a short ladder shows; elsewhere 19747
-NAMES = ("paced_emit_latency", "paced_late_vs_ontime")
+NAMES = ("paced_emit_latency", "paced_late_vs_ontime", "paced_loss_breakdown")
 
 
 @pytest.fixture(scope="module")
