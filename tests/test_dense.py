@@ -10,7 +10,7 @@ from pacedjoin.workloads import SQL_K_MAX, series_sql
 
 COPIES, LONG = 6, 24
 DAYS = {"paced_rate_p1": 19731}  # the days from which a short ladder shows; elsewhere 19747
-NAMES = ("paced_emit_latency", "paced_late_vs_ontime", "paced_loss_breakdown", "paced_rate_p1", "pacing_ledger", "pt_accuracy_hourly", "accuracy_by_day_paced", "paced_anti", "paced_fold", "paced_inner_all", "paced_rate", "paced_semi", "paced_slack")
+NAMES = ("paced_emit_latency", "paced_late_vs_ontime", "paced_loss_breakdown", "paced_rate_p1", "pacing_ledger", "pt_accuracy_hourly", "accuracy_by_day_paced", "paced_anti", "paced_fold", "paced_inner_all", "paced_rate", "paced_semi", "paced_slack", "pt_delay_hourly")
 
 
 @pytest.fixture(scope="module")
